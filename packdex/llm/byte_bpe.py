@@ -50,8 +50,8 @@ def encode_text(enc, text: str, part_chars: int = PART_CHARS) -> np.ndarray:
     return np.concatenate([enc.encode_to_numpy(x, disallowed_special=()) for x in safe_parts(text, part_chars)])
 
 
-def encode(docs: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", part_chars: int = PART_CHARS) -> DataFrame:
-    """(id, ids ARRAY<INT>, n_tokens): the BPE ids of each text.
+def encode(docs: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", part_chars: int = PART_CHARS, with_decoded: bool = False) -> DataFrame:
+    """(id, ids ARRAY<INT>, n_tokens[, decoded BINARY]): the BPE ids of each text, and the bytes they decode to.
 
     A null or empty text gives an empty array. Ids may be null or repeated: each row is encoded by itself.
     Other columns of ``docs`` are left aside, whatever their names. An empty table gives an empty result.
@@ -60,13 +60,20 @@ def encode(docs: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoding(ranks_path, pattern)
-        for rows in text_slices(batches, "__text"):
+        for rows in text_slices(batches, "__text", 1 << 20):
             ids = [encode_text(enc, x or "", part_chars) for x in rows.column("__text").to_pylist()]
-            ends = np.cumsum([0, *map(len, ids)], dtype=np.int64)
-            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(ids).astype(np.int32)))
-            yield pa.RecordBatch.from_arrays([rows.column("__id"), lists, pa.array(np.diff(ends))], ["__id", "ids", "n_tokens"])
+            out = {"__id": rows.column("__id"), "ids": id_lists(ids), "n_tokens": pa.array([len(x) for x in ids], pa.int64())}
+            if with_decoded:
+                out["decoded"] = pa.array([enc._core_bpe.decode_bytes(x.tolist()) for x in ids], pa.binary())
+            yield pa.RecordBatch.from_pydict(out)
 
-    return docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).mapInArrow(run, f"__id {id_type}, ids array<int>, n_tokens bigint").withColumnRenamed("__id", id_col)
+    schema = f"__id {id_type}, ids array<int>, n_tokens bigint" + ", decoded binary" * with_decoded
+    return docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).mapInArrow(run, schema).withColumnRenamed("__id", id_col)
+
+
+def id_lists(ids: list[np.ndarray]) -> pa.ListArray:
+    ends = np.cumsum([0, *map(len, ids)], dtype=np.int64)
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(ids).astype(np.int32)))
 
 
 def decode(encoded: DataFrame, ranks_path: str, pattern: str, ids_col: str = "ids", to_col: str = "decoded") -> DataFrame:

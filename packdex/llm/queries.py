@@ -6,14 +6,13 @@ from packdex import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from packdex.llm import byte_bpe, language_id
+from packdex.llm import byte_bpe, language_id, near_dups, packing, quality
 from packdex.llm.common import held_out, table
 
 
 def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     ranks, pattern = _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
-    ids = byte_bpe.encode(table(spark, sf_dir, "documents", "doc_id", "text"), ranks, pattern)
-    return byte_bpe.decode(ids, ranks, pattern).select(
+    return byte_bpe.encode(table(spark, sf_dir, "documents", "doc_id", "text"), ranks, pattern, with_decoded=True).select(
         "doc_id",
         "n_tokens",
         F.sha2(F.concat_ws(" ", F.col("ids").cast("array<string>")).cast("binary"), 256).alias("ids_sha256"),
@@ -27,8 +26,48 @@ def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", held_out().alias("held_out"), "lang_pred", "score", F.size("spans").alias("n_spans"))
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    model = quality.fit(docs, table(spark, sf_dir, "labels", "doc_id", "quality"))
+    return quality.score(docs, model).select("doc_id", held_out().alias("held_out"), "score", "predicted")
+
+
+def op4_near_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dups.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), percent=85)
+
+
+def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    cut_texts = packing.pieces(docs, _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.PATTERN)
+    return packing.pack(cut_texts).withColumnRenamed("id", "doc_id")
+
+
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_language_id": op2_language_id,
+    "op3_quality": op3_quality,
+    "op4_near_dups": op4_near_dups,
+    "op5_packing": op5_packing,
+}
+
+#: DuckDB SQL with the same rows.
+ORACLES: dict[str, str] = {
+    "op4_near_dups": r"""
+with recursive words as (
+    select doc_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w from documents
+), sets as (
+    select doc_id, case when len(w) = 0 or w is null then [] when len(w) < 5 then [array_to_string(w, ' ')]
+        else list_distinct([array_to_string(w[i:i + 4], ' ') for i in range(1, len(w) - 3)]) end as s from words
+), shingles as (select doc_id, len(s) as n, unnest(s) as g from sets),
+pairs as (
+    select a.doc_id as a, b.doc_id as b from shingles a join shingles b on a.g = b.g and a.doc_id <> b.doc_id
+    where 100 * least(a.n, b.n) >= 85 * greatest(a.n, b.n)
+    group by a.doc_id, b.doc_id, a.n, b.n having 100 * count(*) >= 85 * (a.n + b.n - count(*))
+), reach as (
+    select doc_id as a, doc_id as b from documents
+    union
+    select r.a, p.b from reach r join pairs p on r.b = p.a
+), least_one as (select a, min(b) as c from reach group by a)
+select s.doc_id, cast(len(s.s) as bigint) as n_shingles, c as component_id, s.doc_id = c as kept from sets s join least_one on a = s.doc_id
+""",
 }
-ORACLES: dict[str, str] = {}
