@@ -17,7 +17,11 @@ from packdex.llm.common import bounded_sample, learning_rows, text_slices
 #: Labelled documents a model learns from, about, at most.
 SAMPLE_DOCS = 12_000
 #: Share of the pooled covariance in that of a class, and of the identity besides.
-SHRINKAGE, RIDGE = 0.2, 0.05
+SHRINKAGE, RIDGE = 0.5, 0.05
+#: Deviations from the mean beyond which a statistic counts no more.
+CLIP = 3.0
+#: Words from which on a text's statistics count in full; fewer words count by the square of their share.
+FULL_WORDS = 60
 THRESHOLD = 0.7
 
 STATISTICS = (
@@ -65,16 +69,18 @@ class QualityModel:
     scale: np.ndarray
     means: np.ndarray
     factors: np.ndarray
-    offsets: np.ndarray  # log prior less half the log determinant
+    offsets: np.ndarray  # minus half the log determinant
+    prior: float  # log odds of class 1
 
     def log_densities(self, x: np.ndarray) -> np.ndarray:
-        z = (x - self.centre) / self.scale
+        z = np.clip((x - self.centre) / self.scale, -CLIP, CLIP)
         return np.stack([o - 0.5 * np.square((z - m) @ f.T).sum(axis=1) for m, f, o in zip(self.means, self.factors, self.offsets)], axis=1)
 
     def scores(self, x: np.ndarray) -> np.ndarray:
-        """The chance of class 1."""
+        """The chance of class 1; of a short text, whose statistics say little, nearer to the prior."""
         d = self.log_densities(x)
-        return 1 / (1 + np.exp(np.clip(d[:, 0] - d[:, 1], -500, 500)))
+        weight = np.minimum(1.0, np.expm1(x[:, 0]) / FULL_WORDS) ** 2
+        return 1 / (1 + np.exp(-np.clip(self.prior + weight * (d[:, 1] - d[:, 0]), -500, 500)))
 
 
 def fit_arrays(x: np.ndarray, y: np.ndarray, shrinkage: float = SHRINKAGE, ridge: float = RIDGE) -> QualityModel:
@@ -82,7 +88,7 @@ def fit_arrays(x: np.ndarray, y: np.ndarray, shrinkage: float = SHRINKAGE, ridge
     k = x.shape[1]
     centre, scale = (x.mean(axis=0), x.std(axis=0)) if len(x) else (np.zeros(k), np.ones(k))
     scale = np.where(scale > 1e-9, scale, 1.0)
-    z = (x - centre) / scale
+    z = np.clip((x - centre) / scale, -CLIP, CLIP)
     parts = [z[y == c] for c in (0, 1)]
     means = np.stack([p.mean(axis=0) if len(p) else np.zeros(k) for p in parts])
     pooled = sum((p - m).T @ (p - m) for p, m in zip(parts, means)) / max(1, len(z)) if len(z) else np.eye(k)
@@ -91,8 +97,8 @@ def fit_arrays(x: np.ndarray, y: np.ndarray, shrinkage: float = SHRINKAGE, ridge
         own = (p - m).T @ (p - m) / max(1, len(p)) if len(p) > 1 else pooled
         root = np.linalg.cholesky((1 - shrinkage) * own + shrinkage * pooled + ridge * np.eye(k))
         factors.append(np.linalg.inv(root))
-        offsets.append(np.log((len(p) + 1) / (len(z) + 2)) - np.log(np.diag(root)).sum())
-    return QualityModel(centre, scale, means, np.stack(factors), np.array(offsets))
+        offsets.append(-np.log(np.diag(root)).sum())
+    return QualityModel(centre, scale, means, np.stack(factors), np.array(offsets), float(np.log((len(parts[1]) + 1) / (len(parts[0]) + 1))))
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", sample: int = SAMPLE_DOCS) -> QualityModel:
