@@ -86,6 +86,18 @@ def profiles(docs: DataFrame, trees: int, depth: int = DEPTH, words: int = WORDS
     return docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).mapInArrow(run, f"id {id_type}, n_shingles bigint, digest binary, orders array<binary>, sketch binary")
 
 
+def joined(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """A label for each of ``n`` rows: the first row that the links (i, j) join it to."""
+    label = np.arange(n)
+    while True:
+        before = label.copy()
+        np.minimum.at(label, i, label[j])
+        np.minimum.at(label, j, label[i])
+        label = label[label]
+        if (label == before).all():
+            return label
+
+
 class _Regions:
     """Links of the regions of one sorted run of signatures."""
 
@@ -158,8 +170,13 @@ def candidate_links(rows: DataFrame, percent: int, trees: int, depth: int = DEPT
                 rest = part.slice(0, 0)
             got = [y for a, b in zip(cuts, cuts[1:]) if b - a > 1 for y in regions.links(x, a, b, least)]
             got = np.concatenate([y for y in got if len(y)] or [np.empty((0, 2), int)])
-            ids = x[0]
-            return pa.RecordBatch.from_arrays([pa.array(ids[got[:, 0]]), pa.array(ids[got[:, 1]])], ["a", "b"]), rest
+            # Of the links of a region, only who belongs together goes on: one link for each row.
+            at = np.unique(got)
+            to = joined(len(x[0]), got[:, 0], got[:, 1])[at]
+            first = np.array(x[0])
+            np.minimum.at(first, to, x[0][at])
+            a, b = x[0][at], first[to]
+            return pa.RecordBatch.from_arrays([pa.array(a[a != b]), pa.array(b[a != b])], ["a", "b"]), rest
 
         rest: pa.Table | None = None
         for batch in batches:
