@@ -5,7 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -83,6 +83,25 @@ def text_slices(batches: Iterator[pa.RecordBatch], col: str = "text", most: int
                 yield batch.slice(a, b - a)
 
 
+#: Rows of a few integers each that may be broadcast.
+BROADCAST_ROWS = 250_000
+
+
+def bounded(rows: DataFrame, bound: int = BROADCAST_ROWS) -> DataFrame:
+    """``rows`` of some integers each, marked for broadcast if they are few enough; count them where they are stored."""
+    return F.broadcast(rows) if rows.limit(bound + 1).count() <= bound else rows
+
+
+def rows_where(docs: DataFrame, text_col: str, decide: Callable[[list[str | None]], np.ndarray]) -> DataFrame:
+    """The rows of ``docs``, all columns, for whose texts ``decide`` gives True; texts come in lists, nulls included."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in text_slices(batches, text_col):
+            yield part.filter(pa.array(decide(part.column(text_col).to_pylist()), pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def mix(h: np.ndarray) -> np.ndarray:
     """A bijective scrambling of 64-bit values."""
     h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)

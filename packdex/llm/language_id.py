@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from packdex.llm.common import bounded_sample, learning_rows, mix, text_slices
+from packdex.llm.common import bounded_sample, learning_rows, mix, rows_where, text_slices
 
 UNDETERMINED = "und"
 #: Documents a model learns from, about, at most.
@@ -187,6 +187,31 @@ def viterbi(scores: np.ndarray, text: np.ndarray, n_texts: int, penalty: float)
     return labels
 
 
+def label_texts(model: LanguageModel, texts: list[str | None], penalty: float = SWITCH_PENALTY) -> tuple[dict[str, np.ndarray], np.ndarray, list[str], np.ndarray]:
+    """The words of all texts with a label for each, and each text's language of most letters with its share of them."""
+    names, n = model.languages, len(texts)
+    w = words_of([x or "" for x in texts])
+    if not len(names):
+        w = {k: v[:0] for k, v in w.items()}
+    labels = viterbi(word_scores(model, w), w["text"], n, penalty) if len(names) else np.zeros(0, np.int32)
+    width = max(1, len(names))
+    share = np.bincount(w["text"] * width + labels, weights=w["letters"], minlength=n * width).reshape(n, -1)
+    total, lead = share.sum(axis=1), share.argmax(axis=1)
+    pred = [names[k] if s else UNDETERMINED for k, s in zip(lead.tolist(), total.tolist())]
+    return w, labels, pred, share[np.arange(n), lead] / np.maximum(total, 1)
+
+
+def accepted(docs: DataFrame, model: LanguageModel, text_col: str = "text", least: float = 0.5, penalty: float = SWITCH_PENALTY) -> DataFrame:
+    """The rows of ``docs``, unchanged, of whose letters one language has ``least`` or more; texts without letters go."""
+    handed = docs.sparkSession.sparkContext.broadcast(model)
+
+    def decide(texts: list[str | None]) -> np.ndarray:
+        _, _, pred, score = label_texts(handed.value, texts, penalty)
+        return (score >= least) & (np.array(pred, dtype=object) != UNDETERMINED)
+
+    return rows_where(docs, text_col, decide)
+
+
 def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text", penalty: float = SWITCH_PENALTY) -> DataFrame:
     """(id, lang_pred, score, spans): language of each whole text and of its spans.
 
@@ -205,16 +230,8 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
         names = np.array(m.languages, dtype=object)
         for part in text_slices(batches, "__text"):
             n = part.num_rows
-            w = words_of([x or "" for x in part.column("__text").to_pylist()])
-            if not len(names):
-                w = {k: v[:0] for k, v in w.items()}
-            text, letters = w["text"], w["letters"]
-            labels = viterbi(word_scores(m, w), text, n, penalty) if len(names) else np.zeros(0, np.int32)
-            share = np.bincount(text * max(1, len(names)) + labels, weights=letters, minlength=n * max(1, len(names))).reshape(n, -1)
-            total = share.sum(axis=1)
-            lead = share.argmax(axis=1)
-            pred = [names[k] if s else UNDETERMINED for k, s in zip(lead, total)]
-            score = share[np.arange(n), lead] / np.maximum(total, 1)
+            w, labels, pred, score = label_texts(m, part.column("__text").to_pylist(), penalty)
+            text = w["text"]
             new = np.flatnonzero((np.diff(text, prepend=-1) != 0) | (np.diff(labels, prepend=-1) != 0))
             ends = w["end"][np.append(new[1:], len(text)) - 1] if len(new) else new
             spans = pa.StructArray.from_arrays([pa.array(w["start"][new], pa.int64()), pa.array(ends, pa.int64()), pa.array(names[labels[new]] if len(new) else [], pa.string())], ["start", "end", "lang"])

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from packdex.llm.common import cut, shingle_set, stored, text_slices
+from packdex.llm.common import bounded, cut, shingle_set, stored, text_slices
 from packdex.llm.components import components
 
 WORDS = 5
@@ -294,3 +294,10 @@ def near_duplicates(docs: DataFrame, percent: int = 80, words: int = WORDS, id_c
     classes = classes.filter("n > 1 or component <> rep").select("digest", "component")
     out = held.select("id", "n_shingles", "digest").join(classes, "digest", "left").select("id", "n_shingles", F.coalesce("component", "id").alias("component_id"))
     return out.select(F.col("id").alias(id_col), "n_shingles", "component_id", F.coalesce(F.col("id") == F.col("component_id"), F.lit(True)).alias("kept"))
+
+
+def one_of_each(docs: DataFrame, percent: int = 80, words: int = WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs``, unchanged, without those that ``near_duplicates`` doesn't keep."""
+    found = near_duplicates(docs.select(id_col, text_col), percent, words, id_col, text_col)
+    gone = stored(found.filter(~F.col("kept")).select(id_col).distinct(), "copies")
+    return docs.join(bounded(gone), id_col, "left_anti").select(*docs.columns)

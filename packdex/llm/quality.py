@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from packdex.llm.common import bounded_sample, learning_rows, text_slices
+from packdex.llm.common import bounded_sample, learning_rows, rows_where, text_slices
 
 #: Labelled documents a model learns from, about, at most.
 SAMPLE_DOCS = 12_000
@@ -136,3 +136,8 @@ def score(docs: DataFrame, model: QualityModel, id_col: str = "doc_id", text_col
             yield pa.RecordBatch.from_arrays([part.column("__id"), pa.array(s), pa.array((s >= threshold).astype(np.int32))], ["__id", "score", "predicted"])
 
     return docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).mapInArrow(run, f"__id {id_type}, score double, predicted int").withColumnRenamed("__id", id_col)
+
+
+def accepted(docs: DataFrame, model: QualityModel, text_col: str = "text", least: float = 0.5) -> DataFrame:
+    """The rows of ``docs``, unchanged, whose text scores ``least`` or more; a null text is scored as an empty one."""
+    return rows_where(docs, text_col, lambda texts: model.scores(statistics(texts)) >= least)
