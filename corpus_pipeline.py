@@ -4,17 +4,61 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from packdex import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = []
+from packdex.llm import language_id, line_dedup, near_dups, packing, quality
+from packdex.llm.common import stored, table
+
+#: Least score that a document must reach to stay: the chance of quality 1, and the main language's share of letters.
+LEAST_QUALITY, LEAST_LANGUAGE = 0.5, 0.5
+#: Similarity of five-word shingle sets, in per cent, from which documents are near duplicates.
+SIMILAR = 80
+
+
+def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality classifier, fitted to the labels among them, doesn't reject."""
+    labels = table(spark, sf_dir, "labels", "doc_id", "quality")
+    return quality.accepted(docs, quality.fit(docs, labels), least=LEAST_QUALITY)
+
+
+def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents mostly in one learned language; those without a letter go."""
+    return language_id.accepted(docs, language_id.fit(docs), least=LEAST_LANGUAGE)
+
+
+def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with one occurrence of each group of similar lines; n_chars follows the text."""
+    done = line_dedup.dedup_lines(docs)
+    n_chars = F.when(F.col("n_removed") > 0, F.length("text").cast("bigint")).otherwise(F.col("n_chars"))
+    return done.withColumn("n_chars", n_chars).select(*docs.columns)
+
+
+def near_dup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near duplicates."""
+    return near_dups.one_of_each(docs, SIMILAR)
+
+
+def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """A row for each piece of a document, with its place in a sequence of at most 1024 tokens."""
+    cut_texts = packing.pieces(docs, _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.PATTERN)
+    return packing.pack(cut_texts).withColumnRenamed("id", "doc_id")
+
+
+STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("quality", quality_stage),
+    ("language", language_stage),
+    ("line_dedup", line_stage),
+    ("near_dedup", near_dup_stage),
+    ("packing", packing_stage),
+]
 
 #: Not expressible: the classifier, the language model and best-fit packing have no SQL.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from packdex.llm.common import stored
-
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
         docs = stored(stage(spark, docs, sf_dir), name)
