@@ -33,9 +33,9 @@ def prefix_sum(df: DataFrame, key: str, value: str, to: str, rows: int = RANGE)
     ranged = df.withColumn("__range", at)
     # One row for each range of ids: 6,000 for a hundred million rows.
     totals = ranged.groupBy("__range").agg(F.sum(value).alias("__total"))
-    before = totals.select("__range", F.coalesce(F.sum("__total").over(Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__before"))
+    before = totals.select("__range", F.coalesce(F.sum("__total").over(Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__prior"))
     within = Window.partitionBy("__range").orderBy(key).rowsBetween(Window.unboundedPreceding, -1)
-    return ranged.withColumn("__inner", F.coalesce(F.sum(value).over(within), F.lit(0))).join(before, "__range").withColumn(to, (F.col("__inner") + F.col("__before")).cast("bigint")).drop("__range", "__inner", "__before")
+    return ranged.withColumn("__inner", F.coalesce(F.sum(value).over(within), F.lit(0))).join(before, "__range").withColumn(to, (F.col("__inner") + F.col("__prior")).cast("bigint")).drop("__range", "__inner", "__prior")
 
 
 def stripped(html):
