@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from packdex.operators.records import words
@@ -32,23 +32,21 @@ def by_length(queries: DataFrame, vocab: DataFrame, order: str = "rising") -> Da
     return joined.select("qid", F.row_number().over(Window.partitionBy("qid").orderBy(*how)).alias("step"), "term", "f_t")
 
 
-def narrowing(postings: DataFrame, steps: DataFrame, most: int) -> list[DataFrame]:
-    """Candidates (qid, rec) after each step: the first entry, then what is left of it in the next ones.
-
-    A query of fewer words keeps its candidates in the later steps.
-    """
-    entries = postings.select("term", "rec").join(asked(steps), "term").select("qid", "step", "rec")
+def narrowing(postings: DataFrame, steps: DataFrame) -> DataFrame:
+    """(qid, rec, n, met): for each record with a word of a query, which steps' entries hold it (bit 0: step 1), of n steps."""
     sizes = steps.groupBy("qid").agg(F.max("step").alias("n"))
-    found = [entries.filter("step = 1").select("qid", "rec")]
-    for p in range(2, most + 1):
-        done = found[-1].join(F.broadcast(sizes.filter(F.col("n") < p).select("qid")), "qid", "left_semi")
-        left = found[-1].join(entries.filter(F.col("step") == p).select("qid", "rec"), ["qid", "rec"], "left_semi")
-        found.append(left.unionByName(done))
-    return found
+    hits = postings.select("term", "rec").join(asked(steps.join(sizes, "qid")), "term")
+    return hits.groupBy("qid", "rec", "n").agg(F.bit_or(F.expr("shiftleft(1L, step - 1)")).alias("met"))
+
+
+def left_after(step) -> Column:
+    """True for what is left of a conjunction after so many steps."""
+    want = F.call_function("shiftleft", F.lit(1).cast("bigint"), step) - 1
+    return F.col("met").bitwiseAND(want) == want
 
 
-def search_and(postings: DataFrame, queries: DataFrame, vocab: DataFrame, most: int, order: str = "rising") -> DataFrame:
-    return narrowing(postings, by_length(queries, vocab, order), most)[-1]
+def search_and(postings: DataFrame, queries: DataFrame, vocab: DataFrame, order: str = "rising") -> DataFrame:
+    return narrowing(postings, by_length(queries, vocab, order)).filter(left_after(F.col("n"))).select("qid", "rec")
 
 
 def search_or(postings: DataFrame, queries: DataFrame) -> DataFrame:

@@ -50,7 +50,7 @@ def invert_freq(spark, sf_dir):
 
 @query("invert_position", one("R-CONV", "", "select term, rec, cast(pos as bigint) as pos from tok"))
 def invert_position(spark, sf_dir):
-    return I.invert(toks(spark, sf_dir, "R-CONV"), "position").select("term", "rec", F.explode("positions").cast("bigint").alias("pos"))
+    return I.invert(toks(spark, sf_dir, "R-CONV"), "position").select("term", "rec", F.explode(F.col("positions").cast("array<bigint>")).alias("pos"))
 
 
 @query("invert_word", one("R-CONV", "", "select term, row_number() over (order by rec, pos) as gpos from tok"))
@@ -174,7 +174,7 @@ def q_term(spark, sf_dir):
 @query("q_and", one(KIND, R.POST + _AND, "select * from ans"))
 def q_and(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_and(x.postings, and_set(x.tokens), x.vocab, MOST_WORDS))
+    return _pairs_out(S.search_and(x.postings, and_set(x.tokens), x.vocab))
 
 
 @query("q_and_early_stop", one(KIND, R.POST + _AND, "select * from ans"))
@@ -182,8 +182,8 @@ def q_and_early_stop(spark, sf_dir):
     """The two shortest entries only; what they leave is fetched, and false matches dropped."""
     x = Index(spark, sf_dir)
     queries = and_set(x.tokens)
-    few = S.narrowing(x.postings, S.by_length(queries, x.vocab), 2)[-1]
-    # Queries of more than two words lose their other steps here, not their answers.
+    first = S.by_length(queries, x.vocab).filter("step <= 2")
+    few = S.narrowing(x.postings, first).filter(S.left_after(F.col("n"))).select("qid", "rec")
     return _pairs_out(S.verify(few, x.records, queries))
 
 
@@ -208,10 +208,10 @@ def and_order_cost(spark, sf_dir):
     queries, parts = and_set(x.tokens), []
     for how in ("rising", "falling", "query"):
         steps = S.by_length(queries, x.vocab, how)
-        size = F.broadcast(steps.groupBy("qid").agg(F.max("step").alias("n")))
-        left = [c.join(size, "qid").filter(F.col("n") >= p).agg(F.count("*").alias("candidates")).withColumn("step", F.lit(p).cast("bigint")) for p, c in enumerate(S.narrowing(x.postings, steps, MOST_WORDS), 1)]
+        left = S.narrowing(x.postings, steps).withColumn("step", F.explode(F.sequence(F.lit(1), F.col("n"))))
+        left = left.filter(S.left_after(F.col("step"))).groupBy(F.col("step").cast("bigint").alias("step")).agg(F.count("*").alias("candidates"))
         read_ = steps.groupBy(F.col("step").cast("bigint").alias("step")).agg(F.sum("f_t").alias("read"))
-        parts.append(S.union_all(left).join(read_, "step").select(F.lit(how).alias("how"), "step", "candidates", "read"))
+        parts.append(left.join(read_, "step").select(F.lit(how).alias("how"), "step", "candidates", "read"))
     return S.union_all(parts)
 
 
@@ -221,7 +221,7 @@ def access_counts(spark, sf_dir):
     x = Index(spark, sf_dir)
     queries = and_set(x.tokens)
     n = queries.groupBy("qid").agg(F.count("*").alias("entries"))
-    found = S.search_and(x.postings, queries, x.vocab, MOST_WORDS).groupBy("qid").agg(F.count("*").alias("answers"))
+    found = S.search_and(x.postings, queries, x.vocab).groupBy("qid").agg(F.count("*").alias("answers"))
     a = F.coalesce("answers", F.lit(0))
     return n.join(found, "qid", "left").select(F.col("qid").cast("bigint").alias("qid"), "entries", a.alias("answers"), (F.col("entries") + a).alias("with_addresses"), (F.col("entries") + 2 * a).alias("without_addresses"))
 
@@ -253,7 +253,7 @@ def q_scan_baseline(spark, sf_dir):
 @query("q_fetch", one(KIND, R.POST + _AND, "select qid, rec, (select string_agg(term, ' ' order by pos) from tok t where t.rec = a.rec) as text from ans a"))
 def q_fetch(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_and(x.postings, and_set(x.tokens), x.vocab, MOST_WORDS)).join(x.records.select("rec", "text"), "rec").select("qid", "rec", "text")
+    return _pairs_out(S.search_and(x.postings, and_set(x.tokens), x.vocab)).join(x.records.select("rec", "text"), "rec").select("qid", "rec", "text")
 
 
 @query("q_phrase", one(KIND, _RUNS, "select * from seq"))
@@ -272,7 +272,7 @@ def q_phrase_word_level(spark, sf_dir):
 def q_phrase_scan(spark, sf_dir):
     x = Index(spark, sf_dir)
     runs = run_set(x.tokens)
-    return _pairs_out(S.phrase_by_scan(S.search_and(x.postings, runs, x.vocab, 4), x.records, runs))
+    return _pairs_out(S.phrase_by_scan(S.search_and(x.postings, runs, x.vocab), x.records, runs))
 
 
 def run_pairs(runs: DataFrame) -> DataFrame:
@@ -291,7 +291,7 @@ def q_phrase_signature(spark, sf_dir):
     x = Index(spark, sf_dir)
     runs, items = run_set(x.tokens), pair_items(x.tokens)
     width = G.width_of(items)
-    kept = S.search_and(x.postings, runs, x.vocab, 4).join(G.candidates(G.slices(items, width), run_pairs(runs), width), ["qid", "rec"], "left_semi")
+    kept = S.search_and(x.postings, runs, x.vocab).join(G.candidates(G.slices(items, width), run_pairs(runs), width), ["qid", "rec"], "left_semi")
     return _pairs_out(S.phrase_by_scan(kept, x.records, runs))
 
 
@@ -458,7 +458,7 @@ def sig_vs_inverted(spark, sf_dir):
     queries, it = and_set(x.tokens), x.postings.select("rec", F.col("term").alias("item"))
     width = G.width_of(it)
     found = G.candidates(G.slices(it, width), queries.select("qid", F.col("term").alias("item")), width)
-    right = S.search_and(x.postings, queries, x.vocab, MOST_WORDS)
+    right = S.search_and(x.postings, queries, x.vocab)
     row = found.agg(F.count("*").alias("signature_candidates")).crossJoin(right.agg(F.count("*").alias("inverted_answers")))
     return row.crossJoin(right.join(found, ["qid", "rec"], "left_anti").agg(F.count("*").alias("missed")))
 
@@ -472,7 +472,7 @@ def sig_survival(spark, sf_dir):
     x = Index(spark, sf_dir)
     runs, it = run_set(x.tokens), pair_items(x.tokens)
     width = G.width_of(it)
-    all_words = S.search_and(x.postings, runs, x.vocab, 4)
+    all_words = S.search_and(x.postings, runs, x.vocab)
     sliced = G.candidates(G.slices(it, width), run_pairs(runs), width)
     right = S.phrase(x.tokens, runs)
     counts = [all_words.agg(F.count("*").alias("candidates")), all_words.join(sliced, ["qid", "rec"], "left_semi").agg(F.count("*").alias("kept")), right.agg(F.count("*").alias("true_matches")), right.join(sliced, ["qid", "rec"], "left_anti").agg(F.count("*").alias("lost"))]
