@@ -3,6 +3,6 @@
 from packdex.plans import search_queries, size_queries  # noqa: F401
 from packdex.plans.registry import ORACLES, QUERIES
 
-FLAGSHIP = "size_layouts"
+FLAGSHIP = "rank_len_words"
 
 __all__ = ["FLAGSHIP", "ORACLES", "QUERIES"]
