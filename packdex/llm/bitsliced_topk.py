@@ -71,7 +71,7 @@ def sliced(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         for b in range(width):
             bits[at, : len(x)] = (row >> b) & 1
             at += 1
-    return lows, widths, np.packbits(bits, axis=1, bitorder="little").view("<u8").reshape(len(bits), -1)
+    return lows, widths, np.packbits(bits, axis=1, bitorder="little").view("<u8").reshape(len(bits), bits.shape[1] // 64)
 
 
 def build_index(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", scale: int = SCALE, block_rows: int = BLOCK_ROWS) -> DataFrame:
