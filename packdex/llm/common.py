@@ -92,11 +92,11 @@ def bounded(rows: DataFrame, bound: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(rows) if rows.limit(bound + 1).count() <= bound else rows
 
 
-def rows_where(docs: DataFrame, text_col: str, decide: Callable[[list[str | None]], np.ndarray]) -> DataFrame:
+def rows_where(docs: DataFrame, text_col: str, decide: Callable[[list[str | None]], np.ndarray], most: int = 1 << 20) -> DataFrame:
     """The rows of ``docs``, all columns, for whose texts ``decide`` gives True; texts come in lists, nulls included."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in text_slices(batches, text_col):
+        for part in text_slices(batches, text_col, most):
             yield part.filter(pa.array(decide(part.column(text_col).to_pylist()), pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)

@@ -27,6 +27,8 @@ SAMPLE_DOCS = 8_000
 SLOTS = 1 << 16
 #: Log-likelihood that a switch of language costs.
 SWITCH_PENALTY = 12.0
+#: Text bytes whose words are scored at once: a byte takes some 100 bytes of arrays.
+SLICE = 1 << 20
 
 #: Unicode blocks of scripts, as (first, last, script).
 SCRIPT_RANGES = [
@@ -115,7 +117,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[str, np.ndarray] = {}
-        for part in text_slices(batches, "__text"):
+        for part in text_slices(batches, "__text", SLICE):
             names = part.column("__lang").to_pylist()
             w = words_of(part.column("__text").to_pylist())
             for name in dict.fromkeys(names):
@@ -228,7 +230,7 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = handed.value
         names = np.array(m.languages, dtype=object)
-        for part in text_slices(batches, "__text"):
+        for part in text_slices(batches, "__text", SLICE):
             n = part.num_rows
             w, labels, pred, score = label_texts(m, part.column("__text").to_pylist(), penalty)
             text = w["text"]
