@@ -4,7 +4,8 @@ Vectors are quantised to integers. The index holds, for each block of rows, each
 the rows that have a bit of the attribute set. For a query, each slice is added at the places of the bits of the
 query's weight, by full adders on whole bitmaps; a negative weight takes the complement. The sum is again a list of
 slices. Rows are selected from its most significant slice downward, until as many as are wanted are certain; rows that
-tie at the boundary are settled by their ids.
+tie at the boundary are settled by their ids. Vectors with components too large for sums of 64 bits are kept apart as they
+are, and their products summed as integers of any size.
 """
 
 from __future__ import annotations
@@ -22,15 +23,19 @@ SCALE = 1024
 #: Rows of a block of the index, and queries of a group.
 BLOCK_ROWS = 16_384
 GROUP_QUERIES = 64
-#: Sums must fit 64 bits: the largest absolute quantised component.
+#: Sums must fit 64 bits: the largest absolute quantised component of a vector that is sliced.
 LARGEST = 1 << 24
+#: Bytes of the order of a sum beyond 64 bits; products of the largest doubles have under 2**2100.
+ORDER_BYTES = 300
+#: Rows that are summed at once as integers of any size.
+EXACT_ROWS = 1024
 
-_INDEX = "dims int, n int, ids binary, lows binary, widths binary, slices binary"
-_GROUPS = "dims int, n int, query_ids binary, weights binary"
+_INDEX = "dims int, n int, large boolean, ids binary, lows binary, widths binary, slices binary"
+_GROUPS = "dims int, n int, large boolean, query_ids binary, weights binary"
 
 
-def _vectors(batches: Iterator[pa.RecordBatch], scale: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """(dims, ids, quantised vectors) of the rows that take part, by their number of dimensions."""
+def _vectors(batches: Iterator[pa.RecordBatch], scale: int) -> Iterator[tuple[tuple[int, bool], np.ndarray, np.ndarray]]:
+    """((dims, large), ids, vectors) of the rows that take part: quantised, or as they are if a component is beyond ``LARGEST``."""
     for batch in batches:
         lists, ids = batch.column("__vector"), batch.column("__id").to_numpy(zero_copy_only=False)
         sizes = np.nan_to_num(np.asarray(lists.value_lengths().to_numpy(zero_copy_only=False), float)).astype(np.int64)
@@ -40,14 +45,48 @@ def _vectors(batches: Iterator[pa.RecordBatch], scale: int) -> Iterator[tuple[in
             rows = np.flatnonzero(sizes == d)
             x = flat[starts[rows, None] + np.arange(d)]
             good = np.isfinite(x).all(axis=1)
-            q = np.floor(scale * x[good])
-            if len(q) and np.abs(q).max() > LARGEST:
-                raise ValueError(f"a component is beyond {LARGEST} after quantisation")
-            yield d, ids[rows[good]].astype(np.int64), q.astype(np.int64)
+            own, x = ids[rows[good]].astype(np.int64), x[good]
+            with np.errstate(over="ignore"):
+                q = np.floor(scale * x)
+            large = (np.abs(q) > LARGEST).any(axis=1)
+            yield (d, False), own[~large], q[~large].astype(np.int64)
+            yield (d, True), own[large], x[large]
+
+
+def quantised(x: np.ndarray, scale: int) -> np.ndarray:
+    """floor(scale * x) of doubles, as integers of any size."""
+    with np.errstate(over="ignore"):
+        q = np.floor(scale * x)
+    return np.array([int(a) if np.isfinite(a) else int(b) * scale for a, b in zip(q.ravel(), x.ravel())], object).reshape(x.shape)
+
+
+def unsliced(lows: np.ndarray, widths: np.ndarray, slices: np.ndarray, n: int) -> np.ndarray:
+    """The integers that ``sliced`` was given, (n, columns)."""
+    bits = np.unpackbits(np.ascontiguousarray(slices).view(np.uint8), axis=1, bitorder="little")[:, :n].astype(np.int64)
+    out, at = np.repeat(lows[None, :], n, axis=0), 0
+    for d, width in enumerate(widths.tolist()):
+        for b in range(width):
+            out[:, d] += bits[at] << b
+            at += 1
+    return out
+
+
+def exact_top(x: np.ndarray, weights: np.ndarray, ids: np.ndarray, query: int, k: int) -> list[tuple[int, int]]:
+    """(row, sum) of the ``k`` largest inner products, ties to smaller ids, without rows of the query's own id."""
+    sums = [v for a in range(0, len(x), EXACT_ROWS) for v in (x[a : a + EXACT_ROWS].astype(object) * weights).sum(axis=1)]
+    rows = sorted(np.flatnonzero(ids != query).tolist(), key=lambda r: (-sums[r], ids[r]))[:k]
+    return [(r, int(sums[r])) for r in rows]
+
+
+def _ranked(total: int) -> tuple[int, bytes | None, int | None]:
+    """(side, order, score): of a sum beyond 64 bits, its side and its order on that side instead of a score."""
+    if -(1 << 63) <= total < 1 << 63:
+        return 0, None, total
+    return (1 if total > 0 else -1), (total + (1 << (8 * ORDER_BYTES - 1))).to_bytes(ORDER_BYTES, "big"), None
 
 
-def _gathered(batches: Iterator[pa.RecordBatch], scale: int, most: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    held: dict[int, list] = {}
+def _gathered(batches: Iterator[pa.RecordBatch], scale: int, most: int) -> Iterator[tuple[tuple[int, bool], np.ndarray, np.ndarray]]:
+    held: dict[tuple[int, bool], list] = {}
     for d, ids, x in _vectors(batches, scale):
         held.setdefault(d, []).append((ids, x))
         while sum(len(i) for i, _ in held[d]) >= most:
@@ -78,10 +117,11 @@ def build_index(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "e
     """Blocks of bit slices of all vectors that take part; rows of a block are in order of ids."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for d, ids, x in _gathered(batches, scale, block_rows):
+        for (d, large), ids, x in _gathered(batches, scale, block_rows):
             order = np.argsort(ids, kind="stable")
-            lows, widths, slices = sliced(x[order])
-            yield pa.RecordBatch.from_arrays([pa.array([d], pa.int32()), pa.array([len(ids)], pa.int32()), *(pa.array([v.astype("<i8").tobytes()]) for v in (ids[order], lows, widths)), pa.array([slices.tobytes()])], ["dims", "n", "ids", "lows", "widths", "slices"])
+            none = np.zeros(d, np.int64)
+            lows, widths, slices = (none, none, x[order].astype("<f8")) if large else sliced(x[order])
+            yield pa.RecordBatch.from_arrays([pa.array([d], pa.int32()), pa.array([len(ids)], pa.int32()), pa.array([large]), *(pa.array([v.astype("<i8").tobytes()]) for v in (ids[order], lows, widths)), pa.array([slices.tobytes()])], ["dims", "n", "large", "ids", "lows", "widths", "slices"])
 
     rows = vectors.select(F.col(id_col).cast("bigint").alias("__id"), F.col(vector_col).alias("__vector")).filter("__id is not null and __vector is not null")
     return rows.mapInArrow(run, _INDEX)
@@ -89,8 +129,8 @@ def build_index(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "e
 
 def query_groups(queries: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", scale: int = SCALE, group: int = GROUP_QUERIES) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for d, ids, x in _gathered(batches, scale, group):
-            yield pa.RecordBatch.from_arrays([pa.array([d], pa.int32()), pa.array([len(ids)], pa.int32()), pa.array([ids.astype("<i8").tobytes()]), pa.array([x.astype("<i8").tobytes()])], ["dims", "n", "query_ids", "weights"])
+        for (d, large), ids, x in _gathered(batches, scale, group):
+            yield pa.RecordBatch.from_arrays([pa.array([d], pa.int32()), pa.array([len(ids)], pa.int32()), pa.array([large]), pa.array([ids.astype("<i8").tobytes()]), pa.array([x.astype("<f8" if large else "<i8").tobytes()])], ["dims", "n", "large", "query_ids", "weights"])
 
     rows = queries.select(F.col(id_col).cast("bigint").alias("__id"), F.col(vector_col).alias("__vector")).filter("__id is not null and __vector is not null")
     return rows.mapInArrow(run, _GROUPS)
@@ -169,12 +209,13 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "ve
 
     A component x counts as floor(scale * x). Rows of the query's own id are no candidates. Vectors that are null,
     empty or hold null or non-finite components take no part, nor do null ids; a vector is compared with queries of as
-    many components. Of rows that repeat an id, each is a candidate. An empty table gives no rows. All queries meet all blocks, so that
+    many components. Finite components may be of any size: a vector with one beyond ``LARGEST`` after quantisation takes
+    part like others and is ranked by its exact sums; a sum that doesn't fit 64 bits has a null score. Of rows that repeat an id, each is a candidate. An empty table gives no rows. All queries meet all blocks, so that
     the work is their product; neither side is broadcast or gathered.
     """
     index = stored(build_index(vectors, id_col, vector_col, scale, block_rows), "slices")
     groups = query_groups(queries, id_col, vector_col, scale)
-    pairs = index.crossJoin(groups.withColumnsRenamed({"dims": "query_dims", "n": "queries"})).filter("dims = query_dims")
+    pairs = index.crossJoin(groups.withColumnsRenamed({"dims": "query_dims", "n": "queries", "large": "large_queries"})).filter("dims = query_dims")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -182,7 +223,15 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "ve
                 n, raw = batch.column("n")[row].as_py(), lambda c: np.frombuffer(batch.column(c)[row].as_py(), "<i8")  # noqa: B023, E731
                 ids, lows, widths = raw("ids"), raw("lows"), raw("widths")
                 words = -(-n // 64)
-                slices = np.frombuffer(batch.column("slices")[row].as_py(), "<u8").reshape(-1, words)
+                large, large_queries = (batch.column(c)[row].as_py() for c in ("large", "large_queries"))
+                slices = np.frombuffer(batch.column("slices")[row].as_py(), "<f8" if large else "<u8").reshape(-1, len(lows) if large else words)
+                if large or large_queries:
+                    x = quantised(slices, scale) if large else unsliced(lows, widths, slices, n)
+                    asked = np.frombuffer(batch.column("weights")[row].as_py(), "<f8" if large_queries else "<i8").reshape(-1, len(lows))
+                    asked = quantised(asked, scale) if large_queries else asked.astype(object)
+                    got = [(int(q), int(ids[r]), *_ranked(total)) for q, w in zip(raw("query_ids"), asked) for r, total in exact_top(x, w, ids, q, k)]
+                    yield pa.RecordBatch.from_pylist([dict(zip(found_as.names, g)) for g in got], schema=found_as)
+                    continue
                 everyone = np.zeros(words * 64, np.uint8)
                 everyone[:n] = 1
                 out = []
@@ -194,8 +243,10 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "ve
                     bits = (total[:, rows // 64] >> (rows % 64).astype(np.uint64)) & np.uint64(1)
                     scores = constant + (bits.astype(np.int64) << np.arange(len(total))[:, None]).sum(axis=0)
                     out.append((np.full(len(rows), query), ids[rows], scores))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c).astype(np.int64)) for c in zip(*out)], ["query_id", "vec_id", "score"])
+                query_ids, vec_ids, scores = (pa.array(np.concatenate(c).astype(np.int64)) for c in zip(*out))
+                yield pa.RecordBatch.from_arrays([query_ids, vec_ids, pa.array(np.zeros(len(scores), np.int32)), pa.nulls(len(scores), pa.binary()), scores], schema=found_as)
 
-    found = pairs.select("n", "ids", "lows", "widths", "slices", "query_ids", "weights").mapInArrow(run, "query_id bigint, vec_id bigint, score bigint")
-    best = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
+    found_as = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("side", pa.int32()), ("order", pa.binary()), ("score", pa.int64())])
+    found = pairs.select("n", "large", "ids", "lows", "widths", "slices", "large_queries", "query_ids", "weights").mapInArrow(run, "query_id bigint, vec_id bigint, side int, order binary, score bigint")
+    best = Window.partitionBy("query_id").orderBy(F.col("side").desc(), F.col("order").desc(), F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
