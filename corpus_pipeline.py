@@ -12,7 +12,7 @@ from packdex.llm import language_id, line_dedup, near_dups, packing, quality
 from packdex.llm.common import stored, table
 
 #: Least score that a document must reach to stay: the chance of quality 1, and the main language's share of letters.
-LEAST_QUALITY, LEAST_LANGUAGE = 0.5, 0.5
+LEAST_QUALITY, LEAST_LANGUAGE = quality.THRESHOLD, 0.5
 #: Similarity of five-word shingle sets, in per cent, from which documents are near duplicates.
 SIMILAR = 80
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 import zlib
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -20,8 +20,10 @@ SAMPLE_DOCS = 12_000
 SHRINKAGE, RIDGE = 0.5, 0.05
 #: Deviations from the mean beyond which a statistic counts no more.
 CLIP = 3.0
-#: Words from which on a text's statistics count in full; fewer words count by the square of their share.
-FULL_WORDS = 60
+#: Words from which on a text's statistics count in full, to choose from by the labels; fewer words count by the square of their share.
+FULL_WORDS = (60, 40, 20, 10, 5, 0)
+#: Parts of the labelled rows, each judged by a model of the others to choose among ``FULL_WORDS``.
+FOLDS = 5
 THRESHOLD = 0.7
 
 STATISTICS = (
@@ -71,15 +73,16 @@ class QualityModel:
     factors: np.ndarray
     offsets: np.ndarray  # minus half the log determinant
     prior: float  # log odds of class 1
+    full_words: int = FULL_WORDS[0]
 
     def log_densities(self, x: np.ndarray) -> np.ndarray:
         z = np.clip((x - self.centre) / self.scale, -CLIP, CLIP)
         return np.stack([o - 0.5 * np.square((z - m) @ f.T).sum(axis=1) for m, f, o in zip(self.means, self.factors, self.offsets)], axis=1)
 
     def scores(self, x: np.ndarray) -> np.ndarray:
-        """The chance of class 1; of a short text, whose statistics say little, nearer to the prior."""
+        """The chance of class 1; of a text of fewer words than count in full, nearer to the prior."""
         d = self.log_densities(x)
-        weight = np.minimum(1.0, np.expm1(x[:, 0]) / FULL_WORDS) ** 2
+        weight = np.minimum(1.0, np.expm1(x[:, 0]) / self.full_words) ** 2 if self.full_words else 1.0
         return 1 / (1 + np.exp(-np.clip(self.prior + weight * (d[:, 1] - d[:, 0]), -500, 500)))
 
 
@@ -101,6 +104,21 @@ def fit_arrays(x: np.ndarray, y: np.ndarray, shrinkage: float = SHRINKAGE, ridge
     return QualityModel(centre, scale, means, np.stack(factors), np.array(offsets), float(np.log((len(parts[1]) + 1) / (len(parts[0]) + 1))))
 
 
+def with_discount(x: np.ndarray, y: np.ndarray) -> QualityModel:
+    """A model of the rows, with the discount of short texts that judges rows left out best; the larger one of equals."""
+    model, fold = fit_arrays(x, y), np.arange(len(x)) % FOLDS
+    short = np.expm1(x[:, 0]) < FULL_WORDS[0]
+    if not {0, 1} <= set(y[short].tolist()):
+        return model
+    loss = dict.fromkeys(FULL_WORDS, 0.0)
+    for f in range(FOLDS):
+        own, part = fit_arrays(x[fold != f], y[fold != f]), short & (fold == f)
+        for words in FULL_WORDS:
+            s = np.clip(replace(own, full_words=words).scores(x[part]), 1e-3, 1 - 1e-3)
+            loss[words] -= np.log(np.where(y[part] == 1, s, 1 - s)).sum()
+    return replace(model, full_words=min(FULL_WORDS, key=loss.get))
+
+
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", sample: int = SAMPLE_DOCS) -> QualityModel:
     """A model of ``label_col`` from about ``sample`` labelled rows that may be learnt from, chosen by a hash of the id.
 
@@ -119,13 +137,13 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     got = rows.select("__label", "__text").mapInArrow(run, "label int, x array<double>").toArrow()
     x = np.array(got.column("x").to_pylist(), dtype=float).reshape(-1, len(STATISTICS))
     order = np.lexsort(x.T)  # sums don't depend on how the rows arrive
-    return fit_arrays(x[order], np.array(got.column("label").to_pylist(), dtype=int)[order])
+    return with_discount(x[order], np.array(got.column("label").to_pylist(), dtype=int)[order])
 
 
 def score(docs: DataFrame, model: QualityModel, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """(id, score, predicted): the chance that each whole text is of class 1, and 1 if it reaches ``threshold``.
 
-    Null and empty texts are scored as texts of which all statistics are 0. Each row stands for itself, so repeated
+    Null and empty texts are scored as texts of which all statistics are 0: with any discount, the prior. Each row stands for itself, so repeated
     and null ids are kept. Other columns are left aside.
     """
     id_type = docs.schema[id_col].dataType.simpleString()
@@ -138,6 +156,6 @@ def score(docs: DataFrame, model: QualityModel, id_col: str = "doc_id", text_col
     return docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).mapInArrow(run, f"__id {id_type}, score double, predicted int").withColumnRenamed("__id", id_col)
 
 
-def accepted(docs: DataFrame, model: QualityModel, text_col: str = "text", least: float = 0.5) -> DataFrame:
+def accepted(docs: DataFrame, model: QualityModel, text_col: str = "text", least: float = THRESHOLD) -> DataFrame:
     """The rows of ``docs``, unchanged, whose text scores ``least`` or more; a null text is scored as an empty one."""
     return rows_where(docs, text_col, lambda texts: model.scores(statistics(texts)) >= least)
