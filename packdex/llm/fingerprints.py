@@ -16,9 +16,9 @@ from pyspark.sql import functions as F
 from packdex.llm.common import text_slices, window_hashes
 
 #: Code points of a shingle; a shorter text is one shingle.
-WIDTH = 12
-#: One hash of so many is kept.
-SCALE = 16
+WIDTH = 6
+#: One hash of so many is kept: texts of 60 code points keep some 14.
+SCALE = 4
 
 
 def code_points(text: str) -> np.ndarray:
