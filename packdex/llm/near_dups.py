@@ -3,8 +3,8 @@
 1. Each text gives its set of shingle hashes, a digest of the set and a signature. Texts of equal sets make a class,
    and only the first of a class goes on.
 2. The signature is read as several trees, each a sorted order of its own group of hashes. Neighbours in an order
-   that share a long prefix are candidates. How long is settled region by region: a region that stays small takes
-   all its pairs at the least depth, a crowded one is split at deeper hashes, down to the full depth.
+   that share a prefix of the least depth make a region, and all pairs of a region are candidates. In a crowded one, rows
+   that a search along similar sketches has reached are compared no more, as they belong together already.
 3. A short sketch that travels with each row drops the candidates that are far from similar; the rest are joined to
    coarse clusters.
 4. Within a cluster, all links are found on full sets: exactly, and without listing pairs. Clusters beyond a bound are
@@ -30,12 +30,8 @@ DEPTH = 8
 LEAST_DEPTH = 4
 #: The chance that no tree brings a pair just at the threshold together, at most.
 MISS = 1e-5
-#: Members of a region of which all pairs are compared.
+#: Members of a region from which on a search replaces the comparison of all pairs at once.
 REGION = 128
-#: At full depth, the next neighbours that each member of a larger region is compared with, besides the first member.
-WINDOW = 16
-#: Rows of a region held at once.
-HELD = 50_000
 #: Documents of a block of a cluster.
 BLOCK = 4_000
 
@@ -101,43 +97,38 @@ def joined(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
 class _Regions:
     """Links of the regions of one sorted run of signatures."""
 
-    def __init__(self, percent: int, values: int, depth: int, least: int):
-        self.percent, self.depth, self.least = percent, depth, least
+    def __init__(self, percent: int, values: int):
+        self.percent = percent
         alike = percent / 100 + (1 - percent / 100) / 16
         # 4.7 standard deviations below what a pair at the threshold shows
         self.enough = values * (alike - 4.7 * math.sqrt(alike * (1 - alike) / values))
 
     def similar(self, x: tuple, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """The pairs (i, j) of similar sketches; one row i is compared with all of j."""
         _, sizes, _, sketch = x
         a, b = sizes[i], sizes[j]
         fit = 100 * np.minimum(a, b) >= self.percent * np.maximum(a, b)
-        i, j = i[fit], j[fit]
+        i, j = (i[fit] if len(i) == len(j) else i), j[fit]
         d = sketch[i] ^ sketch[j]
         same = np.count_nonzero(d < 16, axis=1) + np.count_nonzero(d & 15 == 0, axis=1)
         near = same >= self.enough
-        return np.stack([i[near], j[near]], axis=1)
+        return np.stack([np.broadcast_to(i, len(j))[near], j[near]], axis=1)
 
-    def links(self, x: tuple, lo: int, hi: int, depth: int) -> Iterator[np.ndarray]:
-        """Candidate links among rows lo..hi, which share ``depth`` hashes."""
-        n = hi - lo
-        if n < 2:
-            return
-        if n <= REGION:
-            i, j = np.triu_indices(n, 1)
+    def links(self, x: tuple, lo: int, hi: int) -> Iterator[np.ndarray]:
+        """Candidate links among rows lo..hi of a region: all, or in a crowded one enough to join the same rows."""
+        if hi - lo <= REGION:
+            i, j = np.triu_indices(hi - lo, 1)
             yield self.similar(x, i + lo, j + lo)
             return
-        rows = np.arange(lo, hi)
-        if depth == self.depth:
-            for k in range(1, WINDOW + 1):
-                yield self.similar(x, rows[:-k], rows[k:])
-            yield self.similar(x, np.full(n - 1, lo), rows[1:])
-            return
-        cuts = [0, *(np.flatnonzero(np.diff(x[2][lo:hi, depth])) + 1).tolist(), n]
-        inner = lo + np.array(cuts[1:-1], int)
-        yield self.similar(x, inner - 1, inner)
-        yield self.similar(x, np.full(len(inner), lo), inner)
-        for a, b in zip(cuts, cuts[1:]):
-            yield from self.links(x, lo + a, lo + b, depth + 1)
+        left = np.arange(lo, hi)
+        while len(left) > 1:
+            queue, left = [int(left[0])], left[1:]
+            while queue and len(left):
+                near = self.similar(x, np.array([queue.pop()]), left)
+                if len(near):
+                    yield near
+                    left = np.setdiff1d(left, near[:, 1], assume_unique=True)
+                    queue.extend(near[:, 1].tolist())
 
 
 def candidate_links(rows: DataFrame, percent: int, trees: int, depth: int = DEPTH, least: int = LEAST_DEPTH) -> DataFrame:
@@ -145,7 +136,7 @@ def candidate_links(rows: DataFrame, percent: int, trees: int, depth: int = DEPT
     id_type = rows.schema["id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        regions = _Regions(percent, trees * depth, depth, least)
+        regions = _Regions(percent, trees * depth)
         held: list[pa.RecordBatch] = []
 
         def columns(part: pa.Table) -> tuple:
@@ -159,16 +150,13 @@ def candidate_links(rows: DataFrame, percent: int, trees: int, depth: int = DEPT
             new = np.flatnonzero((np.diff(tree) != 0) | (np.diff(x[2][:, :least].astype(np.int64), axis=0) != 0).any(axis=1)) + 1
             cuts = [0, *new.tolist(), len(tree)]
             if not last:
-                if len(cuts) == 2 and len(tree) > HELD:  # a huge region: its first row stays for what follows
-                    rest = pa.concat_tables([part.slice(0, 1), part.slice(len(tree) - WINDOW)])
-                else:
-                    rest = part.slice(cuts.pop(-2) if len(cuts) > 2 else 0)
-                    if len(cuts) == 2 and cuts[1] == len(tree):
-                        return None, part
-                    cuts[-1] = len(tree) - rest.num_rows
+                if len(cuts) == 2:  # a region is held as a whole
+                    return None, part
+                rest = part.slice(cuts.pop(-2))
+                cuts[-1] = len(tree) - rest.num_rows
             else:
                 rest = part.slice(0, 0)
-            got = [y for a, b in zip(cuts, cuts[1:]) if b - a > 1 for y in regions.links(x, a, b, least)]
+            got = [y for a, b in zip(cuts, cuts[1:]) if b - a > 1 for y in regions.links(x, a, b)]
             got = np.concatenate([y for y in got if len(y)] or [np.empty((0, 2), int)])
             # Of the links of a region, only who belongs together goes on: one link for each row.
             at = np.unique(got)
