@@ -43,17 +43,31 @@ def safe_parts(text: str, part_chars: int = PART_CHARS) -> Iterator[str]:
     yield text[at:] if at else text
 
 
+@lru_cache(maxsize=4)
+def _splitter(pattern: str):
+    return regex.compile(pattern)
+
+
+def encode_part(enc, text: str) -> np.ndarray:
+    """Ids of a text. One whose blanks are too many for the library's own splitting is split here, by the same pattern."""
+    try:
+        return enc.encode_to_numpy(text, disallowed_special=())
+    except ValueError:
+        pieces = (m.group() for m in _splitter(enc._pat_str).finditer(text))
+        return np.fromiter((i for x in pieces for i in enc._encode_single_piece(x)), np.uint32)
+
+
 def encode_text(enc, text: str, part_chars: int = PART_CHARS) -> np.ndarray:
     """Token ids (uint32) of a text; special strings are ordinary text."""
     if len(text) <= part_chars:
-        return enc.encode_to_numpy(text, disallowed_special=())
-    return np.concatenate([enc.encode_to_numpy(x, disallowed_special=()) for x in safe_parts(text, part_chars)])
+        return encode_part(enc, text)
+    return np.concatenate([encode_part(enc, x) for x in safe_parts(text, part_chars)])
 
 
 def encode(docs: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", part_chars: int = PART_CHARS, with_decoded: bool = False) -> DataFrame:
     """(id, ids ARRAY<INT>, n_tokens[, decoded BINARY]): the BPE ids of each text, and the bytes they decode to.
 
-    A null or empty text gives an empty array. Ids may be null or repeated: each row is encoded by itself.
+    A null or empty text gives an empty array; a text may be of any length, and without any safe boundary. Ids may be null or repeated: each row is encoded by itself.
     Other columns of ``docs`` are left aside, whatever their names. An empty table gives an empty result.
     """
     id_type = docs.schema[id_col].dataType.simpleString()
