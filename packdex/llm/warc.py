@@ -18,8 +18,9 @@ from pyspark.sql import functions as F
 
 CRLF = "\r\n"
 END = CRLF + CRLF
-#: Captures of an archive file, at most.
+#: Captures of an archive file, and bytes of their payloads, at most; a larger payload has a file of its own.
 FILE_CAPTURES = 4_000
+FILE_BYTES = 256 << 20
 #: Parts into which the captures of one payload are dealt when they look up its first capture.
 SALTS = 16
 DATE = "2000-01-01T00:00:00Z"
@@ -64,8 +65,10 @@ def digested(pages: DataFrame, id_col: str = "page_id", payload_col: str = "html
     groups = rows.select(id_col, "__sha1", "__bytes", "__salt").groupBy("__sha1", "__bytes").agg(F.min(id_col).alias("__first"), F.count("*").alias("__n"))
     firsts = groups.filter(f"__n > 1 and __bytes >= {least_bytes}").withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))).select("__sha1", "__bytes", F.col("__salt").cast("bigint").alias("__salt"), "__first")
     ids = rows.select(id_col, "__sha1", "__bytes", "__salt").join(firsts, ["__sha1", "__bytes", "__salt"]).filter(F.col(id_col) > F.col("__first"))
-    again = ids.select(F.col(id_col).alias("__again"), "__first").dropDuplicates(["__again"])
-    return rows.join(again, F.col(id_col) == F.col("__again"), "left").drop("__again", "__salt")
+    # A row finds its own payload's first capture, whatever else its id has.
+    again = ids.select(F.col(id_col).alias("__again"), F.col("__sha1").alias("__sha1_again"), F.col("__bytes").alias("__bytes_again"), "__first").distinct()
+    own = (F.col(id_col) == F.col("__again")) & (F.col("__sha1") == F.col("__sha1_again")) & (F.col("__bytes") == F.col("__bytes_again"))
+    return rows.join(again, own, "left").drop("__again", "__sha1_again", "__bytes_again", "__salt")
 
 
 def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", least_bytes: int = 0, date: str = DATE, file_captures: int = FILE_CAPTURES) -> None:
@@ -73,27 +76,35 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
 
     Of captures of equal payloads of ``least_bytes`` or more the one with the smallest id is a response, the others
     are revisits; smaller ones are all responses. A null payload counts as empty and a null url gives no target; line
-    breaks in a url are percent-encoded. A row that repeats an id is written again as it is.
+    breaks in a url are percent-encoded. Rows that share an id are captures of their own, each with the fate of its
+    payload; a null id is never first and revisits nothing. An empty table gives archives without records.
     """
     rows = digested(pages.select(F.col(id_col).alias("__id"), F.col(url_col).alias("__url"), F.col(payload_col).alias("__html")), "__id", "__html", least_bytes)
     url = F.regexp_replace(F.regexp_replace("__url", "\r", "%0D"), "\n", "%0A")
-    own, revisit = _record_id("capture", F.col("__id")), F.col("__first").isNotNull()
+    # A capture is named by its id and payload, so that rows that share an id stay apart.
+    named = lambda key: F.concat_ws("/", key.cast("string"), "__sha1", F.col("__bytes").cast("string"))
+    own, revisit = _record_id("capture", named(F.col("__id"))), F.col("__first").isNotNull()
     digest = F.concat(F.lit("sha1:"), base32_of_hex(F.col("__sha1")))
     head = F.concat(F.lit(f"HTTP/1.1 200 OK{CRLF}Content-Type: text/html; charset=utf-8{CRLF}Content-Length: "), F.col("__bytes").cast("string"), F.lit(END))
     when = ("WARC-Date", F.lit(date))
     target = ("WARC-Target-URI", url)
     near = ("WARC-Concurrent-To", own)
-    request = _record("request", [("WARC-Record-ID", _record_id("request", F.col("__id"))), when, target, near], "application/http; msgtype=request", F.concat(F.lit("GET "), F.coalesce(url, F.lit("/")), F.lit(f" HTTP/1.1{CRLF}Accept: text/html{END}")))
+    request = _record("request", [("WARC-Record-ID", _record_id("request", named(F.col("__id")))), when, target, near], "application/http; msgtype=request", F.concat(F.lit("GET "), F.coalesce(url, F.lit("/")), F.lit(f" HTTP/1.1{CRLF}Accept: text/html{END}")))
     capture = _record(
         F.when(revisit, "revisit").otherwise("response"),
-        [("WARC-Record-ID", own), when, target, ("WARC-Payload-Digest", digest), ("WARC-Profile", F.when(revisit, REVISIT_PROFILE)), ("WARC-Refers-To", F.when(revisit, _record_id("capture", F.col("__first"))))],
+        [("WARC-Record-ID", own), when, target, ("WARC-Payload-Digest", digest), ("WARC-Profile", F.when(revisit, REVISIT_PROFILE)), ("WARC-Refers-To", F.when(revisit, _record_id("capture", named(F.col("__first")))))],
         "application/http; msgtype=response",
         F.concat(head, F.when(revisit, "").otherwise(F.col("__payload"))),
     )
     fields = F.concat_ws(CRLF, F.concat(F.lit("page-id: "), F.col("__id").cast("string")), F.concat(F.lit("refers-to-page-id: "), F.col("__first").cast("string")), F.lit(""))
-    metadata = _record("metadata", [("WARC-Record-ID", _record_id("metadata", F.col("__id"))), when, target, near], "application/warc-fields", fields)
-    out = rows.select(F.concat_ws(END, request, capture, metadata).alias("value"))
-    out.write.option("lineSep", END).option("compression", "gzip").option("maxRecordsPerFile", file_captures).text(path)
+    metadata = _record("metadata", [("WARC-Record-ID", _record_id("metadata", named(F.col("__id")))), when, target, near], "application/warc-fields", fields)
+    out = rows.select(F.concat_ws(END, request, capture, metadata).alias("value"), "__bytes")
+    # Payloads so large that a file of many would pass the bound are written by themselves, fewer to a file.
+    largest = pages.agg(F.max(F.octet_length(payload_col))).first()[0] or 0
+    common = FILE_BYTES // file_captures
+    parts = [(out, file_captures)] if largest <= common else [(out.filter(F.col("__bytes") <= common), file_captures), (out.filter(F.col("__bytes") > common), max(1, FILE_BYTES // largest))]
+    for part, most in parts:
+        part.select("value").write.mode("append").option("lineSep", END).option("compression", "gzip").option("maxRecordsPerFile", most).text(path)
 
 
 _HEADERS = {"record_id": "warc-record-id", "concurrent_to": "warc-concurrent-to", "refers_to": "warc-refers-to", "target_uri": "warc-target-uri", "date": "warc-date", "claimed_digest": "warc-payload-digest"}
@@ -136,20 +147,24 @@ def parse_records(chunks: Iterator[bytes]) -> Iterator[tuple[dict[str, str], byt
 
 
 def _unzipped(content: memoryview | bytes, step: int = 1 << 20) -> Iterator[bytes]:
-    if bytes(content[:2]) != b"\x1f\x8b":
-        yield from (bytes(content[a : a + step]) for a in range(0, len(content), step))
+    """The bytes of an archive, gunzipped if it is; both what is read and what is made come in steps."""
+    view = memoryview(content)
+    if bytes(view[:2]) != b"\x1f\x8b":
+        yield from (bytes(view[a : a + step]) for a in range(0, len(view), step))
         return
-    data, d = bytes(content), zlib.decompressobj(31)
-    while data:
+    d, at, data = zlib.decompressobj(31), 0, b""
+    while at < len(view) or data:
+        if not data:
+            data, at = bytes(view[at : at + step]), at + step
         out = d.decompress(data, step)
         if out:
             yield out
-        data = d.unconsumed_tail
-        if d.eof:
-            data = d.unused_data
-            d = zlib.decompressobj(31)
-        elif not data and not out:
-            break
+        if d.eof:  # another member may follow
+            data, d = d.unused_data, zlib.decompressobj(31)
+        else:
+            data = d.unconsumed_tail
+    while not d.eof and (out := d.decompress(b"", step)):
+        yield out
 
 
 def read_records(spark: SparkSession, path: str, with_payload: bool = True) -> DataFrame:
