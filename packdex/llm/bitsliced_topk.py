@@ -27,6 +27,8 @@ GROUP_QUERIES = 64
 LARGEST = 1 << 24
 #: Bytes of the order of a sum beyond 64 bits; products of the largest doubles have under 2**2100.
 ORDER_BYTES = 300
+#: Bytes of all queries' groups up to which they are broadcast.
+BROADCAST_BYTES = 32 << 20
 #: Rows that are summed at once as integers of any size.
 EXACT_ROWS = 1024
 
@@ -204,6 +206,20 @@ def select_top(total: np.ndarray, allowed: np.ndarray, k: int) -> np.ndarray:
     return np.concatenate([_rows(sure), _rows(open_)[: k - have]])
 
 
+def met(index: DataFrame, groups: DataFrame) -> DataFrame:
+    """Each block with each group of queries of as many components: blocks stay where they are if the groups can be broadcast.
+
+    Otherwise blocks are dealt to as many places as the shuffle has partitions, and each place gets all groups.
+    """
+    size = groups.agg(F.sum(F.length("weights") + F.length("query_ids"))).first()[0] or 0
+    if size <= BROADCAST_BYTES:
+        return index.join(F.broadcast(groups), F.col("dims") == F.col("query_dims"))
+    places = max(1, int(index.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    dealt = index.withColumn("place", F.pmod(F.xxhash64("ids"), F.lit(places)).cast("int"))
+    everywhere = groups.withColumn("at", F.explode(F.sequence(F.lit(0), F.lit(places - 1))))
+    return dealt.join(everywhere.hint("shuffle_hash"), (F.col("dims") == F.col("query_dims")) & (F.col("place") == F.col("at")))
+
+
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec_id", vector_col: str = "embedding", scale: int = SCALE, block_rows: int = BLOCK_ROWS) -> DataFrame:
     """(query_id, rank, vec_id, score): for each query the ``k`` highest integer inner products, ties to smaller ids.
 
@@ -211,11 +227,11 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "ve
     empty or hold null or non-finite components take no part, nor do null ids; a vector is compared with queries of as
     many components. Finite components may be of any size: a vector with one beyond ``LARGEST`` after quantisation takes
     part like others and is ranked by its exact sums; a sum that doesn't fit 64 bits has a null score. Of rows that repeat an id, each is a candidate. An empty table gives no rows. All queries meet all blocks, so that
-    the work is their product; neither side is broadcast or gathered.
+    the work is their product; queries are broadcast up to ``BROADCAST_BYTES`` and dealt beyond.
     """
     index = stored(build_index(vectors, id_col, vector_col, scale, block_rows), "slices")
-    groups = query_groups(queries, id_col, vector_col, scale)
-    pairs = index.crossJoin(groups.withColumnsRenamed({"dims": "query_dims", "n": "queries", "large": "large_queries"})).filter("dims = query_dims")
+    groups = stored(query_groups(queries, id_col, vector_col, scale), "queries").withColumnsRenamed({"dims": "query_dims", "n": "queries", "large": "large_queries"})
+    pairs = met(index, groups)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
