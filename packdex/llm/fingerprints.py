@@ -45,9 +45,14 @@ def from_string(text: str) -> np.ndarray:
     return np.frombuffer(bytes.fromhex(text), ">u8").astype(np.uint64)
 
 
-def merge(*sketches: np.ndarray) -> np.ndarray:
-    """The sketch of what several sketches cover together."""
-    return np.unique(np.concatenate(sketches)) if sketches else np.empty(0, np.uint64)
+def merge(*sketches: np.ndarray, scale: int = SCALE) -> np.ndarray:
+    """The sketch of what several sketches cover together, as if their shingles had been in one text.
+
+    A hash above the threshold stands for a text that has none below: it stays only if no sketch has one, and then the least.
+    """
+    whole = np.unique(np.concatenate(sketches)) if sketches else np.empty(0, np.uint64)
+    kept = whole[whole < np.uint64((1 << 64) // scale)]
+    return kept if len(kept) else whole[:1]
 
 
 def common(a: np.ndarray, b: np.ndarray) -> int:
