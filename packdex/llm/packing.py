@@ -1,8 +1,9 @@
 """Best-fit packing of token sequences by hierarchical residuals.
 
 Texts are tokenised and cut into pieces. Each partition packs its own pieces, best fit in falling order of length, and
-emits the sequences that are nearly full. The others go on as items: fewer partitions pack them again, until one is
-left or a round no longer fills much.
+emits the sequences that are nearly full. The others go on as items: in each round of a tree, fewer partitions pack them
+again. The pieces that the last few partitions leave are packed as a whole, by counts of equal lengths: the driver fits
+at most ``CAPACITY`` classes, and pieces take their places by their rank in their class.
 """
 
 from __future__ import annotations
@@ -16,10 +17,10 @@ import numpy as np
 import pyarrow as pa
 import regex
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from packdex.llm.byte_bpe import PART_CHARS, safe_parts
+from packdex.llm.byte_bpe import encode_text
 from packdex.llm.common import stored, text_slices
 
 CAPACITY = 1024
@@ -27,8 +28,8 @@ CAPACITY = 1024
 NEARLY = 8
 #: Partitions whose residuals one partition packs in the next round.
 FAN_IN = 8
-#: A round that leaves more than this share of its items unfilled is the last.
-LEAST_GAIN = 0.95
+#: Parts of the items of a class whose ranks are counted apart.
+CLASS_PARTS = 64
 
 
 def _byte_of_letter() -> dict[str, int]:
@@ -65,7 +66,7 @@ def encode_with_specials(enc, special: dict[str, int], text: str) -> np.ndarray:
         if part in special:
             out.append(np.array([special[part]], np.uint32))
         elif part:
-            out += [enc.encode_to_numpy(x, disallowed_special=()) for x in (safe_parts(part) if len(part) > PART_CHARS else [part])]
+            out.append(encode_text(enc, part))
     return np.concatenate(out) if out else np.empty(0, np.uint32)
 
 
@@ -146,29 +147,74 @@ def _packer(level: int, capacity: int, nearly: int):
     return run
 
 
+def fit_classes(counts: dict[int, int], capacity: int) -> list[tuple[int, int, int, int, int, int]]:
+    """(size, from_rank, to_rank, copies, offset, first_bin): best fit of ``counts`` items of each size.
+
+    The largest size left opens a bin, which takes the largest that fits, and so on; as many equal bins are made as the
+    counts allow, so that each step uses up a size. Items of ranks from_rank up to to_rank fill bins from ``first_bin`` on,
+    ``copies`` to a bin from ``offset`` on.
+    """
+    left, used, out, bins = dict(counts), dict.fromkeys(counts, 0), [], 0
+    sizes = sorted(left, reverse=True)
+    while sizes:
+        room, chosen = capacity, []
+        for s in sizes:
+            if s <= room:
+                n = min(left[s], room // s)
+                chosen.append((s, n))
+                room -= s * n
+        times = min(left[s] // n for s, n in chosen)
+        at = 0
+        for s, n in chosen:
+            out.append((s, used[s], used[s] + n * times, n, at, bins))
+            used[s] += n * times
+            left[s] -= n * times
+            at += s * n
+        bins += times
+        sizes = [s for s in sizes if left[s]]
+    return out
+
+
+def pack_classes(rows: DataFrame, capacity: int, first_id: int) -> DataFrame:
+    """``rows`` of underfull sequences, placed by a best fit over all of their pieces: pieces of equal length are alike."""
+    spark = rows.sparkSession
+    # Ranks in a class: dealt by a hash of the place so far, counted within and over the parts.
+    items = stored(rows.withColumn("part", F.pmod(F.xxhash64("sequence_id", "offset"), F.lit(CLASS_PARTS))), "items")
+    each = items.groupBy("length", "part").agg(F.count("*").alias("n"))
+    before = F.sum("n").over(Window.partitionBy("length").orderBy("part")) - F.col("n")
+    counts = {r["length"]: r["n"] for r in each.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # ``capacity`` rows at most
+    places = spark.createDataFrame(fit_classes(counts, capacity), "fit bigint, low bigint, high bigint, copies bigint, at bigint, bin bigint")
+    rank = F.row_number().over(Window.partitionBy("length", "part").orderBy("sequence_id", "offset")) - 1 + F.col("before")
+    ranked = items.join(F.broadcast(each.withColumn("before", before).drop("n")), ["length", "part"]).withColumn("rank", rank)
+    within = (F.col("length") == F.col("fit")) & (F.col("rank") >= F.col("low")) & (F.col("rank") < F.col("high"))
+    to = F.lit(first_id) + F.col("bin") + F.expr("(rank - low) div copies")
+    offset = F.col("at") + (F.col("rank") - F.col("low")) % F.col("copies") * F.col("length")
+    return ranked.join(F.broadcast(places), within).withColumns({"sequence_id": to, "offset": offset}).select(*rows.columns)
+
+
 def pack(cut_texts: DataFrame, capacity: int = CAPACITY, nearly: int = NEARLY, fan_in: int = FAN_IN) -> DataFrame:
     """``cut_texts`` (of ``pieces``) with sequence_id and offset: each sequence is gapless from 0 and holds ``capacity`` at most.
 
-    Every row of ``cut_texts`` is placed once, repeats too; a length beyond the capacity is an error of the caller. An
-    empty table gives no rows.
+    Every row of ``cut_texts`` is placed once, repeats and null ids too; a length beyond the capacity is an error of the
+    caller. An empty table gives no rows.
     """
     cols = ["id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]
     schema = f"id {cut_texts.schema['id'].dataType.simpleString()}, piece int, start bigint, length bigint, ids_crc32 bigint, sequence_id bigint, offset bigint, done boolean"
     items = cut_texts.select(*cols[:5], F.lit(0).cast("bigint").alias("sequence_id"), F.lit(0).cast("bigint").alias("offset"))
     packed = stored(items.mapInArrow(_packer(0, capacity, nearly), schema), "packed")
-    tally = packed.agg(F.count_distinct(F.when(~F.col("done"), F.col("sequence_id"))), F.count_distinct(F.shiftright("sequence_id", 32))).first()
-    left, parts, level, full = tally[0], tally[1], 0, []
-    while parts > 1 and left:
+    number = F.shiftright("sequence_id", 32).bitwiseAND(F.lit((1 << 24) - 1)).cast("int")
+    parts, level, full = packed.agg(F.coalesce(F.max(number), F.lit(-1))).first()[0] + 1, 0, []
+    while parts > fan_in:
         level, parts = level + 1, -(-parts // fan_in)
         full.append(packed.filter("done"))
-        again = packed.filter("not done").select(*cols)
-        # Partitions meet by their number, so that all rows of an item come together.
-        again = again.repartition(parts, F.col("sequence_id")) if parts > 1 else again.coalesce(1)
+        # Neighbouring partitions meet by their number; all rows of an item come together.
+        again = packed.filter("not done").select(*cols).repartitionById(parts, F.floor(number / fan_in).cast("int"))
         packed = stored(again.mapInArrow(_packer(level, capacity, nearly), schema), "packed")
-        before, left = left, packed.filter("not done").agg(F.count_distinct("sequence_id")).first()[0]
-        if left > LEAST_GAIN * before:
-            break
-    out = packed
+    out = packed.filter("done").select(*cols)
+    if parts > 1:
+        out = out.union(pack_classes(packed.filter("not done").select(*cols), capacity, (level + 1) << 56).select(*cols))
+    else:
+        out = packed.select(*cols)
     for x in full:
-        out = out.union(x)
-    return out.select(*cols)
+        out = out.union(x.select(*cols))
+    return out
