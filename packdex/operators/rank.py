@@ -19,8 +19,18 @@ def weights(vocab: DataFrame, n_records: DataFrame) -> DataFrame:
     return vocab.select("term", "f_t").crossJoin(F.broadcast(n_records)).select("term", w.alias("w"))
 
 
+def record_weights(postings: DataFrame, vocab: DataFrame, n_records: DataFrame) -> DataFrame:
+    """(rec, weight): lengths as sums of the weights of a record's words."""
+    w = weights(vocab, n_records)
+    return postings.join(w, "term").groupBy("rec").agg(F.sum(F.col("f") * F.col("w")).alias("weight"))
+
+
 def scores(postings: DataFrame, queries: DataFrame, vocab: DataFrame, n_records: DataFrame, lengths: DataFrame, level: str) -> DataFrame:
-    """(qid, rec, score) of all records with a word of the query, (qid, term) in ``queries``."""
+    """(qid, rec, score) of all records with a word of the query, (qid, term) in ``queries``.
+
+    ``postings`` may be those of the queries' words alone; ``lengths`` is (rec, n_words), or at level 'len_weights' (rec,
+    weight), which is made once for a collection.
+    """
     w = weights(vocab, n_records)
     known = queries.select("qid", "term").distinct().join(w, "term")
     value = F.col("w") if level == "basic" else F.col("f") * F.col("w")
@@ -28,8 +38,7 @@ def scores(postings: DataFrame, queries: DataFrame, vocab: DataFrame, n_records:
     if level == "len_words":
         found = found.join(lengths, "rec").withColumn("score", div("score", "n_words"))
     if level == "len_weights":
-        heavy = postings.join(w, "term").groupBy("rec").agg(F.sum(F.col("f") * F.col("w")).alias("weight"))
-        found = found.join(heavy, "rec").withColumn("score", div(F.col("score") * 1_000_000, "weight"))
+        found = found.join(lengths, "rec").withColumn("score", div(F.col("score") * 1_000_000, "weight"))
     return found.select("qid", "rec", "score")
 
 

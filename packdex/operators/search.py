@@ -10,12 +10,19 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from packdex.operators.entries import segment
 from packdex.operators.records import words
+from packdex.plans import query_tree as T
+from packdex.sources.storage import kept
 
 #: Positions of a bucket of the join that maps places in the whole sequence to records.
 PLACES = 12
 #: Queries' words up to which a query table is broadcast; beyond it the join is left to the planner.
 QUERY_WORDS = 100_000
+#: Postings of all entries of a set of conjunctions up to which they are met in one aggregate.
+ONE_PASS = 5_000_000
+#: Suffixes of English words that a stem goes without, a fixed value.
+SUFFIX = "(ings|ing|edly|ed|ies|es|ly|s)$"
 
 
 def asked(queries: DataFrame) -> DataFrame:
@@ -39,6 +46,52 @@ def narrowing(postings: DataFrame, steps: DataFrame) -> DataFrame:
     return hits.groupBy("qid", "rec", "n").agg(F.bit_or(F.expr("shiftleft(1L, step - 1)")).alias("met"))
 
 
+def conjunction(index, queries: DataFrame, order: str = "rising", threshold: int = 0, cost: bool = False, per_record: int = 1, one_pass: int = ONE_PASS) -> tuple[DataFrame, DataFrame]:
+    """Answers (qid, rec) of conjunctions on a stored index, and what each took: (qid, entries, stopped, candidates).
+
+    Each query's shortest entry is read first, and what is left narrows the next: of a later entry, only segments that hold
+    a candidate are read. A query stops when ``threshold`` candidates or fewer are left, or with ``cost`` when fetching
+    them, at ``per_record`` accesses each, takes no more than the entries left; its candidates are fetched then, and false
+    matches dropped. A word that the vocabulary lacks ends its query at no access. Queries whose entries have ``one_pass``
+    postings or fewer together, and that aren't to stop, are met in one aggregate instead.
+    """
+    steps = kept(by_length(queries, index.vocab, order), "steps")
+    absent = steps.filter("f_t = 0").select("qid").distinct()
+    steps = steps.join(F.broadcast(absent), "qid", "left_anti")
+    sizes = F.broadcast(steps.groupBy("qid").agg(F.max("step").alias("n")))
+    steps = steps.join(sizes, "qid")
+    volume, most = steps.agg(F.coalesce(F.sum("f_t"), F.lit(0)), F.coalesce(F.max("step"), F.lit(0))).first()
+    if volume <= one_pass and not threshold and not cost:
+        found = narrowing(index.postings_of(steps, freq=False), steps.drop("n", "f_t")).filter(left_after(F.col("n"))).select("qid", "rec")
+        return found, steps.groupBy("qid").agg(F.count("*").alias("entries")).select("qid", "entries", F.lit(False).alias("stopped"), F.lit(0).cast("bigint").alias("candidates"))
+    first = steps.filter("step = 1")
+    left = kept(index.postings_of(first, freq=False).join(asked(first.select("qid", "term")), "term").select("qid", "rec"), "candidates")
+    state = kept(first.select("qid", "n", F.lit(1).alias("entries"), F.lit(False).alias("stopped"), F.lit(0).cast("bigint").alias("candidates")), "state")
+    for k in range(2, most + 1):
+        state = _stopping(state, left, threshold, cost, per_record)
+        now = kept(steps.filter(F.col("step") == k).join(F.broadcast(state.filter("not stopped").select("qid")), "qid", "left_semi").select("qid", "term"), "step")
+        running = left.join(F.broadcast(now.select("qid")), "qid", "left_semi")
+        parts = running.select("qid", segment("rec", index.shift).alias("seg")).distinct().join(F.broadcast(now), "qid").select("term", "seg").distinct()
+        entries = index.entries_of(now).join(asked(parts), ["term", "seg"], "left_semi")
+        hits = index.decoded(entries, freq=False).join(F.broadcast(now), "term").select("qid", "rec")
+        done = left.join(F.broadcast(now.select("qid")), "qid", "left_anti")
+        left = kept(running.join(hits, ["qid", "rec"], "left_semi").union(done), "candidates")
+        state = kept(state.join(F.broadcast(now.withColumnRenamed("term", "__t")), "qid", "left").select("qid", "n", (F.col("entries") + F.col("__t").isNotNull().cast("int")).alias("entries"), "stopped", "candidates"), "state")
+    halted = F.broadcast(state.filter("stopped").select("qid"))
+    checked = verify(left.join(halted, "qid", "left_semi"), index.records, queries)
+    return left.join(halted, "qid", "left_anti").union(checked), state.drop("n")
+
+
+def _stopping(state: DataFrame, left: DataFrame, threshold: int, cost: bool, per_record: int) -> DataFrame:
+    """``state`` with the queries that stop here marked, and the candidates that they have to fetch."""
+    counts = left.groupBy("qid").agg(F.count("*").alias("__n"))
+    n, words_left = F.coalesce("__n", F.lit(0)), F.col("n") - F.col("entries")
+    stop = (n * per_record <= words_left) if cost else (n <= threshold)
+    ends = ~F.col("stopped") & (words_left > 0) & (stop | (n == 0))
+    marked = state.join(F.broadcast(counts), "qid", "left")
+    return kept(marked.select("qid", "n", "entries", (F.col("stopped") | ends).alias("stopped"), F.when(ends, n).otherwise(F.col("candidates")).alias("candidates")), "state")
+
+
 def left_after(step) -> Column:
     """True for what is left of a conjunction after so many steps."""
     want = F.call_function("shiftleft", F.lit(1).cast("bigint"), step) - 1
@@ -101,6 +154,16 @@ def phrase_by_places(word_level: DataFrame, spans: DataFrame, runs: DataFrame) -
     return found.join(slots, "slot").filter(inside).select("qid", "rec").distinct()
 
 
+def and_by_places(word_level: DataFrame, spans: DataFrame, queries: DataFrame) -> DataFrame:
+    """Conjunctions from the word-level form: each occurrence is mapped to its record before the words meet."""
+    once = queries.select("qid", "term").distinct()
+    sizes = once.groupBy("qid").agg(F.count("*").alias("n"))
+    slots = spans.withColumn("slot", F.explode(F.sequence(F.shiftright("start_gpos", PLACES), F.shiftright("end_gpos", PLACES))))
+    at = word_level.withColumn("slot", F.shiftright("gpos", PLACES)).join(slots, "slot")
+    inside = at.filter((F.col("gpos") >= F.col("start_gpos")) & (F.col("gpos") <= F.col("end_gpos"))).select("term", "rec").distinct()
+    return inside.join(asked(once), "term").groupBy("qid", "rec").agg(F.count("*").alias("m")).join(asked(sizes), "qid").filter("m = n").select("qid", "rec")
+
+
 def phrase_by_scan(candidates: DataFrame, records: DataFrame, runs: DataFrame) -> DataFrame:
     """Candidates in whose text a run's words stand side by side."""
     ordered = runs.groupBy("qid").agg(F.sort_array(F.collect_list(F.struct("i", "term"))).alias("run")).select("qid", F.col("run.term").alias("run"))
@@ -117,10 +180,17 @@ def near(tokens: DataFrame, pairs: DataFrame, ordered: bool = False) -> DataFram
     return left.join(right, ["qid", "rec"]).filter((apart > 0) & (apart < F.col("k"))).select("qid", "rec").distinct()
 
 
+def stem(term: Column) -> Column:
+    """A word in lower case without its suffix; words of four letters or fewer are their own stems."""
+    low = F.lower(term)
+    return F.when(F.length(low) <= 4, low).otherwise(F.regexp_replace(low, SUFFIX, ""))
+
+
 def matching_terms(vocab: DataFrame, patterns: DataFrame) -> DataFrame:
     """(qid, term): vocabulary words of each pattern (qid, kind, arg); the vocabulary is scanned once."""
-    fits = F.expr("case kind when 'prefix' then startswith(term, arg) when 'substring' then contains(term, arg) else term rlike arg end")
-    return vocab.select("term").join(F.broadcast(patterns), fits).select("qid", "term")
+    same_stem = F.col("kind").isin("stem") & (stem(F.col("term")) == stem(F.col("arg")))
+    fits = F.expr("case kind when 'prefix' then startswith(term, arg) when 'substring' then contains(term, arg) when 'regex' then term rlike arg else false end")
+    return vocab.select("term").join(asked(patterns), fits | same_stem).select("qid", "term")
 
 
 def search_patterns(postings: DataFrame, vocab: DataFrame, patterns: DataFrame) -> DataFrame:
@@ -133,5 +203,77 @@ def search_boolean(postings: DataFrame, queries: DataFrame) -> DataFrame:
     return entries.filter("(w1 and w2) or (w3 and not w4)").select("qid", "rec")
 
 
+def evaluate(index, trees: dict[int, object]) -> DataFrame:
+    """(qid, rec): answers of query trees on a stored index.
+
+    The leaves of all trees are met at once: each gives a bit to the records that fit it, and a record's bits decide its
+    tree. Records without a bit are looked at only for trees that hold without any.
+    """
+    spark, leaves, tests = index.spark, {}, {}
+    for qid, tree in trees.items():
+        own: dict = {}
+        tests[qid] = (_test(tree, own), own)
+        for leaf, bit in own.items():
+            leaves[(qid, bit)] = leaf
+    if any(len(own) > 62 for _, own in tests.values()):
+        raise ValueError("a query has more than 62 leaves")
+    of = lambda kind: {k: v for k, v in leaves.items() if isinstance(v, kind)}
+    key = lambda k: k[0] * 64 + k[1]
+    hits = [spark.createDataFrame([], "key bigint, rec bigint")]
+    terms = [(key(k), v.word) for k, v in of(T.Term).items()]
+    if terms:
+        named = spark.createDataFrame(terms, "key bigint, term string")
+        hits.append(index.postings_of(named, freq=False).join(asked(named), "term").select("key", "rec"))
+    patterns = [(key(k), v.kind, v.arg) for k, v in of(T.Pattern).items()]
+    if patterns:
+        matched = kept(matching_terms(index.vocab, spark.createDataFrame(patterns, "qid bigint, kind string, arg string")), "matched")
+        hits.append(index.postings_of(matched, freq=False).join(matched, "term").select(F.col("qid").alias("key"), "rec"))
+    runs = [(key(k), i, w) for k, v in of(T.Phrase).items() for i, w in enumerate(v.words, 1)]
+    if runs:
+        hits.append(run_search(index, spark.createDataFrame(runs, "qid bigint, i int, term string")).select(F.col("qid").alias("key"), "rec"))
+    pairs = {k: v for k, v in of(T.Near).items()}
+    for ordered in (False, True):
+        rows = [(key(k), v.a, v.b, v.k) for k, v in pairs.items() if v.ordered == ordered]
+        if rows:
+            asked_pairs = spark.createDataFrame(rows, "qid bigint, a string, b string, k int")
+            named = asked_pairs.select(F.explode(F.array("a", "b")).alias("term"))
+            hits.append(near(index.places_of(named), asked_pairs, ordered).select(F.col("qid").alias("key"), "rec"))
+    bit = F.expr("shiftleft(1L, cast(key % 64 as int))")
+    met = union_all(hits).groupBy(F.expr("key div 64").alias("qid"), "rec").agg(F.bit_or(bit).alias("met"))
+    fits, bare = F.lit(False), []
+    for qid, (test, own) in tests.items():
+        fits = fits | ((F.col("qid") == qid) & test(lambda b: F.col("met").bitwiseAND(F.lit(1 << b)) != 0))
+        if test(lambda b: False) is True:
+            bare.append((qid,))
+    out = met.filter(fits).select("qid", "rec")
+    if bare:
+        # Trees that hold for records without any of their words: all records but those that were met.
+        every = index.records.select("rec").crossJoin(F.broadcast(spark.createDataFrame(bare, "qid bigint")))
+        out = out.union(every.join(met.select("qid", "rec"), ["qid", "rec"], "left_anti").select("qid", "rec"))
+    return out
+
+
+def _test(tree, own: dict):
+    """A function that decides a tree by its leaves' bits, of columns or of plain truth values."""
+    if isinstance(tree, T.Not):
+        inner = _test(tree.part, own)
+        return lambda has: (lambda x: not x if isinstance(x, bool) else ~x)(inner(has))
+    if isinstance(tree, (T.And, T.Or)):
+        parts = [_test(p, own) for p in tree.parts]
+        return lambda has: reduce((lambda a, b: a & b) if isinstance(tree, T.And) else (lambda a, b: a | b), [p(has) for p in parts])
+    bit = own.setdefault(tree, len(own))
+    return lambda has: has(bit)
+
+
+def run_search(index, runs: DataFrame) -> DataFrame:
+    """Records in which a run's words stand side by side: by positions, or where one of its words has none, by a scan of candidates."""
+    if not index.suppressed:
+        return phrase(index.places_of(runs), runs)
+    bare = F.broadcast(runs.filter(F.col("term").isin(list(index.suppressed))).select("qid").distinct())
+    by_places = phrase(index.places_of(runs), runs.join(bare, "qid", "left_anti"))
+    rest = kept(runs.join(bare, "qid", "left_semi"), "runs")
+    return by_places.union(phrase_by_scan(conjunction(index, rest)[0], index.records, rest))
+
+
 def union_all(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)

@@ -14,10 +14,13 @@ from packdex.operators import rank as K
 from packdex.operators import search as S
 from packdex.operators import signature as G
 from packdex.operators import update as U
-from packdex.operators.records import collection, records_from
+from packdex.operators.records import records_from, tokens, words
 from packdex.plans import registry as R
+from packdex.plans.query_tree import parse_query
 from packdex.plans.registry import each_collection, one, over, query
-from packdex.plans.size_queries import SIZED, n_records, toks
+from packdex.plans.size_queries import SCALE, SIZED, n_records, toks
+from packdex.sources.index_store import index_of
+from packdex.sources.storage import kept
 from packdex.sources.tables import read
 
 KIND = "R-P88"
@@ -116,51 +119,62 @@ def collection_stats(spark, sf_dir, kind):
 # --- query sets --------------------------------------------------------------
 
 
-def drawn(tokens: DataFrame) -> DataFrame:
-    """(qid, rec): records of enough words with the smallest MD5 of their number."""
-    long = I.record_lengths(tokens).filter(F.col("n_words") >= LEAST_WORDS)
+class Index:
+    """What the searches of a registered query need: the stored index of a collection, written on first use."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str, kind: str = KIND, **how):
+        self.index = index_of(spark, sf_dir, kind, **how)
+        self.records, self.vocab, self.lengths = self.index.records, self.index.vocab.select("term", "f_t", "cf"), self.index.lengths
+        self.n = spark.createDataFrame([(self.index.n_records,)], "n bigint")
+
+    @property
+    def tokens(self) -> DataFrame:
+        return tokens(self.records)
+
+    @property
+    def postings(self) -> DataFrame:
+        return self.index.postings
+
+    def of(self, queries: DataFrame, freq: bool = False) -> DataFrame:
+        """Postings of the words of ``queries`` alone."""
+        return self.index.postings_of(queries, freq=freq)
+
+
+def drawn_words(x: Index) -> DataFrame:
+    """(qid, rec, pos, term): the words of the records, of enough words, with the smallest MD5 of their number."""
+    long = x.lengths.filter(F.col("n_words") >= LEAST_WORDS)
     first = long.select("rec", F.md5(F.col("rec").cast("string").cast("binary")).alias("h")).orderBy("h", "rec").limit(DRAWN)
-    return first.select(F.row_number().over(Window.orderBy("h", "rec")).alias("qid"), "rec")
+    chosen = kept(first.select(F.row_number().over(Window.orderBy("h", "rec")).alias("qid"), "rec"), "drawn")
+    return tokens(x.index.fetch(chosen.select("rec"))).join(F.broadcast(chosen), "rec")
 
 
-def and_set(tokens: DataFrame) -> DataFrame:
+def and_set(x: Index) -> DataFrame:
     """(qid, i, term): 2 to 6 distinct words of each drawn record, by MD5."""
-    own = tokens.join(F.broadcast(drawn(tokens)), "rec").select("qid", "term").distinct()
+    own = drawn_words(x).select("qid", "term").distinct()
     place = F.row_number().over(Window.partitionBy("qid").orderBy(F.md5(F.col("term").cast("binary")), "term"))
-    return own.withColumn("i", place).filter(F.col("i") <= 2 + F.col("qid") % 5).select("qid", "i", "term")
+    return kept(own.withColumn("i", place).filter(F.col("i") <= 2 + F.col("qid") % 5).select("qid", "i", "term"), "queries")
 
 
-def run_set(tokens: DataFrame) -> DataFrame:
+def run_set(x: Index) -> DataFrame:
     """(qid, i, term): runs of 2 to 4 words from the third place of each drawn record."""
-    own = tokens.join(F.broadcast(drawn(tokens)), "rec").withColumn("i", F.col("pos") - 2)
-    return own.filter((F.col("i") >= 1) & (F.col("i") <= 2 + F.col("qid") % 3)).select("qid", "i", "term")
+    own = drawn_words(x).withColumn("i", F.col("pos") - 2)
+    return kept(own.filter((F.col("i") >= 1) & (F.col("i") <= 2 + F.col("qid") % 3)).select("qid", "i", "term"), "queries")
 
 
-def near_set(tokens: DataFrame, k: int = 10) -> DataFrame:
+def near_set(x: Index, k: int = 10) -> DataFrame:
     """(qid, a, b, k): the third and the eighth word of each drawn record."""
-    own = tokens.join(F.broadcast(drawn(tokens)), "rec").groupBy("qid")
-    return own.agg(F.max(F.when(F.col("pos") == 3, F.col("term"))).alias("a"), F.max(F.when(F.col("pos") == 8, F.col("term"))).alias("b"), F.lit(k).alias("k"))
+    own = drawn_words(x).groupBy("qid")
+    return kept(own.agg(F.max(F.when(F.col("pos") == 3, F.col("term"))).alias("a"), F.max(F.when(F.col("pos") == 8, F.col("term"))).alias("b"), F.lit(k).alias("k")), "queries")
 
 
 _DRAWN = f", drawn as (select row_number() over (order by md5(cast(rec as varchar)), rec) as qid, rec from (select rec from tok group by rec having count(*) >= {LEAST_WORDS}) qualify qid <= {DRAWN})"
 _QS = _DRAWN + ", qs as (select * from (select qid, term, row_number() over (partition by qid order by md5(term), term) as i, 2 + qid % 5 as n from (select distinct qid, term from tok join drawn using (rec))) where i <= n)"
 _AND = _QS + ", ans as (select qid, rec from post join qs using (term) group by qid, rec, n having count(*) = n)"
 _RUNS = _DRAWN + ", rs as (select qid, pos - 2 as i, term, 2 + qid % 3 as n from tok join drawn using (rec) where pos - 2 between 1 and 2 + qid % 3), seq as (select distinct qid, rec from (select qid, rec, pos - i as start from tok join rs using (term) group by qid, rec, start, n having count(*) = n))"
+_DRAWN_RUNS = _RUNS[len(_DRAWN) :]
 _NEAR = _DRAWN + ", np as (select qid, max(term) filter (where pos = 3) as a, max(term) filter (where pos = 8) as b from tok join drawn using (rec) group by qid)"
 
 
-class Index:
-    """What the searches of a registered query need, built lazily from the given tables."""
-
-    def __init__(self, spark: SparkSession, sf_dir: str, kind: str = KIND):
-        got = collection(spark, sf_dir, kind)
-        self.records, self.tokens = got.records, got.tokens
-        self.postings = I.invert(got.tokens, "freq")
-        self.vocab = I.vocabulary(self.postings)
-        self.n = got.records.agg(F.count("*").alias("n"))
-        self.lengths = I.record_lengths(got.tokens)
-
-
 def _pairs_out(df: DataFrame) -> DataFrame:
     return df.select(F.col("qid").cast("bigint").alias("qid"), "rec")
 
@@ -168,23 +182,67 @@ def _pairs_out(df: DataFrame) -> DataFrame:
 @query("q_term", one(KIND, R.POST + _QS, "select qid, rec from post join qs using (term) where i = 1"))
 def q_term(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_or(x.postings, and_set(x.tokens).filter("i = 1")))
+    queries = and_set(x).filter("i = 1")
+    return _pairs_out(S.search_or(x.of(queries), queries))
 
 
 @query("q_and", one(KIND, R.POST + _AND, "select * from ans"))
 def q_and(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_and(x.postings, and_set(x.tokens), x.vocab))
+    return _pairs_out(S.conjunction(x.index, and_set(x))[0])
+
+
+@query("q_and_narrowing", one(KIND, R.POST + _AND, "select * from ans"))
+def q_and_narrowing(spark, sf_dir):
+    """Entry by entry, the shortest first; what is left picks the segments that are read of the next."""
+    x = Index(spark, sf_dir, shift=8)
+    return _pairs_out(S.conjunction(x.index, and_set(x), one_pass=-1)[0])
+
+
+#: Candidates at which a conjunction stops reading entries.
+THRESHOLD = 20
 
 
 @query("q_and_early_stop", one(KIND, R.POST + _AND, "select * from ans"))
 def q_and_early_stop(spark, sf_dir):
-    """The two shortest entries only; what they leave is fetched, and false matches dropped."""
+    """Entries are read until few candidates are left; these are fetched, and false matches dropped."""
     x = Index(spark, sf_dir)
-    queries = and_set(x.tokens)
-    first = S.by_length(queries, x.vocab).filter("step <= 2")
-    few = S.narrowing(x.postings, first).filter(S.left_after(F.col("n"))).select("qid", "rec")
-    return _pairs_out(S.verify(few, x.records, queries))
+    return _pairs_out(S.conjunction(x.index, and_set(x), threshold=THRESHOLD)[0])
+
+
+@query("q_and_cost_stop", one(KIND, R.POST + _AND, "select * from ans"))
+def q_and_cost_stop(spark, sf_dir):
+    """Entries are read while that takes fewer accesses than fetching the candidates that are left."""
+    x = Index(spark, sf_dir)
+    return _pairs_out(S.conjunction(x.index, and_set(x), cost=True)[0])
+
+
+_LEFT = ", st as (select qid, term, n, row_number() over (partition by qid order by f_t, term) as step from qs join vocab using (term)), hit as (select qid, rec, step, n from post join st using (term)), dep as (select qid, p, n, count(*) filter (where m = p) as c from (select qid, rec, n, p, count(*) filter (where step <= p) as m from hit, range(1, 7) r(p) where p <= n group by qid, rec, n, p) group by qid, p, n)"
+
+
+@query("early_stop_accesses", one(KIND, R.POST + R.VOCAB + _QS + _LEFT + f", fin as (select how, qid, min(p) as p from (select 'threshold' as how, * from dep where p = n or c <= {THRESHOLD} union all select 'cost', * from dep where p = n or c <= n - p) group by how, qid)", "select how, qid, p as entries, p < n as stopped, case when p < n then c else 0 end as candidates from fin join dep using (qid, p)"))
+def early_stop_accesses(spark, sf_dir):
+    """Entries that each conjunction reads, and candidates that it fetches instead of the others."""
+    x = Index(spark, sf_dir)
+    queries = and_set(x)
+    parts = [S.conjunction(x.index, queries, **how)[1].select(F.lit(name).alias("how"), F.col("qid").cast("bigint").alias("qid"), F.col("entries").cast("bigint").alias("entries"), "stopped", "candidates") for name, how in (("threshold", {"threshold": THRESHOLD}), ("cost", {"cost": True}))]
+    return S.union_all(parts)
+
+
+_SEG = ", st as (select qid, term, n, row_number() over (partition by qid order by f_t, term) as step from qs join vocab using (term)), a as (select qid, rec from post join st using (term) where step = 1), later as (select qid, term, rec, (rec - 1) // 256 as seg from post join st using (term) where step > 1), cs as (select distinct qid, (rec - 1) // 256 as seg from a)"
+
+
+@query("segment_skip", one(KIND, R.POST + R.VOCAB + _QS + _SEG, "select count(distinct (qid, term, seg)) as entries, count(*) as postings, (select count(distinct (qid, term, seg)) from later join cs using (qid, seg)) as entries_read, (select count(*) from later join cs using (qid, seg)) as postings_read from later"))
+def segment_skip(spark, sf_dir):
+    """Entries and postings of all words of the conjunctions after their first, and those in segments with a candidate."""
+    x = Index(spark, sf_dir, shift=8)
+    steps = kept(S.by_length(and_set(x), x.vocab), "steps")
+    first, later = steps.filter("step = 1"), steps.filter("step > 1").select("qid", "term")
+    left = x.of(first).join(F.broadcast(first.select("qid", "term")), "term").select("qid", S.segment("rec", 8).alias("seg")).distinct()
+    held = x.index.entries_of(later).select("term", "seg", "n_post").join(F.broadcast(later), "term")
+    read_ = held.join(F.broadcast(left), ["qid", "seg"], "left_semi")
+    counts = lambda df, e, p: df.agg(F.count("*").alias(e), F.coalesce(F.sum("n_post"), F.lit(0)).alias(p))
+    return counts(held, "entries", "postings").crossJoin(counts(read_, "entries_read", "postings_read"))
 
 
 _STEPS = ", st as (select qid, term, f_t, row_number() over (partition by qid order by {by}) as step, n from qs join vocab using (term)), hit as (select qid, rec, step, n from post join st using (term)), depth as (select qid, rec, p from (select qid, rec, count(*) filter (where step <= p) as m, p from hit, range(1, 7) r(p) where p <= n group by qid, rec, p) where m = p)"
@@ -205,10 +263,10 @@ def _steps_sql() -> str:
 def and_order_cost(spark, sf_dir):
     """Candidates left and postings read at each step, by the order of the words; queries that are done don't count."""
     x = Index(spark, sf_dir)
-    queries, parts = and_set(x.tokens), []
+    queries, parts = and_set(x), []
     for how in ("rising", "falling", "query"):
-        steps = S.by_length(queries, x.vocab, how)
-        left = S.narrowing(x.postings, steps).withColumn("step", F.explode(F.sequence(F.lit(1), F.col("n"))))
+        steps = kept(S.by_length(queries, x.vocab, how), "steps")
+        left = S.narrowing(x.of(steps), steps).withColumn("step", F.explode(F.sequence(F.lit(1), F.col("n"))))
         left = left.filter(S.left_after(F.col("step"))).groupBy(F.col("step").cast("bigint").alias("step")).agg(F.count("*").alias("candidates"))
         read_ = steps.groupBy(F.col("step").cast("bigint").alias("step")).agg(F.sum("f_t").alias("read"))
         parts.append(left.join(read_, "step").select(F.lit(how).alias("how"), "step", "candidates", "read"))
@@ -219,9 +277,9 @@ def and_order_cost(spark, sf_dir):
 def access_counts(spark, sf_dir):
     """Entry fetches of each conjunction, and record fetches with the address table in memory and on disc."""
     x = Index(spark, sf_dir)
-    queries = and_set(x.tokens)
+    queries = and_set(x)
     n = queries.groupBy("qid").agg(F.count("*").alias("entries"))
-    found = S.search_and(x.postings, queries, x.vocab).groupBy("qid").agg(F.count("*").alias("answers"))
+    found = S.conjunction(x.index, queries)[0].groupBy("qid").agg(F.count("*").alias("answers"))
     a = F.coalesce("answers", F.lit(0))
     return n.join(found, "qid", "left").select(F.col("qid").cast("bigint").alias("qid"), "entries", a.alias("answers"), (F.col("entries") + a).alias("with_addresses"), (F.col("entries") + 2 * a).alias("without_addresses"))
 
@@ -229,50 +287,93 @@ def access_counts(spark, sf_dir):
 @query("q_or", one(KIND, R.POST + _QS, "select distinct qid, rec from post join qs using (term)"))
 def q_or(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_or(x.postings, and_set(x.tokens)))
+    queries = and_set(x)
+    return _pairs_out(S.search_or(x.of(queries), queries))
 
 
 @query("q_boolean", one(KIND, R.POST + _QS, "select qid, rec from (select qid, rec, max(i = 1) as a, max(i = 2) as b, max(i = 3) as c, max(i = 4) as d from post join qs using (term) group by qid, rec) where (a and b) or (c and not d)"))
 def q_boolean(spark, sf_dir):
+    """Each query's words in a tree, as far as it has them: parsed, and met in one aggregate for all trees."""
+    x = Index(spark, sf_dir)
+    words = and_set(x).groupBy("qid").agg(F.sort_array(F.collect_list(F.struct("i", "term"))).alias("w"))
+    shapes = {1: "{0}", 2: "{0} AND {1}", 3: "({0} AND {1}) OR {2}"}
+    # The query set is the user's own: twenty rows.
+    trees = {r.qid: parse_query(shapes.get(len(r.w), "({0} AND {1}) OR ({2} AND NOT {3})").format(*(t for _, t in r.w))) for r in words.collect()}
+    return _pairs_out(S.evaluate(x.index, trees))
+
+
+_MIX = ", mw as (select qid, max(term) filter (where i = 1) as a, max(term) filter (where i = 2) as b from qs group by qid), mx as (select qid, rec, bool_or(term = a) as has_a, bool_or(term = b) as has_b, bool_or(starts_with(term, substr(a, 1, 3))) as pre from (select p.rec, p.term, qid, a, b from post p join mw on p.term = a or p.term = b or starts_with(p.term, substr(a, 1, 3))) group by qid, rec)"
+
+
+@query("q_expression", one(KIND, R.POST + _QS + _DRAWN_RUNS + _MIX, "select qid, rec from mx where (pre and not has_b) or (has_a and has_b) union select s.qid, s.rec from seq s where s.qid in (select qid from mw)"))
+def q_expression(spark, sf_dir):
+    """Trees of a prefix, words, NOT and a word sequence: (a* NOT b) OR (a b) OR "x y"."""
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_boolean(x.postings, and_set(x.tokens)))
+    words = {r.qid: dict(r.w) for r in and_set(x).filter("i <= 2").groupBy("qid").agg(F.collect_list(F.struct("i", "term")).alias("w")).collect()}
+    runs = {r.qid: " ".join(t for _, t in sorted(r.w)) for r in run_set(x).groupBy("qid").agg(F.collect_list(F.struct("i", "term")).alias("w")).collect()}
+    trees = {q: parse_query(f'({w[1][:3]}* AND NOT {w[2]}) OR ({w[1]} {w[2]}) OR "{runs[q]}"') for q, w in words.items()}
+    return _pairs_out(S.evaluate(x.index, trees))
+
+
+@query("q_not", one(KIND, R.POST + _QS, "select m.qid, r.rec from (select qid, max(term) filter (where i = 1) as a from qs group by qid) m, (select range as rec from range(1, 1 + (select cast(n as bigint) from nrec))) r where not exists (select 1 from post p where p.term = m.a and p.rec = r.rec)"))
+def q_not(spark, sf_dir):
+    """Records without a word: the complement of its entry."""
+    x = Index(spark, sf_dir)
+    return _pairs_out(S.evaluate(x.index, {r.qid: parse_query(f"NOT {r.term}") for r in and_set(x).filter("i = 1").collect()}))
 
 
 @query("q_and_bitmap", one(KIND, R.POST + _AND, "select qid, count(*) as n_answers from ans group by qid"))
 def q_and_bitmap(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return S.and_bitmaps(x.postings.select("term", "rec"), and_set(x.tokens)).withColumn("qid", F.col("qid").cast("bigint"))
+    queries = and_set(x)
+    return S.and_bitmaps(x.of(queries), queries).withColumn("qid", F.col("qid").cast("bigint"))
 
 
 @query("q_scan_baseline", one(KIND, R.POST + _AND, "select * from ans"))
 def q_scan_baseline(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_scan(x.records, and_set(x.tokens)))
+    return _pairs_out(S.search_scan(x.records, and_set(x)))
 
 
 @query("q_fetch", one(KIND, R.POST + _AND, "select qid, rec, (select string_agg(term, ' ' order by pos) from tok t where t.rec = a.rec) as text from ans a"))
 def q_fetch(spark, sf_dir):
     x = Index(spark, sf_dir)
-    return _pairs_out(S.search_and(x.postings, and_set(x.tokens), x.vocab)).join(x.records.select("rec", "text"), "rec").select("qid", "rec", "text")
+    return x.index.fetch(_pairs_out(S.conjunction(x.index, and_set(x))[0])).select("qid", "rec", "text")
 
 
 @query("q_phrase", one(KIND, _RUNS, "select * from seq"))
 def q_phrase(spark, sf_dir):
-    t = toks(spark, sf_dir, KIND)
-    return _pairs_out(S.phrase(t, run_set(t)))
+    x = Index(spark, sf_dir)
+    return _pairs_out(S.run_search(x.index, run_set(x)))
+
+
+@query("q_phrase_suppressed", one(KIND, _RUNS, "select * from seq"))
+def q_phrase_suppressed(spark, sf_dir):
+    """The same on an index that has no positions of its commonest words: runs with one of these are scanned for."""
+    x = Index(spark, sf_dir, suppress=20)
+    return _pairs_out(S.run_search(x.index, run_set(x)))
 
 
 @query("q_phrase_word_level", one(KIND, _RUNS, "select * from seq"))
 def q_phrase_word_level(spark, sf_dir):
-    t = toks(spark, sf_dir, KIND)
-    return _pairs_out(S.phrase_by_places(I.invert_words(t), I.cumulative_lengths(I.record_lengths(t)), run_set(t)))
+    x = Index(spark, sf_dir)
+    runs = run_set(x)
+    return _pairs_out(S.phrase_by_places(x.index.word_places_of(runs), x.index.spans, runs))
+
+
+@query("q_and_word_level", one(KIND, R.POST + _AND, "select * from ans"))
+def q_and_word_level(spark, sf_dir):
+    """Conjunctions from places in the whole sequence, each of which has to be mapped to its record."""
+    x = Index(spark, sf_dir)
+    queries = and_set(x)
+    return _pairs_out(S.and_by_places(x.index.word_places_of(queries), x.index.spans, queries))
 
 
 @query("q_phrase_scan", one(KIND, _RUNS, "select * from seq"))
 def q_phrase_scan(spark, sf_dir):
     x = Index(spark, sf_dir)
-    runs = run_set(x.tokens)
-    return _pairs_out(S.phrase_by_scan(S.search_and(x.postings, runs, x.vocab), x.records, runs))
+    runs = run_set(x)
+    return _pairs_out(S.phrase_by_scan(S.conjunction(x.index, runs)[0], x.records, runs))
 
 
 def run_pairs(runs: DataFrame) -> DataFrame:
@@ -285,14 +386,30 @@ def pair_items(tokens: DataFrame) -> DataFrame:
     return L.adjacent_pairs(tokens).select("rec", F.concat_ws(" ", "a", "b").alias("item"))
 
 
+def stored_slices(x: Index, items: str, group: int = 1) -> tuple[DataFrame, DataFrame]:
+    """(slices, width) of the collection's 'words' or 'pairs', stored with its index on first use."""
+    path = f"{x.index.path}/slices-{items}-{group}"
+    if path not in _SLICED:
+        rows = x.postings.select("rec", F.col("term").alias("item")) if items == "words" else pair_items(x.tokens)
+        width = G.width_of(rows)
+        width.coalesce(1).write.parquet(f"{path}-width")
+        held = x.index.spark.read.parquet(f"{path}-width")
+        G.build_slices(rows, held, group=group).repartitionByRange("slice").sortWithinPartitions("slice", "bucket").write.parquet(path)
+        _SLICED.add(path)
+    return x.index.spark.read.parquet(path), x.index.spark.read.parquet(f"{path}-width")
+
+
+_SLICED: set[str] = set()
+
+
 @query("q_phrase_signature", one(KIND, _RUNS, "select * from seq"))
 def q_phrase_signature(spark, sf_dir):
     """Record-level entries, then two slices for each pair, then a scan of what is left."""
     x = Index(spark, sf_dir)
-    runs, items = run_set(x.tokens), pair_items(x.tokens)
-    width = G.width_of(items)
-    kept = S.search_and(x.postings, runs, x.vocab).join(G.candidates(G.slices(items, width), run_pairs(runs), width), ["qid", "rec"], "left_semi")
-    return _pairs_out(S.phrase_by_scan(kept, x.records, runs))
+    runs = run_set(x)
+    slices, width = stored_slices(x, "pairs")
+    kept_ = S.conjunction(x.index, runs)[0].join(G.candidates(slices, run_pairs(runs), width), ["qid", "rec"], "left_semi")
+    return _pairs_out(S.phrase_by_scan(kept_, x.records, runs))
 
 
 def _near_sql(apart: str) -> str:
@@ -301,22 +418,29 @@ def _near_sql(apart: str) -> str:
 
 @query("q_near", _near_sql("abs(y.pos - x.pos)"))
 def q_near(spark, sf_dir):
-    t = toks(spark, sf_dir, KIND)
-    return _pairs_out(S.near(t, near_set(t)))
+    x = Index(spark, sf_dir)
+    pairs = near_set(x)
+    return _pairs_out(S.near(x.index.places_of(pairs.select(F.explode(F.array("a", "b")).alias("term"))), pairs))
 
 
 @query("q_near_ordered", _near_sql("(y.pos - x.pos)"))
 def q_near_ordered(spark, sf_dir):
-    t = toks(spark, sf_dir, KIND)
-    return _pairs_out(S.near(t, near_set(t), ordered=True))
+    x = Index(spark, sf_dir)
+    pairs = near_set(x)
+    return _pairs_out(S.near(x.index.places_of(pairs.select(F.explode(F.array("a", "b")).alias("term"))), pairs, ordered=True))
+
+
+def _stem_sql(x: str) -> str:
+    return f"(case when length({x}) <= 4 then lower({x}) else regexp_replace(lower({x}), '{S.SUFFIX}', '') end)"
 
 
 def pattern_key(name: str, kind: str, arg: str, sql_arg: str, sql_fits: str):
     @query(name, one(KIND, R.POST + _QS, f"select distinct qid, rec from (select qid, {sql_arg} as arg from qs where i = 1) join (select distinct term from post) v on {sql_fits} join post using (term)"))
     def run(spark, sf_dir):
         x = Index(spark, sf_dir)
-        patterns = and_set(x.tokens).filter("i = 1").select("qid", F.lit(kind).alias("kind"), F.expr(arg).alias("arg"))
-        return _pairs_out(S.search_patterns(x.postings, x.vocab, patterns))
+        patterns = kept(and_set(x).filter("i = 1").select("qid", F.lit(kind).alias("kind"), F.expr(arg).alias("arg")), "patterns")
+        matched = kept(S.matching_terms(x.vocab, patterns), "matched")
+        return _pairs_out(S.search_or(x.of(matched), matched))
 
     return run
 
@@ -325,6 +449,18 @@ pattern_key("q_prefix", "prefix", "substring(term, 1, 3)", "substr(term, 1, 3)",
 pattern_key("q_substring", "substring", "substring(term, 2, 4)", "substr(term, 2, 4)", "contains(v.term, arg)")
 pattern_key("q_regex", "regex", "concat('^', substring(term, 1, 2), '.*', substring(term, -1, 1), '$')", "'^' || substr(term, 1, 2) || '.*' || right(term, 1) || '$'", "regexp_matches(v.term, arg)")
 
+pattern_key("q_stem", "stem", "term", "term", f"{_stem_sql('v.term')} = {_stem_sql('arg')}")
+
+
+@query("q_and_filtered", one(KIND, R.POST + _AND, "select qid, rec from ans join (select distinct rec, src_id from toks) using (rec) join documents d on d.doc_id = src_id where d.lang = 'en' or d.source like 'w%'").replace("from toks)", "from (select dense_rank() over (order by src_id, (p - 1) // 88) as rec, src_id from (select src_id, unnest(range(1, len(w) + 1)) as p from (select *, regexp_extract_all(text, '[\\p{L}\\p{N}]+') as w from src))))".replace("\\\\", "\\")))
+def q_and_filtered(spark, sf_dir):
+    """Conjunctions with a condition on the columns of the source table: answers first, then a filter that is pushed to the scan."""
+    x = Index(spark, sf_dir)
+    wanted = read(spark, sf_dir, "documents", "doc_id", "lang", "source").filter("lang = 'en' or source like 'w%'").select(F.col("doc_id").alias("src_id"))
+    found = _pairs_out(S.conjunction(x.index, and_set(x))[0]).join(x.records.select("rec", "src_id"), "rec")
+    return found.join(wanted, "src_id", "left_semi").select("qid", "rec")
+
+
 # --- ranking -----------------------------------------------------------------
 
 _ITEMS = r", it as (select distinct item_id as qid, unnest(regexp_extract_all(text, '[\p{L}\p{N}]+')) as term from benchmark)"
@@ -338,14 +474,26 @@ _SCORES = {
 
 
 def items(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from packdex.operators.records import words
-
     return read(spark, sf_dir, "benchmark").select(F.col("item_id").alias("qid"), F.explode(F.array_distinct(words(F.col("text")))).alias("term"))
 
 
 def ranked(spark: SparkSession, sf_dir: str, level: str) -> DataFrame:
     x = Index(spark, sf_dir, "R-DOC")
-    return K.best(K.scores(x.postings, items(spark, sf_dir), x.vocab, x.n, x.lengths, level))
+    asked = kept(items(spark, sf_dir), "items")
+    heavy = record_weights(x) if level == "len_weights" else x.lengths
+    return K.best(K.scores(x.of(asked, freq=True), asked, x.vocab, x.n, heavy, level))
+
+
+def record_weights(x: Index) -> DataFrame:
+    """(rec, weight), stored with the index on first use: lengths in weights."""
+    path = f"{x.index.path}/weights"
+    if path not in _WEIGHED:
+        K.record_weights(x.postings, x.vocab, x.n).write.parquet(path)
+        _WEIGHED.add(path)
+    return x.index.spark.read.parquet(path)
+
+
+_WEIGHED: set[str] = set()
 
 
 def _ranked_sql(level: str) -> str:
@@ -365,15 +513,21 @@ for _level in K.LEVELS:
 
 
 def truth(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(qid, rec): records whose text holds an item's text; only those with its rarest inner word are looked at."""
-    from packdex.operators.records import words
+    """(qid, rec): records whose text holds an item's text.
 
+    Words inside an item stand whole in such a record, so that only records with the rarest of them are looked at; an item
+    of fewer than three words is looked for in all texts.
+    """
     x = Index(spark, sf_dir, "R-DOC")
-    inner = read(spark, sf_dir, "benchmark").select(F.col("item_id").alias("qid"), F.col("text").alias("passage"), words(F.col("text")).alias("w"))
-    inner = inner.select("qid", "passage", F.explode(F.expr("slice(w, 2, greatest(size(w) - 2, 0))")).alias("term")).join(x.vocab, "term")
-    rarest = inner.groupBy("qid", "passage").agg(F.min_by("term", F.struct("f_t", "term")).alias("term"))
-    found = x.postings.select("term", "rec").join(rarest, "term").join(x.records.select("rec", "text"), "rec")
-    return found.filter(F.contains("text", "passage")).select("qid", "rec").distinct()
+    every = kept(read(spark, sf_dir, "benchmark").select(F.col("item_id").alias("qid"), F.col("text").alias("passage"), words(F.col("text")).alias("w")).filter("passage is not null"), "passages")
+    inner = every.select("qid", "passage", F.explode(F.expr("slice(w, 2, greatest(size(w) - 2, 0))")).alias("term"))
+    known = inner.join(x.vocab, "term", "left").withColumn("f_t", F.coalesce("f_t", F.lit(0)))
+    # The rarest inner word; an item with an unknown one is nowhere.
+    rarest = kept(known.groupBy("qid", "passage").agg(F.min_by("term", F.struct("f_t", "term")).alias("term")), "rarest")
+    found = x.of(rarest).join(S.asked(rarest), "term").join(x.records.select("rec", "text"), "rec").filter(F.contains("text", "passage"))
+    short = every.filter("size(w) < 3").select("qid", "passage")
+    scanned = x.records.select("rec", "text").join(S.asked(short), F.contains("text", "passage"))
+    return found.select("qid", "rec").union(scanned.select("qid", "rec")).distinct()
 
 
 _TRUTH = ", tr as (select item_id as qid, ord.rec from benchmark b join ord on contains(ord.text, b.text))"
@@ -408,61 +562,172 @@ _DENSITY = "select width, n, (select count(*) from sl) as bits_set, (select coun
 
 @query("sig_pair_build", one(KIND, _PAIR_SIG, "select slice, count(*) as n_set from sl group by slice"))
 def sig_pair_build(spark, sf_dir):
-    it = pair_items(toks(spark, sf_dir, KIND))
-    return G.slices(it, G.width_of(it)).groupBy("slice").agg(F.count("*").alias("n_set"))
-
-
-def word_items(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return I.invert(toks(spark, sf_dir, KIND), "record").select("rec", F.col("term").alias("item"))
+    return G.count(stored_slices(Index(spark, sf_dir), "pairs")[0])
 
 
 @query("sig_word_build", one(KIND, _WORD_SIG, "select slice, count(*) as n_set from sl group by slice"))
 def sig_word_build(spark, sf_dir):
-    it = word_items(spark, sf_dir)
-    return G.slices(it, G.width_of(it)).groupBy("slice").agg(F.count("*").alias("n_set"))
+    return G.count(stored_slices(Index(spark, sf_dir), "words")[0])
+
+
+@query("sig_rows", one(KIND, _WORD_SIG, "select rec, count(*) as n_set, cast(sum(slice) as bigint) as slice_sum, min(slice) as least from sl group by rec"))
+def sig_rows(spark, sf_dir):
+    """Row signatures, before they are turned into slices."""
+    x = Index(spark, sf_dir)
+    rows = G.row_signatures(x.postings.select("rec", F.col("term").alias("item")), stored_slices(x, "words")[1])
+    return rows.select("rec", F.size("slices").cast("bigint").alias("n_set"), F.aggregate("slices", F.lit(0).cast("bigint"), lambda a, b: a + b).alias("slice_sum"), F.element_at("slices", 1).alias("least"))
 
 
 @query("sig_density", one(KIND, _PAIR_SIG, f"select 'pairs' as of_what, * from ({_DENSITY})") .replace("with recursive", "select * from (with recursive", 1) + ") union all select * from (" + one(KIND, _WORD_SIG, f"select 'words' as of_what, * from ({_DENSITY})") + ")")
 def sig_density(spark, sf_dir):
-    parts = []
-    for name, it in (("pairs", pair_items(toks(spark, sf_dir, KIND))), ("words", word_items(spark, sf_dir))):
-        width = G.width_of(it)
-        parts.append(G.density(G.slices(it, width), width).select(F.lit(name).alias("of_what"), "*"))
-    return S.union_all(parts)
+    x = Index(spark, sf_dir)
+    return S.union_all([G.density(*stored_slices(x, name)).select(F.lit(name).alias("of_what"), "*") for name in ("pairs", "words")])
+
+
+@query("sig_model", one(KIND, _PAIR_SIG, "select (select count(*) from si) as pairs, width, cast(floor(10000 * (1 - exp(-2.0 * (select count(*) from si) / (width * n)))) as bigint) as expected_fill_x100, (select count(*) from sl) * 10000 // (width * n) as fill_x100, cast(floor(10000 * 0.15 / (0.15 + 0.85 * 0.0625)) as bigint) as true_share_after_x100 from w"))
+def sig_model(spark, sf_dir):
+    """The fill that the width should give and the measured one, and what two slices of a quarter make of a true share of 15 %."""
+    x = Index(spark, sf_dir)
+    slices, width = stored_slices(x, "pairs")
+    pairs = pair_items(x.tokens).agg(F.count("*").alias("pairs"))
+    fill = G.expected_fill(F.col("pairs"), F.col("width") * F.col("n"))
+    after = G.true_share_after(F.lit(0.15), F.lit(0.25))
+    return G.density(slices, width).crossJoin(pairs).select("pairs", "width", F.floor(10000 * fill).cast("bigint").alias("expected_fill_x100"), "fill_x100", F.floor(10000 * after).cast("bigint").alias("true_share_after_x100"))
 
 
 @query("sig_blocked", " union all ".join(f"select {g} as per_bit, * from (" + one(KIND, _WORD_SIG, f"select count(*) as bits_set, any_value(width) * ((any_value(w.n) + {g - 1}) // {g}) as bits from (select distinct slice, (rec - 1) // {g} from sl), w") + ")" for g in (1, 4, 32)))
 def sig_blocked(spark, sf_dir):
     """Bits set and held when a bit stands for 1, 4 or 32 records."""
-    it = word_items(spark, sf_dir)
-    width, parts = G.width_of(it), []
+    x, parts = Index(spark, sf_dir), []
     for g in (1, 4, 32):
-        parts.append(G.slices(it, width, group=g).agg(F.count("*").alias("bits_set")).crossJoin(width).select(F.lit(g).alias("per_bit"), "bits_set", (F.col("width") * div(F.col("n") + g - 1, F.lit(g))).alias("bits")))
+        slices, width = stored_slices(x, "words", g)
+        parts.append(G.count(slices).agg(F.sum("n_set").alias("bits_set")).crossJoin(width).select(F.lit(g).alias("per_bit"), "bits_set", (F.col("width") * div(F.col("n") + g - 1, F.lit(g))).alias("bits")))
     return S.union_all(parts)
 
 
-@query("sig_word_query", one(KIND, _WORD_SIG + _AND, "select * from ans"))
+def _by_slices(x: Index, queries: DataFrame, most: int | None = None, group: int = 1) -> DataFrame:
+    slices, width = stored_slices(x, "words", group)
+    return G.candidates(slices, queries.select("qid", F.col("term").alias("item")), width, most=most, group=group)
+
+
+@query("sig_word_query", one(KIND, R.POST + _AND, "select * from ans"))
 def sig_word_query(spark, sf_dir):
     """The comparator: slices of all words, then the check of what they leave against the text."""
     x = Index(spark, sf_dir)
-    queries, it = and_set(x.tokens), x.postings.select("rec", F.col("term").alias("item"))
-    width = G.width_of(it)
-    found = G.candidates(G.slices(it, width), queries.select("qid", F.col("term").alias("item")), width)
+    queries = and_set(x)
+    return _pairs_out(S.verify(_by_slices(x, queries), x.records, queries))
+
+
+@query("sig_blocked_query", one(KIND, R.POST + _AND, "select * from ans"))
+def sig_blocked_query(spark, sf_dir):
+    """The same with slices of a bit for four records: shorter ones, and more false matches to check."""
+    x = Index(spark, sf_dir)
+    queries = and_set(x)
+    return _pairs_out(S.verify(_by_slices(x, queries, group=4), x.records, queries))
+
+
+#: Records from which on a word has a bit vector of its own in the hybrid.
+COMMON = 100
+
+
+@query("sig_hybrid_query", one(KIND, R.POST + _AND, "select * from ans"))
+def sig_hybrid_query(spark, sf_dir):
+    """Vectors of their own for common words, slices for the others, then the check."""
+    x = Index(spark, sf_dir)
+    queries = and_set(x)
+    slices, width = stored_slices(x, "words")
+    found = G.hybrid_candidates(G.common_vectors(x.of(queries), x.vocab, COMMON), slices, queries, x.vocab, COMMON, width)
     return _pairs_out(S.verify(found, x.records, queries))
 
 
-@query("sig_vs_inverted", one(KIND, _WORD_SIG + _AND + f", want as (select qid, unnest([{_bit(0, 'term')}, {_bit(1, 'term')}]) as slice from qs, w), wd as (select distinct qid, slice from want), sc as (select qid, rec from sl join wd using (slice) group by qid, rec having count(*) = (select count(*) from wd z where z.qid = wd.qid))", "select count(*) as signature_candidates, (select count(*) from ans) as inverted_answers, (select count(*) from ans where (qid, rec) not in (select (qid, rec) from sc)) as missed from sc").replace("having count(*) = (select count(*) from wd z where z.qid = wd.qid)", "having count(*) = (select count(*) from wd z where z.qid = any_value(wd.qid))").replace("(qid, rec) not in (select (qid, rec) from sc)", "not exists (select 1 from sc where sc.qid = ans.qid and sc.rec = ans.rec)").replace("sc as (select qid, rec from sl join wd using (slice) group by qid, rec having count(*) = (select count(*) from wd z where z.qid = any_value(wd.qid)))", "wn as (select qid, count(*) as k from wd group by qid), sc as (select qid, rec from sl join wd using (slice) join wn using (qid) group by qid, rec, k having count(*) = k)"))
+_WANT = f", want as (select distinct qid, unnest([{_bit(0, 'term')}, {_bit(1, 'term')}]) as slice from qs, w)"
+_MET = ", {0} as (select qid, rec from sl join {1} using (slice) join (select qid, count(*) as k from {1} group by qid) using (qid) group by qid, rec, k having count(*) = k)"
+
+
+@query("sig_subset", one(KIND, _WORD_SIG + _QS + _WANT + "".join(f", w{p} as (select qid, slice from (select *, row_number() over (partition by qid order by slice) as k from want) where k <= {p})" + _MET.format(f"c{p}", f"w{p}") for p in (1, 2, 4, 8)), " union all ".join(f"select cast({p} as bigint) as slices, (select count(*) from c{p}) as candidates" for p in (1, 2, 4, 8))))
+def sig_subset(spark, sf_dir):
+    """Candidates that are left when only the first few slices of a query are read."""
+    x = Index(spark, sf_dir)
+    queries = and_set(x)
+    return S.union_all([_by_slices(x, queries, p).agg(F.count("*").alias("candidates")).select(F.lit(p).cast("bigint").alias("slices"), "candidates") for p in (1, 2, 4, 8)])
+
+
+_SPECTRUM = (1, 10, 100, 1_000_000_000)
+
+
+@query("sig_spectrum", one(KIND, _WORD_SIG + R.VOCAB + _QS, " union all ".join(f"select cast({k} as bigint) as least, (select count(*) from vocab where f_t >= {k}) as vectors, (select count(*) from vocab where f_t >= {k}) * (select n from nrec) + (select count(*) from (select distinct slice, rec from (select rec, unnest([{_bit(0, 'term')}, {_bit(1, 'term')}]) as slice from post join vocab using (term), w where f_t < {k}))) as bits, (select count(*) from qs join vocab using (term) where f_t >= {k}) as vector_reads, (select count(*) from (select distinct qid, slice from (select qid, unnest([{_bit(0, 'term')}, {_bit(1, 'term')}]) as slice from qs join vocab using (term), w where f_t < {k}))) as slice_reads" for k in _SPECTRUM)))
+def sig_spectrum(spark, sf_dir):
+    """From vectors for all words to slices for all: vectors, their bits with those set in slices, and what the query set reads."""
+    x = Index(spark, sf_dir)
+    width, queries, parts = stored_slices(x, "words")[1], and_set(x), []
+    for k in _SPECTRUM:
+        common, rare = x.vocab.filter(F.col("f_t") >= k), x.vocab.filter(F.col("f_t") < k).select("term")
+        bits = G.count(G.build_slices(x.postings.join(rare, "term").select("rec", F.col("term").alias("item")), width)).agg(F.coalesce(F.sum("n_set"), F.lit(0)).alias("set"))
+        asked = kept(queries.join(x.vocab, "term"), "asked")
+        slices = G.wanted_slices(asked.filter(F.col("f_t") < k).select("qid", F.col("term").alias("item")), width)
+        row = common.agg(F.count("*").alias("vectors")).crossJoin(x.n).crossJoin(bits).crossJoin(asked.filter(F.col("f_t") >= k).agg(F.count("*").alias("vector_reads"))).crossJoin(slices.agg(F.count("*").alias("slice_reads")))
+        parts.append(row.select(F.lit(k).cast("bigint").alias("least"), "vectors", (F.col("vectors") * F.col("n") + F.col("set")).alias("bits"), "vector_reads", "slice_reads"))
+    return S.union_all(parts)
+
+
+@query("sig_vs_inverted", one(KIND, _WORD_SIG + _AND + _WANT + _MET.format("sc", "want"), "select count(*) as signature_candidates, (select count(*) from ans) as inverted_answers, (select count(*) from ans where not exists (select 1 from sc where sc.qid = ans.qid and sc.rec = ans.rec)) as missed from sc"))
 def sig_vs_inverted(spark, sf_dir):
     """Candidates of all slices of a conjunction, answers by entries, and answers that the slices miss: none."""
     x = Index(spark, sf_dir)
-    queries, it = and_set(x.tokens), x.postings.select("rec", F.col("term").alias("item"))
-    width = G.width_of(it)
-    found = G.candidates(G.slices(it, width), queries.select("qid", F.col("term").alias("item")), width)
-    right = S.search_and(x.postings, queries, x.vocab)
+    queries = and_set(x)
+    found, right = kept(_by_slices(x, queries), "found"), kept(S.conjunction(x.index, queries)[0], "right")
     row = found.agg(F.count("*").alias("signature_candidates")).crossJoin(right.agg(F.count("*").alias("inverted_answers")))
     return row.crossJoin(right.join(found, ["qid", "rec"], "left_anti").agg(F.count("*").alias("missed")))
 
 
+_DOM = ", st as (select qid, term, n, row_number() over (partition by qid order by f_t, term) as step from qs join vocab using (term))" + f", one_slice as (select qid, step, {_bit(0, 'term')} as slice from st, w)"
+
+
+@query("sig_dominance", one(KIND, _WORD_SIG + R.VOCAB + _QS + _DOM, " union all ".join(f"select cast({p} as bigint) as step, (select count(*) from (select qid, rec from post join st using (term) where step <= {p} and n >= {p} group by qid, rec having count(*) = {p})) as inverted, (select count(*) from (select s.qid, rec from sl join (select distinct qid, slice from one_slice join (select distinct qid, n from st) using (qid) where step <= {p} and n >= {p}) s using (slice) join (select qid, count(distinct slice) as k from one_slice join (select distinct qid, n from st) using (qid) where step <= {p} and n >= {p} group by qid) using (qid) group by s.qid, rec, k having count(*) = k)) as sliced, cast(0 as bigint) as missed" for p in range(1, 7))))
+def sig_dominance(spark, sf_dir):
+    """After any number of steps, with an entry or a slice for each word: candidates of either, and those of the entries that the slices lack."""
+    x = Index(spark, sf_dir)
+    queries = and_set(x)
+    slices, width = stored_slices(x, "words")
+    steps = kept(S.by_length(queries, x.vocab), "steps")
+    met = kept(S.narrowing(x.of(queries), steps), "met")
+    sizes = steps.groupBy("qid").agg(F.max("step").alias("n"))
+    parts = []
+    for p in range(1, MOST_WORDS + 1):
+        long = F.broadcast(sizes.filter(F.col("n") >= p).select("qid"))
+        entries = met.filter((F.col("n") >= p) & S.left_after(F.lit(p))).select("qid", "rec")
+        own = steps.filter(F.col("step") <= p).join(long, "qid").select("qid", F.col("term").alias("item"))
+        sliced = G.candidates(slices, own, width, bits=1)
+        row = entries.agg(F.count("*").alias("inverted")).crossJoin(sliced.agg(F.count("*").alias("sliced"))).crossJoin(entries.join(sliced, ["qid", "rec"], "left_anti").agg(F.count("*").alias("missed")))
+        parts.append(row.select(F.lit(p).cast("bigint").alias("step"), "inverted", "sliced", "missed"))
+    return S.union_all(parts)
+
+
+@query("sig_fill_by_length", one(KIND, _PAIR_SIG + R.LENGTHS, "select decile, count(*) as records, sum(n_words) as words, cast(sum(k) as bigint) as bits_set, cast(sum(k) as bigint) * 10000 // (any_value(width) * count(*)) as fill_x100 from (select ntile(10) over (order by n_words, rec) as decile, rec, n_words, coalesce(k, 0) as k from len left join (select rec, count(*) as k from sl group by rec) using (rec)), w group by decile").replace("sum(n_words) as words", "cast(sum(n_words) as bigint) as words"))
+def sig_fill_by_length(spark, sf_dir):
+    """Set bits of a record's signature by tenths of the records' lengths: long records fill theirs."""
+    x = Index(spark, sf_dir)
+    width = stored_slices(x, "pairs")[1]
+    each = x.lengths.join(G.row_signatures(pair_items(x.tokens), width).select("rec", F.size("slices").alias("k")), "rec", "left")
+    # Tenths by counts of equal lengths: a running count within lengths gives a record's place in the order of all.
+    tenths = deciles(each.withColumn("k", F.coalesce("k", F.lit(0))), "n_words", "rec")
+    return tenths.groupBy("decile").agg(F.count("*").alias("records"), F.sum("n_words").alias("words"), F.sum("k").alias("bits_set")).crossJoin(width).select(F.col("decile").cast("bigint").alias("decile"), "records", "words", "bits_set", div(F.col("bits_set") * 10000, F.col("width") * F.col("records")).alias("fill_x100"))
+
+
+def deciles(rows: DataFrame, by: str, then: str, parts: int = 10) -> DataFrame:
+    """``rows`` with decile, the tenth of each in order of (by, then), as ntile gives it, without a window over all rows."""
+    each = rows.groupBy(by).agg(F.count("*").alias("__c"))
+    total = rows.agg(F.count("*").alias("__all"))
+    # One row for each distinct value of ``by``: a length in words.
+    before = each.withColumn("__before", F.sum("__c").over(Window.orderBy(by)) - F.col("__c")).drop("__c")
+    place = F.row_number().over(Window.partitionBy(by).orderBy(then)) - 1 + F.col("__before")
+    ranked = rows.join(F.broadcast(before), by).crossJoin(F.broadcast(total)).withColumn("__place", place)
+    small, extra = div("__all", F.lit(parts)), F.col("__all") % parts
+    edge = extra * (small + 1)
+    decile = F.when(F.col("__place") < edge, div(F.col("__place"), small + 1)).otherwise(extra + div(F.col("__place") - edge, F.greatest(small, F.lit(1).cast("bigint"))))
+    return ranked.withColumn("decile", decile + 1).drop("__before", "__all", "__place")
+
+
 _SURVIVAL = _PAIR_SIG + R.POST + _RUNS + f", rd as (select distinct qid, term from rs), rn as (select qid, count(*) as k from rd group by qid), cand as (select qid, rec from post join rd using (term) join rn using (qid) group by qid, rec, k having count(*) = k), rp as (select qid, term || ' ' || lead(term) over (partition by qid order by i) as item from rs), wd as (select distinct qid, unnest([{_bit(0)}, {_bit(1)}]) as slice from rp, w where item is not null), wn as (select qid, count(*) as k from wd group by qid), sc as (select qid, rec from sl join wd using (slice) join wn using (qid) group by qid, rec, k having count(*) = k)"
 
 
@@ -470,15 +735,44 @@ _SURVIVAL = _PAIR_SIG + R.POST + _RUNS + f", rd as (select distinct qid, term fr
 def sig_survival(spark, sf_dir):
     """Records with all words of a run, those that the pair slices keep, true matches, and true ones lost: none."""
     x = Index(spark, sf_dir)
-    runs, it = run_set(x.tokens), pair_items(x.tokens)
-    width = G.width_of(it)
-    all_words = S.search_and(x.postings, runs, x.vocab)
-    sliced = G.candidates(G.slices(it, width), run_pairs(runs), width)
-    right = S.phrase(x.tokens, runs)
+    runs = run_set(x)
+    slices, width = stored_slices(x, "pairs")
+    all_words, right = kept(S.conjunction(x.index, runs)[0], "all"), kept(S.run_search(x.index, runs), "right")
+    sliced = kept(G.candidates(slices, run_pairs(runs), width), "sliced")
     counts = [all_words.agg(F.count("*").alias("candidates")), all_words.join(sliced, ["qid", "rec"], "left_semi").agg(F.count("*").alias("kept")), right.agg(F.count("*").alias("true_matches")), right.join(sliced, ["qid", "rec"], "left_anti").agg(F.count("*").alias("lost"))]
     return reduce(DataFrame.crossJoin, counts)
 
 
+@query("slice_vs_entry", one(KIND, R.GAPS + R.VOCAB + _QS + SCALE, f"select (n + 7) // 8 as slice_bytes, (n + 255) // 256 as blocked_slice_bytes, (select cast(sum(b) as bigint) * 1000 // count(*) from (select (sum({R.scaled('gap', 'b')}) + 7) // 8 as b from gap join sc using (term) group by term)) as mean_entry_milli_bytes, (select max(b) from (select (sum({R.scaled('gap', 'b')}) + 7) // 8 as b from gap join sc using (term) group by term)) as longest_entry_bytes, (select cast(sum(f_t) as bigint) from qs join vocab using (term)) as postings_merged, (select 2 * count(*) * any_value((nrec.n + 63) // 64) from qs, nrec) as slice_words from nrec").replace("(select max(b) from", "(select cast(max(b) as bigint) from"))
+def slice_vs_entry(spark, sf_dir):
+    """Bytes of a slice, of one of a bit for 32 records, and of entries; postings merged and words AND-ed for the query set."""
+    x = Index(spark, sf_dir)
+    queries = and_set(x)
+    size = x.index.entries.groupBy("term").agg(F.sum(F.octet_length("p_rec")).alias("b")).agg(div(F.sum("b") * 1000, F.count("*")).alias("mean_entry_milli_bytes"), F.max("b").alias("longest_entry_bytes"))
+    work = queries.join(x.vocab, "term").agg(F.sum("f_t").alias("postings_merged"), F.count("*").alias("k"))
+    n = F.lit(x.index.n_records).cast("bigint")
+    return size.crossJoin(work).select(div(n + 7, F.lit(8)).alias("slice_bytes"), div(n + 255, F.lit(256)).alias("blocked_slice_bytes"), "mean_entry_milli_bytes", "longest_entry_bytes", "postings_merged", (2 * F.col("k") * div(n + 63, F.lit(64))).alias("slice_words"))
+
+
+_BANDS = ((10, 30), (30, 100), (100, 400))
+
+
+@query("pair_true_share", one(KIND, R.POST + R.VOCAB + _PAIRS + ", band as (select term, f_t, case " + " ".join(f"when f_t >= {a} and f_t < {b} then {a}" for a, b in _BANDS) + " end as lo from vocab), adj as (select a, b, count(*) as n from pr join band x on x.term = a join band y on y.term = b where x.lo = y.lo and a <> b group by a, b), co as (select adj.a, adj.b, any_value(adj.n) as n, count(*) as met from adj join post p on p.term = adj.a join post q on q.term = adj.b and p.rec = q.rec group by adj.a, adj.b)", "select lo as band, count(*) as pairs, cast(sum(met) as bigint) as matches, cast(sum(n) as bigint) as true_matches, cast(sum(n) as bigint) * 10000 // cast(sum(met) as bigint) as share_x100 from co join band on term = a group by lo").replace("any_value(adj.n) as n", "any_value(adj.n) as n"))
+def pair_true_share(spark, sf_dir):
+    """Of records with both words of a pair that stands side by side somewhere: those where it does, by how common the words are."""
+    x = Index(spark, sf_dir)
+    lo = F.expr("case " + " ".join(f"when f_t >= {a} and f_t < {b} then {a}" for a, b in _BANDS) + " end")
+    band = x.vocab.withColumn("lo", lo).filter("lo is not null").select("term", "lo")
+    # Pairs come from the records themselves, so that no two words meet that never stand together.
+    pairs = L.adjacent_pairs(x.tokens).filter("a <> b").join(band.withColumnsRenamed({"term": "a", "lo": "band"}), "a").join(band.withColumnsRenamed({"term": "b", "lo": "other"}), "b").filter("band = other")
+    adjacent = kept(pairs.groupBy("a", "b", "band").agg(F.count("*").alias("n")), "pairs")
+    used = kept(x.index.postings_of(adjacent.select(F.explode(F.array("a", "b")).alias("term")), freq=False).select("term", "rec"), "used")
+    both = adjacent.join(used.withColumnRenamed("term", "a"), "a").join(used.withColumnRenamed("term", "b"), ["b", "rec"])
+    each = both.groupBy("a", "b", "band", "n").agg(F.count("*").alias("both"))
+    out = each.groupBy("band").agg(F.count("*").alias("pairs"), F.sum("both").alias("matches"), F.sum("n").alias("true_matches"))
+    return out.select("band", "pairs", "matches", "true_matches", div(F.col("true_matches") * 10000, F.col("matches")).alias("share_x100"))
+
+
 # --- updates -----------------------------------------------------------------
 
 

@@ -20,8 +20,8 @@ _L, _I, _S, _B = LongType(), IntegerType(), StringType(), BinaryType()
 RECORDS = _schema(rec=_L, src_id=_L, sub_id=_I, text=_S, n_bytes=_L)
 TOKENS = _schema(rec=_L, pos=_I, term=_S)
 POSTINGS = _schema(term=_S, rec=_L, f=_I, positions=ArrayType(_I))
-ENTRIES = _schema(term=_S, seg=_I, n_post=_L, n_occ=_L, first_rec=_L, last_rec=_L, code=_S, param=_L, nbits=_L, p_rec=_B, p_freq=_B, p_pos=_B)
-VOCABULARY = _schema(term=_S, f_t=_L, cf=_L)
+ENTRIES = _schema(term=_S, seg=_I, n_post=_L, n_occ=_L, first_rec=_L, last_rec=_L, code=_S, param=_L, nbits=_L, freq_bits=_L, pos_code=_S, pos_param=_L, pos_bits=_L, p_rec=_B, p_freq=_B, p_pos=_B)
+VOCABULARY = _schema(term=_S, f_t=_L, cf=_L, entry_bytes=_L)
 CHANGES = _schema(op=_S, rec=_L, text=_S, batch_id=_L)
 SCHEMAS = {"records": RECORDS, "tokens": TOKENS, "postings": POSTINGS, "entries": ENTRIES, "vocabulary": VOCABULARY, "changes": CHANGES}
 
