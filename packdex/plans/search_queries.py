@@ -776,21 +776,6 @@ def pair_true_share(spark, sf_dir):
 # --- updates -----------------------------------------------------------------
 
 
-@query("insert_equals_rebuild", one(KIND, R.POST + R.VOCAB, "select * from vocab"))
-def insert_equals_rebuild(spark, sf_dir):
-    """The vocabulary of segments that came in one by one."""
-    t = toks(spark, sf_dir, KIND)
-    parts = [I.invert(t.filter(F.pmod("rec", F.lit(3)) == k), "freq") for k in range(3)]
-    return U.merged_vocabulary(parts)
-
-
-@query("delete_equals_rebuild", one(KIND, "", "select term, count(distinct rec) as f_t, count(*) as cf from tok where rec % 7 <> 0 group by term"))
-def delete_equals_rebuild(spark, sf_dir):
-    """The vocabulary of what tombstones leave of an index."""
-    x = Index(spark, sf_dir)
-    return I.vocabulary(U.live(x.postings, x.records.filter("rec % 7 = 0").select("rec")))
-
-
 @query("batch_update_saving", over(SIZED, R.POST, "select cast(b as bigint) as batch, count(distinct (term, (rec - 1) // b)) as updates, count(*) as single from post, (values (1), (10), (100), (1000)) v(b) group by b"))
 @each_collection(*SIZED)
 def batch_update_saving(spark, sf_dir, kind):

@@ -1 +1 @@
-"""Structured Streaming: ingestion, event-time statistics, stateful operators."""
+"""Structured Streaming: ingestion into a live index, event-time statistics of the change stream, and stateful operators."""
