@@ -15,6 +15,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,6 +28,10 @@ SAMPLE_DOCS = 8_000
 SLOTS = 1 << 16
 #: Log-likelihood that a switch of language costs.
 SWITCH_PENALTY = 12.0
+#: Words of a block of the search, at most.
+STEPS = 1 << 10
+#: Log-likelihood of a word in a language that doesn't write its script: below any sum of others.
+IMPOSSIBLE = -1e12
 #: Text bytes whose words are scored at once: a byte takes some 100 bytes of arrays.
 SLICE = 1 << 20
 
@@ -53,7 +58,7 @@ class LanguageModel:
 def _tables() -> tuple[np.ndarray, np.ndarray]:
     """Of each code point: 0 if not of a word, 1 if a mark, 2 if a letter; the script."""
     kind = np.zeros(sys.maxunicode + 1, np.uint8)
-    for cp in range(0x30000):
+    for cp in range(0x40000):  # no letters are assigned beyond
         c = unicodedata.category(chr(cp))
         kind[cp] = 2 if c[0] == "L" else c[0] == "M"
     script = np.zeros(sys.maxunicode + 1, np.uint8)
@@ -87,7 +92,12 @@ def words_of(texts: list[str]) -> dict[str, np.ndarray]:
     with np.errstate(over="ignore"):
         three = mix(mix(c1.astype(np.uint64) * np.uint64(0x110000) + c2) + c3)
     word = np.repeat(np.arange(len(starts)), ends - starts + 1)
-    return {"text": own, "start": starts - first[own], "end": ends - first[own], "letters": n_letters, "script": script[cps[starts]], "word": word, "three": (three % np.uint64(SLOTS)).astype(np.int64)}
+    # The script of most of a word's letters; marks and letters of no known script don't vote.
+    votes = script[cps[at]] * (kind[cps[at]] == 2)
+    counts = np.bincount(word * len(SCRIPTS) + votes, minlength=len(starts) * len(SCRIPTS)).reshape(len(starts), len(SCRIPTS))
+    counts[:, 0] = 0
+    scripts = counts.argmax(axis=1)
+    return {"text": own, "start": starts - first[own], "end": ends - first[own], "letters": n_letters, "script": scripts, "word": word, "three": (three % np.uint64(SLOTS)).astype(np.int64)}
 
 
 @lru_cache(maxsize=1)
@@ -142,60 +152,124 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
 
 
 def word_scores(model: LanguageModel, w: dict[str, np.ndarray]) -> np.ndarray:
-    """(words, languages): log-likelihoods, far lower where the word's script isn't the language's."""
+    """(words, languages): log-likelihoods. Only the languages that a word's script leaves are scored; the others can't have it."""
     n = len(w["start"])
-    out = np.empty((n, len(model.languages)), np.float32)
+    out = np.full((n, len(model.languages)), IMPOSSIBLE, np.float64)
+    if not n:
+        return out
     firsts = np.flatnonzero(np.diff(w["word"], prepend=-1))
-    for k in range(len(model.languages)):
-        out[:, k] = np.add.reduceat(model.scores[w["three"], k], firsts) if n else 0
-    return out - 1e4 * ~model.candidates[w["script"]]
+    sizes = np.diff(np.append(firsts, len(w["word"])))
+    for s in np.unique(w["script"]).tolist():
+        own = np.flatnonzero(w["script"] == s)
+        names = np.flatnonzero(model.candidates[s])
+        if len(own) == n:
+            three, begins = w["three"], firsts
+        else:
+            three = w["three"][np.repeat(w["script"] == s, sizes)]
+            begins = np.cumsum(sizes[own]) - sizes[own]
+        for k in names.tolist():
+            out[own, k] = np.add.reduceat(model.scores[three, k], begins)
+    return out
 
 
 def viterbi(scores: np.ndarray, text: np.ndarray, n_texts: int, penalty: float) -> np.ndarray:
-    """The best label of each word, where words of a text stand together; all texts go forward step by step at once."""
-    labels = np.zeros(len(scores), np.int32)
-    if not len(scores) or scores.shape[1] < 2:
-        return labels
-    sizes = np.bincount(text, minlength=n_texts)
-    begins = np.concatenate(([0], np.cumsum(sizes)))[:-1]
-    order = np.argsort(-sizes, kind="stable")
-    sizes, begins = sizes[order], begins[order]
-    longest = int(sizes[0])
-    live = np.searchsorted(-sizes, -np.arange(longest), side="left")  # texts longer than each step
-    best = scores[begins[: live[0]]].astype(np.float64)
-    switched = np.zeros(scores.shape, bool)  # whether the best way to a label comes from the step's best label
-    came = np.zeros(len(scores), np.int32)
-    last = np.zeros(n_texts, np.int32)
-    for t in range(1, longest):
-        n = live[t]
-        if n < len(best):
-            last[n : len(best)] = best[n:].argmax(axis=1)
-            best = best[:n]
+    """The best label of each word, where words of a text stand together.
+
+    All words are dealt in blocks of ``STEPS``, which go forward step by step at once: first each block for each label that
+    it may begin with, then from the labels that the blocks before leave. So a text of any length takes as many steps as one.
+    """
+    n, k = scores.shape
+    if not n or k < 2:
+        return np.zeros(n, np.int32)
+    new_text = np.append(True, np.diff(text) != 0)
+    steps = max(1, min(STEPS, int(np.ceil(np.sqrt(n)))))
+    blocks = -(-n // steps)
+    pad = blocks * steps - n
+    s = np.concatenate([scores, np.zeros((pad, k))]).reshape(blocks, steps, k)
+    new = np.append(new_text, np.ones(pad, bool)).reshape(blocks, steps)
+    # way[b, i, j]: the best score of a block that is entered with label i (before its first word) and left with j.
+    way = np.where(np.eye(k, dtype=bool), 0.0, -np.inf)[None].repeat(blocks, 0)
+    for t in range(steps):
+        top = way.max(axis=2, keepdims=True)
+        way = np.where(new[:, t, None, None], top, np.maximum(way, top - penalty)) + s[:, t, None, :]
+    entry = np.empty((blocks, k))
+    now = np.zeros(k)
+    for b in range(blocks):
+        entry[b] = now
+        now = (now[:, None] + way[b]).max(axis=0)
+        now = now - now.max()
+    # Forward again from the right scores, keeping where each label comes from; then back.
+    best, came = entry, np.empty((blocks, steps), np.int32)
+    switched = np.empty((blocks, steps, k), bool)
+    for t in range(steps):
         top = best.argmax(axis=1)
-        by_switch = best[np.arange(n), top] - penalty
-        at = begins[:n] + t
-        came[at] = top
-        change = by_switch[:, None] > best
-        switched[at] = change
-        best = np.where(change, by_switch[:, None], best) + scores[at]
-    last[: len(best)] = best.argmax(axis=1)
-    now = last
-    for t in range(longest - 1, -1, -1):
-        n = live[t]
-        at = begins[:n] + t
-        labels[at] = now[:n]
-        if t:
-            now[:n] = np.where(switched[at, now[:n]], came[at], now[:n])
-    return labels
+        high = best[np.arange(blocks), top]
+        fresh = new[:, t, None]
+        by_switch = np.where(fresh, high[:, None], high[:, None] - penalty)
+        change = fresh | (by_switch > best)
+        came[:, t], switched[:, t] = top, change
+        best = np.where(change, by_switch, best) + s[:, t]
+    # The label before a block, for each label that it may end with; then the labels of all blocks at once.
+    start = np.tile(np.arange(k), (blocks, 1))
+    rows = np.arange(blocks)[:, None]
+    for t in range(steps - 1, -1, -1):
+        start = np.where(switched[rows, t, start], came[:, t, None], start)
+    ends = np.empty(blocks, np.int64)
+    last = int(best[-1].argmax())
+    for b in range(blocks - 1, -1, -1):
+        ends[b] = last
+        last = int(start[b, last])
+    labels = np.empty((blocks, steps), np.int32)
+    label = ends
+    for t in range(steps - 1, -1, -1):
+        labels[:, t] = label
+        label = np.where(switched[np.arange(blocks), t, label], came[:, t], label)
+    return labels.ravel()[:n]
+
+
+_BLANK = regex.compile(r"[^\p{L}\p{M}]")
+
+
+def scored(texts: list[str], model: LanguageModel) -> tuple[dict[str, np.ndarray], np.ndarray]:
+    """The words of all texts and their scores; long texts are scored part by part, cut between words."""
+    parts, of, starts = [], [], []
+    for k, text in enumerate(texts):
+        at = 0
+        while len(text) - at > SLICE:
+            cut = _BLANK.search(text, at + SLICE)
+            if cut is None:
+                break
+            parts.append(text[at : cut.start()])
+            of.append(k)
+            starts.append(at)
+            at = cut.start()
+        parts.append(text[at:] if at else text)
+        of.append(k)
+        starts.append(at)
+    of, starts = np.array(of, np.int64), np.array(starts, np.int64)
+    found, scores, a = [], [], 0
+    while a < len(parts):
+        b, size = a + 1, len(parts[a])
+        while b < len(parts) and size + len(parts[b]) <= SLICE:
+            size += len(parts[b])
+            b += 1
+        w = words_of(parts[a:b])
+        scores.append(word_scores(model, w))
+        own = w["text"] + a
+        found.append({"text": of[own] if len(of) else own, "start": w["start"] + starts[own], "end": w["end"] + starts[own], "letters": w["letters"]})
+        a = b
+    if not found:
+        return {c: np.empty(0, np.int64) for c in ("text", "start", "end", "letters")}, np.empty((0, len(model.languages)))
+    return {c: np.concatenate([x[c] for x in found]) for c in found[0]}, np.concatenate(scores)
 
 
 def label_texts(model: LanguageModel, texts: list[str | None], penalty: float = SWITCH_PENALTY) -> tuple[dict[str, np.ndarray], np.ndarray, list[str], np.ndarray]:
     """The words of all texts with a label for each, and each text's language of most letters with its share of them."""
     names, n = model.languages, len(texts)
-    w = words_of([x or "" for x in texts])
+    w, scores = scored([x or "" for x in texts], model)
     if not len(names):
         w = {k: v[:0] for k, v in w.items()}
-    labels = viterbi(word_scores(model, w), w["text"], n, penalty) if len(names) else np.zeros(0, np.int32)
+    labels = viterbi(scores, w["text"], n, penalty) if len(names) else np.zeros(0, np.int32)
     width = max(1, len(names))
     share = np.bincount(w["text"] * width + labels, weights=w["letters"], minlength=n * width).reshape(n, -1)
     total, lead = share.sum(axis=1), share.argmax(axis=1)
