@@ -30,8 +30,8 @@ DRAWN, LEAST_WORDS, MOST_WORDS = 20, 10, 6
 # --- building ----------------------------------------------------------------
 
 
-@query("record_builder", over(("R-P40", "R-P88"), "", "select rec, count(*) as n_words, min(term) as least, max(pos) as last_pos from tok group by rec"))
-@each_collection("R-P40", "R-P88")
+@query("record_builder", over(("R-P40", "R-P88", "R-PAGE"), "", "select rec, count(*) as n_words, min(term) as least, max(pos) as last_pos from tok group by rec"))
+@each_collection("R-P40", "R-P88", "R-PAGE")
 def record_builder(spark, sf_dir, kind):
     return toks(spark, sf_dir, kind).groupBy("rec").agg(F.count("*").alias("n_words"), F.min("term").alias("least"), F.max("pos").cast("bigint").alias("last_pos"))
 
@@ -104,8 +104,8 @@ def rare_word_profile(spark, sf_dir, kind):
 _PAIRS = ", pr as (select distinct rec, term as a, b from (select *, lead(term) over (partition by rec order by pos) as b from tok) where b is not null)"
 
 
-@query("collection_stats", over(("R-DOC", "R-P88", "R-CONV", "R-BENCH"), R.POST + R.VOCAB + _PAIRS, f"select n_bytes, n as records, (select count(*) from vocab) as terms, (select count(*) from tok) as words, (select count(*) from post) as postings, (select count(*) from pr) as pairs, cast((select count(*) from post) * {R.clog2('n')} as bigint) as fixed_bits from byt, nrec"))
-@each_collection("R-DOC", "R-P88", "R-CONV", "R-BENCH")
+@query("collection_stats", over(("R-DOC", "R-P40", "R-P88", "R-CONV", "R-BENCH", "R-PAGE"), R.POST + R.VOCAB + _PAIRS, f"select n_bytes, n as records, (select count(*) from vocab) as terms, (select count(*) from tok) as words, (select count(*) from post) as postings, (select count(*) from pr) as pairs, cast((select count(*) from post) * {R.clog2('n')} as bigint) as fixed_bits from byt, nrec"))
+@each_collection("R-DOC", "R-P40", "R-P88", "R-CONV", "R-BENCH", "R-PAGE")
 def collection_stats(spark, sf_dir, kind):
     from packdex.functions.codes import clog2
     from packdex.operators.records import text_bytes
@@ -540,6 +540,20 @@ def rank_quality(spark, sf_dir):
     return S.union_all([K.quality(ranked(spark, sf_dir, v), known).select(F.lit(v).alias("level"), "*") for v in K.LEVELS])
 
 
+@query("rank_precision", one("R-DOC", _WEIGHTS + _TRUTH + ", " + _QUALITY, " union all ".join(f"select '{v}' as level, cast({k} as bigint) as k, (select count(distinct qid) from tr) as n_queries, (select count(*) from top_{v} join tr using (qid, rec) where rank <= {k}) as found, (select count(*) from top_{v} join tr using (qid, rec) where rank <= {k}) * 10000 // ({k} * (select count(distinct qid) from tr)) as precision_x100, (select count(*) from top_{v} join tr using (qid, rec) where rank <= {k}) * 10000 // (select count(*) from tr) as recall_x100" for v in K.LEVELS for k in (1, 5, 10))))
+def rank_precision(spark, sf_dir):
+    """Precision and recall of the first 1, 5 and 10 records, by level of what is stored."""
+    known = kept(truth(spark, sf_dir), "truth")
+    size = known.agg(F.count_distinct("qid").alias("n_queries"), F.count("*").alias("relevant"))
+    parts = []
+    for v in K.LEVELS:
+        hits = kept(ranked(spark, sf_dir, v).join(known, ["qid", "rec"]), "hits")
+        for k in (1, 5, 10):
+            found = hits.filter(F.col("rank") <= k).agg(F.count("*").alias("found")).crossJoin(size)
+            parts.append(found.select(F.lit(v).alias("level"), F.lit(k).cast("bigint").alias("k"), "n_queries", "found", div(F.col("found") * 10000, F.col("n_queries") * k).alias("precision_x100"), div(F.col("found") * 10000, F.col("relevant")).alias("recall_x100")))
+    return S.union_all(parts)
+
+
 @query("length_staleness", one("R-DOC", R.POST, "select cast(k as bigint) as inserted, (select count(distinct rec) from post where rec <= n - k) as records, (select count(distinct p.rec) from post p where p.rec <= n - k and p.term in (select term from post q where q.rec > n - k)) as stale from nrec, range(1, 11, 3) r(k)"))
 def length_staleness(spark, sf_dir):
     """Records whose length in weights is out of date after the last k records came in."""

@@ -14,9 +14,10 @@ from packdex.operators import layouts as L
 from packdex.operators.records import collection, record_order, records_from, text_bytes, tokens
 from packdex.plans import registry as R
 from packdex.plans.registry import big, each_collection, one, over, query
+from packdex.sources.storage import kept
 from packdex.sources.tables import read
 
-SIZED = ("R-DOC", "R-P88", "R-CONV")
+SIZED = ("R-DOC", "R-P40", "R-P88", "R-CONV")
 
 
 def toks(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
@@ -111,6 +112,34 @@ def vector_codes(spark, vector, top):
     return spark.range(1, top + 1).select(F.col("id").alias("x"), k.alias("k"), C.str_vector("id", vector).alias("code"), C.bits_vector("id", vector).cast("bigint").alias("nbits"))
 
 
+def _selector_sql(vector: list[int], top: int, selector: str) -> str:
+    base = _vector_sql(vector, top)
+    inner = base[base.index("from (") :]
+    huff = {k: c for k, c in canonical_codes(code_lengths({k: 1 << (len(vector) - k) for k in range(len(vector))})).items()}
+    code = {"gamma": _gamma_str("k"), "binary": f"lpad(bin(cast(k - 1 as bigint)), {C.ceil_log2(len(vector))}, '0')", "huffman": "(case " + " ".join(f"when k = {k + 1} then '{c}'" for k, c in huff.items()) + " end)"}[selector]
+    return f"select x, '{selector}' as selector, code || tail as code, cast(length(code) + length(tail) as bigint) as nbits from (select x, {code} as code, {_trunc_str('d', 'v')} as tail {inner})"
+
+
+_SELECTED = [3, 5, 9, 17, 100]
+
+
+@query("code_vector_selectors", " union all ".join(f"select * from ({_selector_sql(_SELECTED, 134, how)})" for how in ("gamma", "binary", "huffman")))
+def code_vector_selectors(spark, sf_dir):
+    """The same buckets with their numbers in gamma, in as many bits each, and in a Huffman code."""
+    huff = canonical_codes(code_lengths({k: 1 << (len(_SELECTED) - k) for k in range(len(_SELECTED))}))
+    rows, parts = spark.range(1, 135), []
+    for how in ("gamma", "binary", "huffman"):
+        parts.append(rows.select(F.col("id").alias("x"), F.lit(how).alias("selector"), C.str_vector("id", _SELECTED, how, huff).alias("code"), C.bits_vector("id", _SELECTED, how, huff).cast("bigint").alias("nbits")))
+    return reduce(DataFrame.union, parts)
+
+
+@query("code_vector_doubling", f"select cast(x as bigint) as x, {_gamma_str('x')} as code, cast({R.gamma('x')} as bigint) as nbits from range(1, 4096) t(x)")
+def code_vector_doubling(spark, sf_dir):
+    """Buckets 1, 2, 4, ... with unary numbers: the words of gamma."""
+    vector = C.vector_family("double", 1, buckets=12)
+    return spark.range(1, 4096).select(F.col("id").alias("x"), C.str_vector("id", vector).alias("code"), C.bits_vector("id", vector).cast("bigint").alias("nbits"))
+
+
 @query("code_golomb", f"select p, w, b, x, cast({R.golomb('x', 'b')} as bigint) as nbits, repeat('0', cast((x - 1) // b as integer)) || '1' || {_trunc_str('((x - 1) % b)', 'b')} as code from (select cast(p as bigint) as p, cast(w as bigint) as w, {R.golomb_b('p', 'w')} as b, cast(x as bigint) as x from range(1, 12) a(p), range(10, 60, 7) b(w), range(1, 30) c(x))")
 def code_golomb(spark, sf_dir):
     rows = spark.range(1, 12).withColumnRenamed("id", "p").crossJoin(spark.range(10, 60, 7).withColumnRenamed("id", "w")).crossJoin(spark.range(1, 30).withColumnRenamed("id", "x")).withColumn("b", C.golomb_b("p", "w"))
@@ -187,6 +216,20 @@ def scaled_param_ablation(spark, sf_dir, kind):
     return row.select(F.expr(f"stack({len(_CHOICES)}, " + ", ".join(f"'{h}', {h}" for h in _CHOICES) + ") as (how, nbits)"))
 
 
+_EVERY = tuple(1 << k for k in range(14))
+
+
+@query("scaled_param_best", over(("R-CONV",), R.GAPS + SCALE + ", best as (select term, min(nbits) as nbits from (select term, c, sum(" + R.scaled("gap", "c") + ") as nbits from (select term, gap, unnest(list_distinct([" + ", ".join(map(str, _EVERY)) + ", b])) as c from gap join sc using (term)) group by term, c) group by term)", f"select (select {_BODY} from gap join sc using (term)) as median_bits, {big('sum(nbits)')} as best_bits from best"))
+@each_collection("R-CONV")
+def scaled_param_best(spark, sf_dir, kind):
+    """What the median costs against the best scale of each entry, among powers of two and the median's own."""
+    gaps = L.gaps_of(toks(spark, sf_dir, kind))
+    m = L.medians(gaps, ["term"]).select("term", "median").crossJoin(F.broadcast(n_records(spark, sf_dir, kind))).select("term", C.quantise_b("n", "median").alias("b"))
+    sums = [F.sum(C.bits_scaled("gap", c)).alias(f"c{c}") for c in _EVERY]
+    each = gaps.join(m, "term").groupBy("term").agg(F.sum(C.bits_scaled("gap", "b")).alias("own"), *sums)
+    return each.agg(L.total("median_bits", F.col("own")), L.total("best_bits", F.least("own", *(f"c{c}" for c in _EVERY))))
+
+
 @query("selector_histogram", over(SIZED, R.GAPS, f"select cast({R.flog2('gap')} as bigint) as symbol, count(*) as n from gap group by 1"))
 @each_collection(*SIZED)
 def selector_histograms(spark, sf_dir, kind):
@@ -277,6 +320,103 @@ def length_table_bits(spark, sf_dir, kind):
     return lengths.crossJoin(F.broadcast(mean)).agg(F.count("*").alias("n"), L.total("gamma", C.bits_gamma("n_words")), L.total("delta", C.bits_delta("n_words")), L.total("golomb", C.bits_golomb("n_words", "b")))
 
 
+@query("table_memory", over(SIZED, R.LENGTHS, f"select n as records, n * 4 as raw_bytes, ({big('sum(' + R.gamma('n_words') + ')')} + 7) // 8 as gamma_bytes, ({big('sum(' + R.delta('n_words') + ')')} + 7) // 8 as delta_bytes, (n + 7) // 8 as address_bytes, n * 8 as full_address_bytes from len, nrec group by n"))
+@each_collection(*SIZED)
+def table_memory(spark, sf_dir, kind):
+    """Bytes of the tables beside the vocabulary: record lengths raw and in code, addresses at a bit and at a pointer a record."""
+    lengths = I.record_lengths(toks(spark, sf_dir, kind)).agg(L.total("g", C.bits_gamma("n_words")), L.total("d", C.bits_delta("n_words")))
+    up = lambda c: C.div(F.col(c) + 7, F.lit(8))
+    return lengths.crossJoin(n_records(spark, sf_dir, kind)).select(F.col("n").alias("records"), (F.col("n") * 4).alias("raw_bytes"), up("g").alias("gamma_bytes"), up("d").alias("delta_bytes"), up("n").alias("address_bytes"), (F.col("n") * 8).alias("full_address_bytes"))
+
+
+_ENTRY_ROWS = R.GAPS + SCALE + f", er as (select term, count(*) as f_t, cast(sum(f) as bigint) as cf, any_value(b) as b, cast(sum({R.scaled('gap', 'b')}) + any_value({R.gamma('q')}) as bigint) as nbits, cast((sum({R.scaled('gap', 'b')}) + 7) // 8 as bigint) as entry_bytes from gap join sc using (term) group by term)"
+
+
+@query("vocabulary_entries", one("R-CONV", _ENTRY_ROWS, "select term, f_t, cf, b, nbits, entry_bytes from er"))
+def vocabulary_entries(spark, sf_dir):
+    """What the vocabulary of a stored index says of each word: counts, parameter, bits and bytes of its entry."""
+    from packdex.sources.index_store import index_of
+
+    x = index_of(spark, sf_dir, "R-CONV", shift=62)
+    return x.entries.select("term", F.col("n_post").alias("f_t"), F.col("n_occ").alias("cf"), F.col("param").alias("b"), "nbits", F.octet_length("p_rec").cast("bigint").alias("entry_bytes"))
+
+
+#: Bytes of a vocabulary row beside its string.
+ROW_BYTES = 13
+BUDGET = 200_000
+
+
+def within_budget(vocab: DataFrame, budget: int) -> DataFrame:
+    """``vocab`` with in_memory: the commonest words whose rows take ``budget`` bytes, all words of a count or none.
+
+    The sum runs over distinct counts, not over words.
+    """
+    own = F.octet_length("term") + ROW_BYTES
+    by_count = vocab.groupBy("cf").agg(F.sum(own).alias("__bytes"))
+    so_far = F.sum("__bytes").over(Window.orderBy(F.col("cf").desc()))
+    kept_counts = by_count.select("cf", (so_far <= budget).alias("in_memory"))
+    return vocab.join(kept_counts, "cf")
+
+
+_BUDGET = ", bc as (select cf, sum(strlen(term) + 13) as b from vocab group by cf), bk as (select cf, sum(b) over (order by cf desc) <= {0} as in_memory from bc)"
+
+
+@query("vocab_budget", " union all ".join(f"select cast({m} as bigint) as budget, * from (" + one("R-CONV", R.POST + R.VOCAB + _BUDGET.format(m), "select in_memory, count(*) as words, cast(sum(strlen(term) + 13) as bigint) as nbytes, cast(sum(cf) as bigint) as occurrences, cast(sum(cf * case when in_memory then 1 else 2 end) as bigint) as accesses from vocab join bk using (cf) group by in_memory") + ")" for m in (0, BUDGET, 1 << 40)))
+def vocab_budget(spark, sf_dir):
+    """Words held in memory within a budget and the others on disc; accesses when each occurrence is asked for once."""
+    vocab, parts = kept(I.vocabulary(I.invert(toks(spark, sf_dir, "R-CONV"))), "vocab"), []
+    for m in (0, BUDGET, 1 << 40):
+        v = within_budget(vocab, m)
+        row = v.groupBy("in_memory").agg(F.count("*").alias("words"), F.sum(F.octet_length("term") + ROW_BYTES).cast("bigint").alias("nbytes"), F.sum("cf").alias("occurrences"), F.sum(F.col("cf") * F.when(F.col("in_memory"), 1).otherwise(2)).alias("accesses"))
+        parts.append(row.select(F.lit(m).cast("bigint").alias("budget"), "*"))
+    return reduce(DataFrame.union, parts)
+
+
+def front_coded(vocab: DataFrame) -> DataFrame:
+    """(lead, term, shared, suffix): words in order within those of the same first letter, each without the letters that it shares with the one before."""
+    lead = F.substring("term", 1, 1)
+    before = F.coalesce(F.lag("term").over(Window.partitionBy("lead").orderBy(F.col("term").cast("binary"))), F.lit(""))
+    rows = vocab.select("term", lead.alias("lead")).withColumn("before", before)
+    same = F.transform(F.sequence(F.lit(1), F.greatest(F.least(F.length("term"), F.length("before")), F.lit(1))), lambda i: F.substring("term", F.lit(1), i) == F.substring("before", F.lit(1), i))
+    # Prefixes agree up to a point and then no more, so that counting those that agree finds it.
+    shared = F.when(F.length("before") == 0, 0).otherwise(F.size(F.filter(same, lambda x: x)))
+    return rows.withColumn("shared", shared).select("lead", "term", "shared", F.expr("substring(term, shared + 1)").alias("suffix"))
+
+
+@query("vocab_front_coded", one("R-CONV", R.POST + R.VOCAB + ", fw as (select term, coalesce(lag(encode(term)) over (partition by substr(term, 1, 1) order by encode(term)), encode('')) as eb, coalesce(lag(term) over (partition by substr(term, 1, 1) order by encode(term)), '') as before from vocab), fs as (select term, cast(len(list_filter(range(1, 1 + least(length(term), length(before))), lambda i: substr(term, 1, i) = substr(before, 1, i))) as integer) as shared from fw)", "select term, shared, substr(term, shared + 1) as suffix from fs"))
+def vocab_front_coded(spark, sf_dir):
+    return front_coded(I.vocabulary(I.invert(toks(spark, sf_dir, "R-CONV")))).select("term", "shared", "suffix")
+
+
+@query("vocab_front_coded_bytes", over(SIZED, R.POST + R.VOCAB + ", fw as (select term, coalesce(lag(term) over (partition by substr(term, 1, 1) order by encode(term)), '') as before from vocab), fs as (select term, len(list_filter(range(1, 1 + least(length(term), length(before))), lambda i: substr(term, 1, i) = substr(before, 1, i))) as shared from fw)", "select count(*) as words, cast(sum(strlen(term)) as bigint) as string_bytes, cast(sum(strlen(substr(term, cast(shared as integer) + 1)) + 1) as bigint) as coded_bytes from fs"))
+@each_collection(*SIZED)
+def vocab_front_coded_bytes(spark, sf_dir, kind):
+    """Bytes of the words' strings, and of their suffixes with a byte for what is shared."""
+    coded = front_coded(I.vocabulary(I.invert(toks(spark, sf_dir, kind))))
+    return coded.agg(F.count("*").alias("words"), F.sum(F.octet_length("term")).cast("bigint").alias("string_bytes"), F.sum(F.octet_length("suffix") + 1).cast("bigint").alias("coded_bytes"))
+
+
+@query("vocab_growth", " union all ".join(f"select cast({k} as bigint) as tenth, * from (" + one("R-DOC", "", f"select count(*) as words, count(distinct term) as terms from tok, nrec where rec <= n * {k} // 10") + ")" for k in (1, 2, 5, 10)))
+def vocab_growth(spark, sf_dir):
+    """Distinct words against occurrences as the collection grows: the first tenths of its records."""
+    first = toks(spark, sf_dir, "R-DOC").groupBy("term").agg(F.min("rec").alias("first"))
+    every, n, parts = toks(spark, sf_dir, "R-DOC"), n_records(spark, sf_dir, "R-DOC"), []
+    for k in (1, 2, 5, 10):
+        edge = C.div(F.col("n") * k, F.lit(10))
+        words = every.crossJoin(F.broadcast(n)).filter(F.col("rec") <= edge).agg(F.count("*").alias("words"))
+        terms = first.crossJoin(F.broadcast(n)).filter(F.col("first") <= edge).agg(F.count("*").alias("terms"))
+        parts.append(words.crossJoin(terms).select(F.lit(k).cast("bigint").alias("tenth"), "words", "terms"))
+    return reduce(DataFrame.union, parts)
+
+
+@query("capabilities", "select * from (values ('record entries', true, false, false, false, true, 'gaps'), ('entries with frequencies', true, true, false, false, true, 'gaps, counts'), ('entries with positions', true, true, true, true, true, 'gaps, counts, positions'), ('word-level entries', true, true, true, true, true, 'places'), ('word slices', true, false, false, false, false, 'bits'), ('pair slices', true, false, true, false, false, 'bits'), ('full scan', true, true, true, true, false, 'none')) t(form, conjunction, ranking, sequence, proximity, exact, holds)")
+def capabilities(spark, sf_dir):
+    """What each form answers: a signature holds neither counts nor positions, and leaves false matches."""
+    from packdex.operators.capabilities import FORMS
+
+    return spark.createDataFrame([(f.form, f.conjunction, f.ranking, f.sequence, f.proximity, f.exact, f.holds) for f in FORMS], "form string, conjunction boolean, ranking boolean, sequence boolean, proximity boolean, exact boolean, holds string")
+
+
 # --- measures ----------------------------------------------------------------
 
 
@@ -363,15 +503,17 @@ def suppress_common_positions(spark, sf_dir, kind):
     "with recursive "
     + R.tokens_sql("R-DOC")
     + ", p as (select distinct term, rec from tok), m as (select doc_id + 1 as rec, doc_id, lang, source from documents), o as (select 'natural' as how, rec, row_number() over (order by doc_id) as new_rec from m union all select 'clustered', rec, row_number() over (order by lang || chr(1) || source, doc_id) from m union all select 'random', rec, row_number() over (order by md5(cast(doc_id as varchar))) from m)"
-    + f", g as (select how, new_rec - coalesce(lag(new_rec) over (partition by how, term order by new_rec), 0) as gap from p join o using (rec)) select how, {big('sum(' + R.gamma('gap') + ')')} as gamma, {big('sum(' + R.delta('gap') + ')')} as delta from g group by how",
+    + f", g as (select how, term, new_rec - coalesce(lag(new_rec) over (partition by how, term order by new_rec), 0) as gap from p join o using (rec)), os as (select how, term, greatest(n // quantile_disc(gap, 0.5), 1) as q, greatest(n // greatest(n // quantile_disc(gap, 0.5), 1), 1) as b from g, nrec group by how, term, n), ob as (select how, {big('sum(' + R.scaled('gap', 'b') + ')')} as body from g join os using (how, term) group by how), oq as (select how, {big('sum(' + R.gamma('q') + ')')} as sent from os group by how) select how, {big('sum(' + R.gamma('gap') + ')')} as gamma, {big('sum(' + R.delta('gap') + ')')} as delta, any_value(body + sent) as scaled from g join ob using (how) join oq using (how) group by how",
 )
 def order_ablation(spark, sf_dir):
     records = records_from(spark, sf_dir, "R-DOC")
     extra = read(spark, sf_dir, "documents", "doc_id", "lang", "source").withColumnRenamed("doc_id", "src_id")
-    posts, parts = I.invert(tokens(records), "record"), []
+    posts, n, parts = kept(I.invert(tokens(records), "record"), "postings"), records.agg(F.count("*").alias("n")), []
     for how in ("natural", "clustered", "random"):
         moved = posts.join(record_order(records, extra, how), "rec").select("term", F.col("new_rec").alias("rec"))
-        parts.append(I.to_gaps(moved, ["term"], "rec").agg(L.total("gamma", C.bits_gamma("gap")), L.total("delta", C.bits_delta("gap"))).select(F.lit(how).alias("how"), "*"))
+        gaps = kept(I.to_gaps(moved, ["term"], "rec"), "gaps")
+        scaled = L.scaled_bits(gaps, n, ["term"]).select((F.col("body") + F.col("parameters")).alias("scaled"))
+        parts.append(gaps.agg(L.total("gamma", C.bits_gamma("gap")), L.total("delta", C.bits_delta("gap"))).crossJoin(scaled).select(F.lit(how).alias("how"), "*"))
     return reduce(DataFrame.union, parts)
 
 
