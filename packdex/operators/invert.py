@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from packdex.operators.records import prefix_sum
 
+#: Bits of a number within the parts that a long list of one word is dealt in, when its gaps are taken or summed.
+SPLIT = 20
 #: Bits of a record number within a segment that hold all records of any collection: one segment.
 WHOLE = 62
 
@@ -52,18 +54,41 @@ def to_gaps(rows: DataFrame, part: list[str], order: str, to: str = "gap", base=
     return rows.withColumn(to, (F.col(order) - F.coalesce(before, F.lit(base) if isinstance(base, int) else base)).cast("bigint"))
 
 
-def from_gaps(rows: DataFrame, part: list[str], order: str, gap: str = "gap", to: str = "value") -> DataFrame:
-    """Running sums that undo ``to_gaps``; ``order`` tells the gaps' sequence."""
-    return rows.withColumn(to, F.sum(gap).over(Window.partitionBy(*part).orderBy(order).rowsBetween(Window.unboundedPreceding, 0)))
+def split_gaps(rows: DataFrame, part: list[str], order: str, to: str = "gap", shift: int = SPLIT) -> DataFrame:
+    """Differences of successive values of each ``part``, the first from 0, where a part may hold a large share of all rows.
+
+    Values are whole numbers from 1. They are dealt by their high bits; only the largest value of each piece goes on to the
+    next piece of its part, so that no task sees a whole hot part.
+    """
+    placed = rows.withColumn("__piece", F.shiftright(F.col(order).cast("bigint") - 1, shift))
+    keys = [*part, "__piece"]
+    ends = placed.groupBy(*keys).agg(F.max(order).alias("__end"))
+    carry = ends.select(*keys, F.lag("__end").over(Window.partitionBy(*part).orderBy("__piece")).alias("__carry")).filter("__carry is not null")
+    before = F.lag(order).over(Window.partitionBy(*keys).orderBy(order))
+    met = placed.withColumn("__before", before).join(carry, keys, "left")
+    return met.withColumn(to, (F.col(order) - F.coalesce("__before", "__carry", F.lit(0))).cast("bigint")).select(*rows.columns, to)
+
+
+def from_gaps(rows: DataFrame, part: list[str], order: str, gap: str = "gap", to: str = "value", shift: int = SPLIT) -> DataFrame:
+    """Running sums that undo the gaps; ``order`` numbers each part's gaps from 1, and they are summed in two levels."""
+    placed = rows.withColumn("__piece", F.shiftright(F.col(order).cast("bigint") - 1, shift))
+    keys = [*part, "__piece"]
+    sums = placed.groupBy(*keys).agg(F.sum(gap).alias("__sum"))
+    carry = sums.select(*keys, (F.sum("__sum").over(Window.partitionBy(*part).orderBy("__piece")) - F.col("__sum")).alias("__carry")).filter("__carry > 0")
+    inner = F.sum(gap).over(Window.partitionBy(*keys).orderBy(order).rowsBetween(Window.unboundedPreceding, 0))
+    met = placed.withColumn("__inner", inner).join(carry, keys, "left")
+    return met.withColumn(to, (F.col("__inner") + F.coalesce("__carry", F.lit(0))).cast("bigint")).select(*rows.columns, to)
 
 
 def posting_gaps(postings: DataFrame, shift: int = WHOLE) -> DataFrame:
     """Postings with ``seg`` and ``gap``; a segment's first gap counts from its base, so that segments stand alone.
 
-    A hot term is dealt over its segments, each of at most 2**shift records.
+    With one segment for all, long lists are dealt in pieces all the same.
     """
     rows = postings.withColumn("seg", segment_of("rec", shift))
-    return to_gaps(rows, ["term", "seg"], "rec", base=F.shiftleft(F.col("seg").cast("bigint"), min(shift, 40)) if shift < 40 else 0)
+    if shift > SPLIT:
+        return split_gaps(rows, ["term", "seg"], "rec")
+    return to_gaps(rows, ["term", "seg"], "rec", base=F.shiftleft(F.col("seg").cast("bigint"), shift))
 
 
 def vocabulary(postings: DataFrame) -> DataFrame:
@@ -81,5 +106,5 @@ def invert_in_batches(tokens: DataFrame, batch_records: int) -> DataFrame:
 
 
 def invert_sorted(tokens: DataFrame) -> DataFrame:
-    """The comparator: all (term, rec, pos) sorted over the whole collection."""
-    return tokens.orderBy("term", "rec", "pos")
+    """The comparator: all (term, rec, pos) sorted over the whole collection, and met as they come."""
+    return tokens.orderBy("term", "rec", "pos").groupBy("term", "rec").agg(F.count("*").cast("int").alias("f"))

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from packdex.functions import codes as C
-from packdex.operators.invert import WHOLE, invert, invert_words, posting_gaps, record_lengths, to_gaps, vocabulary
+from packdex.operators.invert import WHOLE, invert, invert_words, posting_gaps, record_lengths, split_gaps, to_gaps, vocabulary
 
 
 def total(name: str, bits: Column) -> Column:
@@ -37,26 +37,27 @@ def position_gaps(tokens: DataFrame) -> DataFrame:
     return to_gaps(tokens, ["term", "rec"], "pos")
 
 
-def position_bits(tokens: DataFrame, cap: bool = False) -> dict[str, DataFrame]:
+def position_bits(tokens: DataFrame, cap: bool = False, gaps: DataFrame | None = None, postings: DataFrame | None = None) -> dict[str, DataFrame]:
     """One row each: bits of in-record positions by delta, and by global and local geometric models with what they store."""
-    gaps = position_gaps(tokens)
+    gaps = position_gaps(tokens) if gaps is None else gaps
+    postings = invert(tokens, "freq") if postings is None else postings
     lengths = record_lengths(tokens)
     words = lengths.agg(F.sum("n_words").alias("w"), F.max("n_words").alias("longest"))
-    counts = tokens.groupBy("term").agg(F.count("*").alias("cf"))
+    counts = postings.groupBy("term").agg(F.sum("f").cast("bigint").alias("cf"))
     scale = C.golomb_b("cf", "w")
     if cap:
         # A rare word's chance is taken as one place in the longest record, at least.
         scale = C.golomb_b(F.greatest(F.col("cf") * F.col("longest"), F.col("w")), F.col("w") * F.col("longest"))
     scaled = counts.crossJoin(F.broadcast(words)).select("term", "cf", scale.alias("b"))
     whole = gaps.join(scaled, "term").agg(total("body", C.bits_golomb("gap", "b"))).crossJoin(counts.agg(total("stored", C.bits_gamma("cf"))))
-    own = invert(tokens, "freq").join(lengths, "rec").select("term", "rec", C.golomb_b("f", "n_words").alias("b"))
+    own = postings.join(lengths, "rec").select("term", "rec", C.golomb_b("f", "n_words").alias("b"))
     local = gaps.join(own, ["term", "rec"]).agg(total("body", C.bits_golomb("gap", "b"))).crossJoin(lengths.agg(total("stored", C.bits_gamma("n_words"))))
     delta = gaps.agg(total("body", C.bits_delta("gap"))).withColumn("stored", F.lit(0).cast("bigint"))
     return {"delta": delta, "global": whole, "local": local}
 
 
 def word_level_bits(tokens: DataFrame) -> DataFrame:
-    gaps = to_gaps(invert_words(tokens), ["term"], "gpos")
+    gaps = split_gaps(invert_words(tokens), ["term"], "gpos")
     return scaled_bits(gaps, tokens.agg(F.count("*").alias("n")), ["term"])
 
 
@@ -66,13 +67,13 @@ def adjacent_pairs(tokens: DataFrame) -> DataFrame:
     return tokens.select("rec", F.col("term").alias("a"), follow.alias("b")).filter("b is not null").distinct()
 
 
-def layout_bits(tokens: DataFrame, n_records: DataFrame) -> DataFrame:
+def layout_bits(tokens: DataFrame, n_records: DataFrame, gaps: DataFrame | None = None, places: DataFrame | None = None, word_gaps: DataFrame | None = None) -> DataFrame:
     """(layout, nbits) of the five layouts, of which those with frequencies and positions build on the first."""
-    gaps = gaps_of(tokens)
+    gaps = gaps_of(tokens) if gaps is None else gaps
     ids = scaled_bits(gaps, n_records, ["term", "seg"]).select((F.col("body") + F.col("parameters")).alias("ids"))
     freq = gaps.agg(total("freq", C.bits_gamma("f")))
-    pos = position_bits(tokens)["global"].select((F.col("body") + F.col("stored")).alias("pos"))
-    word = word_level_bits(tokens).select((F.col("body") + F.col("parameters")).alias("word"))
+    pos = position_bits(tokens, gaps=places, postings=gaps)["global"].select((F.col("body") + F.col("stored")).alias("pos"))
+    word = (word_level_bits(tokens) if word_gaps is None else scaled_bits(word_gaps, tokens.agg(F.count("*").alias("n")), ["term"])).select((F.col("body") + F.col("parameters")).alias("word"))
     pairs = adjacent_pairs(tokens).agg((8 * F.count("*")).alias("pairs"))
     row = ids.crossJoin(freq).crossJoin(pos).crossJoin(word).crossJoin(pairs)
     return row.select(F.expr("stack(5, 'record', ids, 'frequency', ids + freq, 'position', ids + freq + pos, 'word_level', word, 'pair_signature', ids + freq + pairs) as (layout, nbits)"))

@@ -27,15 +27,20 @@ class Collection:
     tokens: DataFrame  # rec, pos, term
 
 
-def prefix_sum(df: DataFrame, key: str, value: str, to: str, rows: int = RANGE) -> DataFrame:
-    """``df`` with the sum of ``value`` over all smaller keys. Keys are distinct integers, dense enough for ranges of ``rows``."""
-    at = F.floor(F.col(key) / rows).alias("__range")
-    ranged = df.withColumn("__range", at)
-    # One row for each range of ids: 6,000 for a hundred million rows.
-    totals = ranged.groupBy("__range").agg(F.sum(value).alias("__total"))
-    before = totals.select("__range", F.coalesce(F.sum("__total").over(Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__prior"))
-    within = Window.partitionBy("__range").orderBy(key).rowsBetween(Window.unboundedPreceding, -1)
-    return ranged.withColumn("__inner", F.coalesce(F.sum(value).over(within), F.lit(0))).join(before, "__range").withColumn(to, (F.col("__inner") + F.col("__prior")).cast("bigint")).drop("__range", "__inner", "__prior")
+def prefix_sum(df: DataFrame, key: str, value: str, to: str, rows: int = RANGE, levels: int = 2) -> DataFrame:
+    """``df`` with the sum of ``value`` over all smaller keys. Keys are distinct integers, dense enough for ranges of ``rows``.
+
+    The ranges' totals are summed in the same way, and only those of ranges of ranges by one task: 700 rows for 10^11 keys.
+    """
+    at, total, prior, inner = (f"__{x}{levels}" for x in ("range", "total", "prior", "inner"))
+    ranged = df.withColumn(at, F.floor(F.col(key) / rows))
+    totals = ranged.groupBy(at).agg(F.sum(value).alias(total))
+    if levels > 1:
+        before = prefix_sum(totals, at, total, prior, rows, levels - 1).select(at, prior)
+    else:
+        before = totals.select(at, F.coalesce(F.sum(total).over(Window.orderBy(at).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias(prior))
+    within = Window.partitionBy(at).orderBy(key).rowsBetween(Window.unboundedPreceding, -1)
+    return ranged.withColumn(inner, F.coalesce(F.sum(value).over(within), F.lit(0))).join(before, at).withColumn(to, (F.col(inner) + F.col(prior)).cast("bigint")).drop(at, inner, prior)
 
 
 def stripped(html):
@@ -83,7 +88,7 @@ def tokens(records: DataFrame, case: str = "keep", stop: DataFrame | None = None
     found = records.select("rec", F.posexplode(words(F.col("text"))).alias("pos", "term")).withColumn("pos", F.col("pos") + 1)
     if case == "fold":
         found = found.withColumn("term", F.lower("term"))
-    return found if stop is None else found.join(F.broadcast(stop.select("term")), "term", "left_anti").select("rec", "pos", "term")
+    return found if stop is None else found.join(stop.select("term"), "term", "left_anti").select("rec", "pos", "term")
 
 
 def collection(spark: SparkSession, sf_dir: str, kind: str) -> Collection:
@@ -101,8 +106,8 @@ def record_order(records: DataFrame, extra: DataFrame, how: str) -> DataFrame:
     cols = [c for c in extra.columns if c != "src_id"]
     rows = records.select("rec", "src_id").join(extra, "src_id")
     order = {"natural": [F.col("src_id")], "clustered": [*map(F.col, cols), F.col("src_id")], "random": [F.md5(F.col("src_id").cast("string"))]}[how]
-    # Groups of equal leading values are numbered apart, after the groups before them.
-    lead = {"natural": lambda: F.lpad(F.floor(F.col("src_id") / RANGE).cast("string"), 12, "0"), "clustered": lambda: F.concat_ws("\u0001", *cols), "random": lambda: F.substring(order[0], 1, 2)}[how]()
+    # Groups of equal leading values, and of a range of ids within them, are numbered apart, after the groups before them.
+    lead = {"natural": lambda: F.lpad(F.floor(F.col("src_id") / RANGE).cast("string"), 12, "0"), "clustered": lambda: F.concat_ws("\u0001", *cols, F.lpad(F.floor(F.col("src_id") / RANGE).cast("string"), 12, "0")), "random": lambda: F.substring(order[0], 1, 4)}[how]()
     grouped = rows.withColumn("__lead", lead)
     counts = grouped.groupBy("__lead").agg(F.count("*").alias("__n"))
     before = counts.select("__lead", F.coalesce(F.sum("__n").over(Window.orderBy("__lead").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__before"))

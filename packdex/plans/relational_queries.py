@@ -391,9 +391,9 @@ def bitmap_counts(spark, sf_dir):
 def udf_codec(spark, sf_dir):
     """An entry's gaps packed by a function over Arrow batches; the payload's bytes."""
     from packdex.functions.udfs import pack_gamma
-    from packdex.plans.size_queries import L, toks
+    from packdex.plans.size_queries import gaps_of
 
-    gaps = L.gaps_of(toks(spark, sf_dir, "R-BENCH")).groupBy("term").agg(F.count("*").alias("n_post"), F.sort_array(F.collect_list(F.struct("rec", "gap"))).alias("g"))
+    gaps = gaps_of(spark, sf_dir, "R-BENCH").groupBy("term").agg(F.count("*").alias("n_post"), F.sort_array(F.collect_list(F.struct("rec", "gap"))).alias("g"))
     return gaps.select("term", "n_post", F.octet_length(pack_gamma()(F.col("g.gap"))).cast("bigint").alias("nbytes"))
 
 

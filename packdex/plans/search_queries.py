@@ -18,7 +18,7 @@ from packdex.operators.records import records_from, tokens, words
 from packdex.plans import registry as R
 from packdex.plans.query_tree import parse_query
 from packdex.plans.registry import each_collection, one, over, query
-from packdex.plans.size_queries import SCALE, SIZED, n_records, toks
+from packdex.plans.size_queries import SCALE, SIZED, n_records, postings_of, toks
 from packdex.sources.index_store import index_of
 from packdex.sources.storage import kept
 from packdex.sources.tables import read
@@ -69,7 +69,7 @@ def invert_batched(spark, sf_dir):
 @query("vocabulary", over(SIZED, R.POST + R.VOCAB, "select * from vocab"))
 @each_collection(*SIZED)
 def vocabulary(spark, sf_dir, kind):
-    return I.vocabulary(I.invert(toks(spark, sf_dir, kind)))
+    return I.vocabulary(postings_of(spark, sf_dir, kind))
 
 
 @query("record_lengths", over(SIZED, "", "select rec, count(*) as n_words from tok group by rec"))
@@ -83,7 +83,7 @@ def record_lengths(spark, sf_dir, kind):
 def vocab_memory(spark, sf_dir, kind):
     """Beside its string, a word has a pointer and a count of 4 bytes each, a parameter of 4 and a length of 1."""
     own = F.octet_length("term")
-    return I.vocabulary(I.invert(toks(spark, sf_dir, kind))).agg(F.count("*").alias("words"), F.sum(own).cast("bigint").alias("string_bytes"), F.sum(own + 13).cast("bigint").alias("all_bytes"))
+    return I.vocabulary(postings_of(spark, sf_dir, kind)).agg(F.count("*").alias("words"), F.sum(own).cast("bigint").alias("string_bytes"), F.sum(own + 13).cast("bigint").alias("all_bytes"))
 
 
 
@@ -91,14 +91,14 @@ def vocab_memory(spark, sf_dir, kind):
 @each_collection("R-DOC")
 def vocab_partitioned(spark, sf_dir, kind):
     """The vocabulary parted at a count of occurrences: common words take one access, rare ones two."""
-    v = I.vocabulary(I.invert(toks(spark, sf_dir, kind))).withColumn("in_memory", F.col("cf") >= 3)
+    v = I.vocabulary(postings_of(spark, sf_dir, kind)).withColumn("in_memory", F.col("cf") >= 3)
     return v.groupBy("in_memory").agg(F.count("*").alias("words"), F.sum(F.octet_length("term") + 13).cast("bigint").alias("bytes"), F.sum("cf").alias("occurrences")).withColumn("accesses", F.when(F.col("in_memory"), 1).otherwise(2))
 
 
 @query("rare_word_profile", over(SIZED, R.POST + R.VOCAB, "select count(*) as words, count(*) filter (where cf = 1) as once, count(*) filter (where cf = 2) as twice from vocab"))
 @each_collection(*SIZED)
 def rare_word_profile(spark, sf_dir, kind):
-    return I.vocabulary(I.invert(toks(spark, sf_dir, kind))).agg(F.count("*").alias("words"), F.count_if(F.col("cf") == 1).alias("once"), F.count_if(F.col("cf") == 2).alias("twice"))
+    return I.vocabulary(postings_of(spark, sf_dir, kind)).agg(F.count("*").alias("words"), F.count_if(F.col("cf") == 1).alias("once"), F.count_if(F.col("cf") == 2).alias("twice"))
 
 
 _PAIRS = ", pr as (select distinct rec, term as a, b from (select *, lead(term) over (partition by rec order by pos) as b from tok) where b is not null)"
@@ -111,7 +111,7 @@ def collection_stats(spark, sf_dir, kind):
     from packdex.operators.records import text_bytes
 
     t = toks(spark, sf_dir, kind)
-    post = I.invert(t, "freq").agg(F.count_distinct("term").alias("terms"), F.coalesce(F.sum("f"), F.lit(0)).cast("bigint").alias("words"), F.count("*").alias("postings"))
+    post = postings_of(spark, sf_dir, kind).agg(F.count_distinct("term").alias("terms"), F.coalesce(F.sum("f"), F.lit(0)).cast("bigint").alias("words"), F.count("*").alias("postings"))
     row = text_bytes(spark, sf_dir, kind).crossJoin(n_records(spark, sf_dir, kind).withColumnRenamed("n", "records")).crossJoin(post).crossJoin(L.adjacent_pairs(t).agg(F.count("*").alias("pairs")))
     return row.withColumn("fixed_bits", (F.col("postings") * clog2("records")).cast("bigint"))
 
@@ -794,7 +794,7 @@ def pair_true_share(spark, sf_dir):
 @each_collection(*SIZED)
 def batch_update_saving(spark, sf_dir, kind):
     """Entry updates when records come in batches, against one by one."""
-    return U.batch_updates(I.invert(toks(spark, sf_dir, kind), "record"), (1, 10, 100, 1000))
+    return U.batch_updates(postings_of(spark, sf_dir, kind), (1, 10, 100, 1000))
 
 
 @query("param_drift", one(KIND, R.GAPS + ", half as (select term, greatest(n // greatest(n // quantile_disc(gap, 0.5), 1), 1) as b from gap, nrec where rec <= n // 2 group by term, n), allb as (select term, greatest(n // greatest(n // quantile_disc(gap, 0.5), 1), 1) as b from gap, nrec group by term, n)", f"select cast(sum({R.scaled('gap', 'half.b')}) as bigint) as stale_bits, cast(sum({R.scaled('gap', 'allb.b')}) as bigint) as fresh_bits, cast(sum({R.delta('gap')}) as bigint) as delta_bits from gap join half using (term) join allb using (term)"))

@@ -11,21 +11,44 @@ from packdex.functions import codes as C
 from packdex.functions.selector import canonical_codes, code_lengths, selector_histogram
 from packdex.operators import invert as I
 from packdex.operators import layouts as L
-from packdex.operators.records import collection, record_order, records_from, text_bytes, tokens
+from packdex.operators.records import record_order, records_from, text_bytes, tokens
 from packdex.plans import registry as R
 from packdex.plans.registry import big, each_collection, one, over, query
-from packdex.sources.storage import kept
+from packdex.sources.storage import kept, once
 from packdex.sources.tables import read
 
 SIZED = ("R-DOC", "R-P40", "R-P88", "R-CONV")
 
 
+def recs(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    return once(spark, "records", sf_dir, kind, lambda: records_from(spark, sf_dir, kind))
+
+
 def toks(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
-    return collection(spark, sf_dir, kind).tokens
+    return tokens(recs(spark, sf_dir, kind))
 
 
 def n_records(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
-    return records_from(spark, sf_dir, kind).agg(F.count("*").alias("n"))
+    return recs(spark, sf_dir, kind).agg(F.count("*").alias("n"))
+
+
+def gaps_of(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    """(term, rec, f, seg, gap): the staging table that all sizes of record-level entries are taken from."""
+    return once(spark, "gaps", sf_dir, kind, lambda: L.gaps_of(toks(spark, sf_dir, kind)))
+
+
+def postings_of(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    return gaps_of(spark, sf_dir, kind).select("term", "rec", "f")
+
+
+def word_gaps(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    """(term, gpos, gap) of the word-level form."""
+    return once(spark, "words", sf_dir, kind, lambda: I.split_gaps(I.invert_words(toks(spark, sf_dir, kind)), ["term"], "gpos"))
+
+
+def place_gaps(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    """(rec, pos, term, gap) of all words."""
+    return once(spark, "places", sf_dir, kind, lambda: L.position_gaps(toks(spark, sf_dir, kind)))
 
 
 def sized(spark: SparkSession, sf_dir: str, kind: str, row: DataFrame) -> DataFrame:
@@ -44,14 +67,14 @@ def sized_sql(more: str, bits: str) -> str:
 def gap_transform(spark, sf_dir):
     sample = spark.sql("select 'sample' as term, cast(col1 as bigint) as value from values (4), (5), (9), (11), (12), (17)")
     rows = read(spark, sf_dir, "documents", "doc_id", "lang").select(F.col("lang").alias("term"), (F.col("doc_id") + 1).alias("value"))
-    return I.to_gaps(sample.union(rows), ["term"], "value")
+    return I.split_gaps(sample.union(rows), ["term"], "value", shift=8)
 
 
 @query("gap_inverse", "select lang as term, doc_id + 1 as value from documents")
 def gap_inverse(spark, sf_dir):
     rows = read(spark, sf_dir, "documents", "doc_id", "lang").select(F.col("lang").alias("term"), (F.col("doc_id") + 1).alias("value"))
-    gaps = I.to_gaps(rows, ["term"], "value").withColumn("place", F.row_number().over(Window.partitionBy("term").orderBy("value"))).drop("value")
-    return I.from_gaps(gaps, ["term"], "place").select("term", "value")
+    gaps = I.split_gaps(rows, ["term"], "value", shift=8).withColumn("place", F.row_number().over(Window.partitionBy("term").orderBy("value"))).drop("value")
+    return I.from_gaps(gaps, ["term"], "place", shift=6).select("term", "value")
 
 
 @query("code_unary", "select cast(k as bigint) as k, repeat('0', cast(k as integer) - 1) || '1' as code from range(1, 17) t(k)")
@@ -159,7 +182,7 @@ def size_key(name: str, bits, sql_bits: str):
     @query(name, sized_sql(R.GAPS, f"select count(*) as n_post, {big(f'sum({sql_bits})')} as nbits from gap"))
     @each_collection(*SIZED)
     def run(spark, sf_dir, kind):
-        row = L.gaps_of(toks(spark, sf_dir, kind)).agg(F.count("*").alias("n_post"), L.total("nbits", bits()))
+        row = gaps_of(spark, sf_dir, kind).agg(F.count("*").alias("n_post"), L.total("nbits", bits()))
         return sized(spark, sf_dir, kind, row)
 
     return run
@@ -174,7 +197,7 @@ size_key("size_pair_44", lambda: F.lit(44), "44")
 @query("size_fixed_binary", sized_sql(R.POST, f"select count(*) as n_post, cast(count(*) * any_value({R.clog2('n')}) as bigint) as nbits from post, nrec"))
 @each_collection(*SIZED)
 def size_fixed_binary(spark, sf_dir, kind):
-    post = I.invert(toks(spark, sf_dir, kind), "record").agg(F.count("*").alias("n_post"))
+    post = postings_of(spark, sf_dir, kind).select("term", "rec").agg(F.count("*").alias("n_post"))
     row = post.crossJoin(n_records(spark, sf_dir, kind)).select("n_post", (F.col("n_post") * C.clog2("n")).cast("bigint").alias("nbits"))
     return sized(spark, sf_dir, kind, row)
 
@@ -182,7 +205,7 @@ def size_fixed_binary(spark, sf_dir, kind):
 @query("size_raw_classic", sized_sql(R.POST, "select count(*) as n_post, cast(count(*) * 96 + sum(f) * 32 as bigint) as nbits from post"))
 @each_collection(*SIZED)
 def size_raw_classic(spark, sf_dir, kind):
-    post = I.invert(toks(spark, sf_dir, kind), "freq")
+    post = postings_of(spark, sf_dir, kind)
     return sized(spark, sf_dir, kind, post.agg(F.count("*").alias("n_post"), (F.count("*") * 96 + F.sum("f") * 32).cast("bigint").alias("nbits")))
 
 
@@ -193,14 +216,14 @@ _BODY = big(f"sum({R.scaled('gap', 'b')})")
 @query("size_scaled_median", sized_sql(R.GAPS + SCALE, f"select (select {_BODY} from gap join sc using (term)) + (select {big('sum(' + R.gamma('q') + ')')} from sc) as nbits"))
 @each_collection(*SIZED)
 def size_scaled_median(spark, sf_dir, kind):
-    row = L.scaled_bits(L.gaps_of(toks(spark, sf_dir, kind)), n_records(spark, sf_dir, kind), ["term", "seg"])
+    row = L.scaled_bits(gaps_of(spark, sf_dir, kind), n_records(spark, sf_dir, kind), ["term", "seg"])
     return sized(spark, sf_dir, kind, row.select((F.col("body") + F.col("parameters")).alias("nbits")))
 
 
 @query("scaled_param_overhead", over(SIZED, R.GAPS + SCALE, f"select (select {_BODY} from gap join sc using (term)) as body, (select {big('sum(' + R.gamma('q') + ')')} from sc) as parameters"))
 @each_collection(*SIZED)
 def scaled_param_overhead(spark, sf_dir, kind):
-    return L.scaled_bits(L.gaps_of(toks(spark, sf_dir, kind)), n_records(spark, sf_dir, kind), ["term", "seg"])
+    return L.scaled_bits(gaps_of(spark, sf_dir, kind), n_records(spark, sf_dir, kind), ["term", "seg"])
 
 
 #: Ways to choose the scale of an entry, as expressions of its gaps and of n, the number of records.
@@ -210,7 +233,7 @@ _CHOICES = {"median": ("quantile_disc(gap, 0.5)", "percentile_disc(0.5) within g
 @query("scaled_param_ablation", over(("R-DOC",), R.GAPS + ", ".join(["", *(f"c_{how} as (select term, greatest(cast({sql} as bigint), 1) as b from gap, nrec group by term)" for how, (sql, _) in _CHOICES.items())]), " union all ".join(f"select '{how}' as how, {_BODY} as nbits from gap join c_{how} using (term)" for how in _CHOICES)))
 @each_collection("R-DOC")
 def scaled_param_ablation(spark, sf_dir, kind):
-    gaps = L.gaps_of(toks(spark, sf_dir, kind)).crossJoin(F.broadcast(n_records(spark, sf_dir, kind)))
+    gaps = gaps_of(spark, sf_dir, kind).crossJoin(F.broadcast(n_records(spark, sf_dir, kind)))
     choice = gaps.groupBy("term").agg(*(F.greatest(F.expr(e).cast("bigint"), F.lit(1).cast("bigint")).alias(how) for how, (_, e) in _CHOICES.items()))
     row = gaps.join(choice, "term").agg(*(L.total(how, C.bits_scaled("gap", how)) for how in _CHOICES))
     return row.select(F.expr(f"stack({len(_CHOICES)}, " + ", ".join(f"'{h}', {h}" for h in _CHOICES) + ") as (how, nbits)"))
@@ -223,7 +246,7 @@ _EVERY = tuple(1 << k for k in range(14))
 @each_collection("R-CONV")
 def scaled_param_best(spark, sf_dir, kind):
     """What the median costs against the best scale of each entry, among powers of two and the median's own."""
-    gaps = L.gaps_of(toks(spark, sf_dir, kind))
+    gaps = gaps_of(spark, sf_dir, kind)
     m = L.medians(gaps, ["term"]).select("term", "median").crossJoin(F.broadcast(n_records(spark, sf_dir, kind))).select("term", C.quantise_b("n", "median").alias("b"))
     sums = [F.sum(C.bits_scaled("gap", c)).alias(f"c{c}") for c in _EVERY]
     each = gaps.join(m, "term").groupBy("term").agg(F.sum(C.bits_scaled("gap", "b")).alias("own"), *sums)
@@ -233,14 +256,14 @@ def scaled_param_best(spark, sf_dir, kind):
 @query("selector_histogram", over(SIZED, R.GAPS, f"select cast({R.flog2('gap')} as bigint) as symbol, count(*) as n from gap group by 1"))
 @each_collection(*SIZED)
 def selector_histograms(spark, sf_dir, kind):
-    return selector_histogram(L.gaps_of(toks(spark, sf_dir, kind)))
+    return selector_histogram(gaps_of(spark, sf_dir, kind))
 
 
 @query("size_selector_huffman")
 @each_collection(*SIZED)
 def size_selector_huffman(spark, sf_dir, kind):
     """Total bits with one Huffman selector code for all entries; selectors and offsets apart."""
-    counts = {r.symbol: r.n for r in selector_histogram(L.gaps_of(toks(spark, sf_dir, kind))).collect()}  # 64 rows at most
+    counts = {r.symbol: r.n for r in selector_histogram(gaps_of(spark, sf_dir, kind)).collect()}  # 64 rows at most
     codes = canonical_codes(code_lengths(counts)) if counts else {}
     selectors, offsets = sum(n * len(codes[s]) for s, n in counts.items()), sum(n * s for s, n in counts.items())
     row = spark.createDataFrame([(selectors, offsets, selectors + offsets)], "selector_bits bigint, offset_bits bigint, nbits bigint")
@@ -250,7 +273,7 @@ def size_selector_huffman(spark, sf_dir, kind):
 @query("freq_code_ablation", over(SIZED, R.POST, f"select count(*) as n_post, {big('sum(' + R.gamma('f') + ')')} as gamma, {big('sum(' + R.delta('f') + ')')} as delta, {big('sum(f)')} as unary, {big('sum(' + R.golomb('f', '2') + ')')} as golomb_2 from post"))
 @each_collection(*SIZED)
 def freq_code_ablation(spark, sf_dir, kind):
-    post = I.invert(toks(spark, sf_dir, kind), "freq")
+    post = postings_of(spark, sf_dir, kind)
     return post.agg(F.count("*").alias("n_post"), L.total("gamma", C.bits_gamma("f")), L.total("delta", C.bits_delta("f")), L.total("unary", C.bits_unary("f")), L.total("golomb_2", C.bits_golomb("f", 2)))
 
 
@@ -271,7 +294,7 @@ def position_key(name: str, how: str, cap: bool = False):
     @query(name, sized_sql(_POS + (_CAPPED if cap else _GLOBAL), _POS_BITS[how]))
     @each_collection(*SIZED)
     def run(spark, sf_dir, kind):
-        row = L.position_bits(toks(spark, sf_dir, kind), cap)[how]
+        row = L.position_bits(toks(spark, sf_dir, kind), cap, place_gaps(spark, sf_dir, kind), postings_of(spark, sf_dir, kind))[how]
         return sized(spark, sf_dir, kind, row.select((F.col("body") + F.col("stored")).alias("nbits")))
 
     return run
@@ -293,7 +316,7 @@ _WORD_BITS = f"select (select {_BODY} from wg join ws using (term)) + (select {b
 @query("size_word_level", sized_sql(_WORD, _WORD_BITS))
 @each_collection(*SIZED)
 def size_word_level(spark, sf_dir, kind):
-    row = L.word_level_bits(toks(spark, sf_dir, kind))
+    row = L.scaled_bits(word_gaps(spark, sf_dir, kind), toks(spark, sf_dir, kind).agg(F.count("*").alias("n")), ["term"])
     return sized(spark, sf_dir, kind, row.select((F.col("body") + F.col("parameters")).alias("nbits")))
 
 
@@ -309,7 +332,7 @@ _LAYOUT_ROWS = " union all ".join(f"select '{k}' as layout, cast({e} as bigint)
 @query("size_layouts", over(("R-DOC", "R-P88"), _LAYOUTS, f"select layout, nbits, nbits * 10000 // (n_bytes * 8) as pct_x100 from ({_LAYOUT_ROWS}), byt"))
 @each_collection("R-DOC", "R-P88")
 def size_layouts(spark, sf_dir, kind):
-    return sized(spark, sf_dir, kind, L.layout_bits(toks(spark, sf_dir, kind), n_records(spark, sf_dir, kind)))
+    return sized(spark, sf_dir, kind, L.layout_bits(toks(spark, sf_dir, kind), n_records(spark, sf_dir, kind), gaps_of(spark, sf_dir, kind), place_gaps(spark, sf_dir, kind), word_gaps(spark, sf_dir, kind)))
 
 
 @query("length_table_bits", over(SIZED, R.LENGTHS, f"select count(*) as n, {big('sum(' + R.gamma('n_words') + ')')} as gamma, {big('sum(' + R.delta('n_words') + ')')} as delta, {big('sum(' + R.golomb('n_words', '(w // (select count(*) from len))') + ')')} as golomb from len, wtot"))
@@ -364,7 +387,7 @@ _BUDGET = ", bc as (select cf, sum(strlen(term) + 13) as b from vocab group by c
 @query("vocab_budget", " union all ".join(f"select cast({m} as bigint) as budget, * from (" + one("R-CONV", R.POST + R.VOCAB + _BUDGET.format(m), "select in_memory, count(*) as words, cast(sum(strlen(term) + 13) as bigint) as nbytes, cast(sum(cf) as bigint) as occurrences, cast(sum(cf * case when in_memory then 1 else 2 end) as bigint) as accesses from vocab join bk using (cf) group by in_memory") + ")" for m in (0, BUDGET, 1 << 40)))
 def vocab_budget(spark, sf_dir):
     """Words held in memory within a budget and the others on disc; accesses when each occurrence is asked for once."""
-    vocab, parts = kept(I.vocabulary(I.invert(toks(spark, sf_dir, "R-CONV"))), "vocab"), []
+    vocab, parts = kept(I.vocabulary(postings_of(spark, sf_dir, "R-CONV")), "vocab"), []
     for m in (0, BUDGET, 1 << 40):
         v = within_budget(vocab, m)
         row = v.groupBy("in_memory").agg(F.count("*").alias("words"), F.sum(F.octet_length("term") + ROW_BYTES).cast("bigint").alias("nbytes"), F.sum("cf").alias("occurrences"), F.sum(F.col("cf") * F.when(F.col("in_memory"), 1).otherwise(2)).alias("accesses"))
@@ -385,14 +408,14 @@ def front_coded(vocab: DataFrame) -> DataFrame:
 
 @query("vocab_front_coded", one("R-CONV", R.POST + R.VOCAB + ", fw as (select term, coalesce(lag(encode(term)) over (partition by substr(term, 1, 1) order by encode(term)), encode('')) as eb, coalesce(lag(term) over (partition by substr(term, 1, 1) order by encode(term)), '') as before from vocab), fs as (select term, cast(len(list_filter(range(1, 1 + least(length(term), length(before))), lambda i: substr(term, 1, i) = substr(before, 1, i))) as integer) as shared from fw)", "select term, shared, substr(term, shared + 1) as suffix from fs"))
 def vocab_front_coded(spark, sf_dir):
-    return front_coded(I.vocabulary(I.invert(toks(spark, sf_dir, "R-CONV")))).select("term", "shared", "suffix")
+    return front_coded(I.vocabulary(postings_of(spark, sf_dir, "R-CONV"))).select("term", "shared", "suffix")
 
 
 @query("vocab_front_coded_bytes", over(SIZED, R.POST + R.VOCAB + ", fw as (select term, coalesce(lag(term) over (partition by substr(term, 1, 1) order by encode(term)), '') as before from vocab), fs as (select term, len(list_filter(range(1, 1 + least(length(term), length(before))), lambda i: substr(term, 1, i) = substr(before, 1, i))) as shared from fw)", "select count(*) as words, cast(sum(strlen(term)) as bigint) as string_bytes, cast(sum(strlen(substr(term, cast(shared as integer) + 1)) + 1) as bigint) as coded_bytes from fs"))
 @each_collection(*SIZED)
 def vocab_front_coded_bytes(spark, sf_dir, kind):
     """Bytes of the words' strings, and of their suffixes with a byte for what is shared."""
-    coded = front_coded(I.vocabulary(I.invert(toks(spark, sf_dir, kind))))
+    coded = front_coded(I.vocabulary(postings_of(spark, sf_dir, kind)))
     return coded.agg(F.count("*").alias("words"), F.sum(F.octet_length("term")).cast("bigint").alias("string_bytes"), F.sum(F.octet_length("suffix") + 1).cast("bigint").alias("coded_bytes"))
 
 
@@ -423,7 +446,7 @@ def capabilities(spark, sf_dir):
 @query("bits_per_posting", over(SIZED, R.GAPS + SCALE, f"select count(*) as n_post, ((select {_BODY} from gap join sc using (term)) + (select {big('sum(' + R.gamma('q') + ')')} from sc) + {big('sum(' + R.gamma('f') + ')')}) * 1000 // count(*) as milli_bits from gap"))
 @each_collection(*SIZED)
 def bits_per_posting(spark, sf_dir, kind):
-    gaps = L.gaps_of(toks(spark, sf_dir, kind))
+    gaps = gaps_of(spark, sf_dir, kind)
     row = L.scaled_bits(gaps, n_records(spark, sf_dir, kind), ["term", "seg"]).crossJoin(gaps.agg(F.count("*").alias("n_post"), L.total("freq", C.bits_gamma("f"))))
     return row.select("n_post", C.div((F.col("body") + F.col("parameters") + F.col("freq")) * 1000, F.col("n_post")).alias("milli_bits"))
 
@@ -433,7 +456,7 @@ _ENTRY = R.GAPS + SCALE + f", ent as (select term, count(*) as n_post, cast(sum(
 
 def entry_bits(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
     """(term, n_post, cf, nbits) of record-level entries under the scaled vector."""
-    gaps = L.gaps_of(toks(spark, sf_dir, kind))
+    gaps = gaps_of(spark, sf_dir, kind)
     m = L.medians(gaps, ["term"]).select("term", "median").crossJoin(F.broadcast(n_records(spark, sf_dir, kind))).select("term", C.quantise_b("n", "median").alias("b"), C.scale_quotient("n", "median").alias("q"))
     return gaps.join(m, "term").groupBy("term").agg(F.count("*").alias("n_post"), F.sum("f").cast("bigint").alias("cf"), (F.sum(C.bits_scaled("gap", "b")) + C.bits_gamma(F.max("q"))).cast("bigint").alias("nbits"))
 
@@ -479,7 +502,7 @@ _STOP = ", stop as (select term from tok group by term order by count(*) desc, t
 @query("fold_stop_savings", over(("R-P88",), _STOP, " union all ".join([_variant_sql("kept", "select * from tok"), _variant_sql("folded", "select rec, pos, lower(term) as term from tok"), _variant_sql("stopped", "select * from tok where term not in (select term from stop)")])))
 @each_collection("R-P88")
 def fold_stop_savings(spark, sf_dir, kind):
-    records = records_from(spark, sf_dir, kind)
+    records = recs(spark, sf_dir, kind)
     plain = tokens(records)
     stop = plain.groupBy("term").agg(F.count("*").alias("cf")).orderBy(F.col("cf").desc(), "term").limit(10)
     parts = []
@@ -494,7 +517,7 @@ def fold_stop_savings(spark, sf_dir, kind):
 def suppress_common_positions(spark, sf_dir, kind):
     t = toks(spark, sf_dir, kind)
     top = t.groupBy("term").agg(F.count("*").alias("cf")).orderBy(F.col("cf").desc(), "term").limit(5).select("term", F.lit(True).alias("common"))
-    gaps = L.position_gaps(t).join(F.broadcast(top), "term", "left")
+    gaps = place_gaps(spark, sf_dir, kind).join(F.broadcast(top), "term", "left")
     return gaps.agg(L.total("all_bits", C.bits_delta("gap")), L.total("kept_bits", F.when(F.col("common").isNull(), C.bits_delta("gap"))), F.count("common").alias("dropped"))
 
 
@@ -506,12 +529,12 @@ def suppress_common_positions(spark, sf_dir, kind):
     + f", g as (select how, term, new_rec - coalesce(lag(new_rec) over (partition by how, term order by new_rec), 0) as gap from p join o using (rec)), os as (select how, term, greatest(n // quantile_disc(gap, 0.5), 1) as q, greatest(n // greatest(n // quantile_disc(gap, 0.5), 1), 1) as b from g, nrec group by how, term, n), ob as (select how, {big('sum(' + R.scaled('gap', 'b') + ')')} as body from g join os using (how, term) group by how), oq as (select how, {big('sum(' + R.gamma('q') + ')')} as sent from os group by how) select how, {big('sum(' + R.gamma('gap') + ')')} as gamma, {big('sum(' + R.delta('gap') + ')')} as delta, any_value(body + sent) as scaled from g join ob using (how) join oq using (how) group by how",
 )
 def order_ablation(spark, sf_dir):
-    records = records_from(spark, sf_dir, "R-DOC")
+    records = recs(spark, sf_dir, "R-DOC")
     extra = read(spark, sf_dir, "documents", "doc_id", "lang", "source").withColumnRenamed("doc_id", "src_id")
-    posts, n, parts = kept(I.invert(tokens(records), "record"), "postings"), records.agg(F.count("*").alias("n")), []
+    posts, n, parts = postings_of(spark, sf_dir, "R-DOC").select("term", "rec"), records.agg(F.count("*").alias("n")), []
     for how in ("natural", "clustered", "random"):
         moved = posts.join(record_order(records, extra, how), "rec").select("term", F.col("new_rec").alias("rec"))
-        gaps = kept(I.to_gaps(moved, ["term"], "rec"), "gaps")
+        gaps = kept(I.split_gaps(moved, ["term"], "rec"), "gaps")
         scaled = L.scaled_bits(gaps, n, ["term"]).select((F.col("body") + F.col("parameters")).alias("scaled"))
         parts.append(gaps.agg(L.total("gamma", C.bits_gamma("gap")), L.total("delta", C.bits_delta("gap"))).crossJoin(scaled).select(F.lit(how).alias("how"), "*"))
     return reduce(DataFrame.union, parts)
@@ -524,7 +547,7 @@ def _entropy_sql(table: str, value: str) -> str:
 @query("entropy_bounds", over(SIZED, R.GAPS, f"select {_entropy_sql('gap', 'gap')} as gap_bits, {_entropy_sql('gap', 'f')} as freq_bits, {_entropy_sql('gap', R.flog2('gap'))} as selector_bits"))
 @each_collection(*SIZED)
 def entropy_bounds(spark, sf_dir, kind):
-    gaps = L.gaps_of(toks(spark, sf_dir, kind)).withColumn("k", C.flog2("gap"))
+    gaps = gaps_of(spark, sf_dir, kind).withColumn("k", C.flog2("gap"))
     n = gaps.agg(F.count("*").alias("t"))
     parts = [gaps.groupBy(c).agg(F.count("*").alias("n")).crossJoin(F.broadcast(n)).agg(F.round(F.sum(C.entropy_bits("n", "t"))).cast("bigint").alias(to)) for c, to in (("gap", "gap_bits"), ("f", "freq_bits"), ("k", "selector_bits"))]
     return reduce(DataFrame.crossJoin, parts)
@@ -533,18 +556,17 @@ def entropy_bounds(spark, sf_dir, kind):
 @query("freq_profile", over(SIZED, R.POST, "select count(*) as n_post, count(*) filter (where f = 1) as ones, cast(sum(f) as bigint) * 1000 // count(*) as mean_milli from post"))
 @each_collection(*SIZED)
 def freq_profile(spark, sf_dir, kind):
-    return I.invert(toks(spark, sf_dir, kind), "freq").agg(F.count("*").alias("n_post"), F.count_if(F.col("f") == 1).alias("ones"), C.div(F.sum("f") * 1000, F.count("*")).alias("mean_milli"))
+    return postings_of(spark, sf_dir, kind).agg(F.count("*").alias("n_post"), F.count_if(F.col("f") == 1).alias("ones"), C.div(F.sum("f") * 1000, F.count("*")).alias("mean_milli"))
 
 
 @query("text_plus_index", over(("R-DOC",), R.GAPS + SCALE, f"select {_entropy_sql('tok', 'term')} as word_bits, {_entropy_sql('''(select unnest(regexp_split_to_array(text, '[\\p{L}\\p{N}]+')) as sep from src)'''.replace(chr(92)*2, chr(92)), 'sep')} as separator_bits, (select {_BODY} from gap join sc using (term)) + (select {big('sum(' + R.gamma('q') + ')')} from sc) as index_bits, n_bytes from byt"))
 @each_collection("R-DOC")
 def text_plus_index(spark, sf_dir, kind):
     """Bits of a zero-order model of words and separators, and of a record-level index."""
-    c = collection(spark, sf_dir, kind)
-    seps = c.records.filter("text is not null").select(F.explode(F.split("text", r"[\p{L}\p{N}]+")).alias("sep"))
+    words, seps = toks(spark, sf_dir, kind), recs(spark, sf_dir, kind).filter("text is not null").select(F.explode(F.split("text", r"[\p{L}\p{N}]+")).alias("sep"))
     parts = []
-    for rows, col, to in ((c.tokens, "term", "word_bits"), (seps, "sep", "separator_bits")):
+    for rows, col, to in ((words, "term", "word_bits"), (seps, "sep", "separator_bits")):
         counts = rows.groupBy(col).agg(F.count("*").alias("n"))
         parts.append(counts.crossJoin(F.broadcast(rows.agg(F.count("*").alias("t")))).agg(F.round(F.sum(C.entropy_bits("n", "t"))).cast("bigint").alias(to)))
-    index = L.scaled_bits(L.gaps_of(c.tokens), n_records(spark, sf_dir, kind), ["term", "seg"]).select((F.col("body") + F.col("parameters")).alias("index_bits"))
+    index = L.scaled_bits(gaps_of(spark, sf_dir, kind), n_records(spark, sf_dir, kind), ["term", "seg"]).select((F.col("body") + F.col("parameters")).alias("index_bits"))
     return reduce(DataFrame.crossJoin, [*parts, index, text_bytes(spark, sf_dir, kind)])

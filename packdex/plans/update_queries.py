@@ -8,19 +8,16 @@ from pyspark.sql import functions as F
 from packdex.functions import codes as C
 from packdex.operators import blocks as B
 from packdex.operators import invert as I
-from packdex.operators import layouts as L
-from packdex.operators.records import records_from
 from packdex.operators.search import union_all
 from packdex.plans import registry as R
 from packdex.plans.registry import big, one, query
-from packdex.plans.size_queries import toks
+from packdex.plans.size_queries import gaps_of, postings_of, recs, toks
 from packdex.sources.live_index import LiveIndex
 from packdex.sources.storage import fresh_path, kept
 from packdex.sources.tables import read
 from packdex.streaming import ingest as T
 
 KIND = "R-P88"
-_RECORDS = R.POST
 
 # --- updates -----------------------------------------------------------------
 
@@ -31,7 +28,7 @@ def _rows(postings: DataFrame) -> DataFrame:
 
 def in_batches(spark, sf_dir, kind: str, parts: int = 3) -> LiveIndex:
     """A live index of a collection whose records came in so many batches, in order of their numbers."""
-    records = kept(records_from(spark, sf_dir, kind), "records")
+    records = recs(spark, sf_dir, kind)
     n, live = records.count(), LiveIndex(spark, fresh_path(spark, "live"))
     for k in range(parts):
         live.apply(records.filter((F.col("rec") > n * k // parts) & (F.col("rec") <= n * (k + 1) // parts)), batch_id=k)
@@ -59,7 +56,7 @@ _CHANGED = ", ch as (select doc_id, case when (doc_id + 1) % 11 = 0 then coalesc
 
 def changed(spark, sf_dir) -> LiveIndex:
     """The index of whole documents, of which each eleventh then takes the text of the next, under a new number."""
-    records = kept(records_from(spark, sf_dir, "R-DOC"), "records")
+    records = recs(spark, sf_dir, "R-DOC")
     live = LiveIndex(spark, fresh_path(spark, "live"))
     live.apply(records)
     hit = records.filter("rec % 11 = 0").select("rec", "src_id", F.col("text").alias("own"))
@@ -91,7 +88,7 @@ BLOCK = 512
 
 def entry_bytes(spark, sf_dir, kind: str) -> DataFrame:
     """(term, nbytes) of record-level entries in delta."""
-    return L.gaps_of(toks(spark, sf_dir, kind)).groupBy("term").agg(C.div(F.sum(C.bits_delta("gap")) + 7, F.lit(8)).alias("nbytes"))
+    return gaps_of(spark, sf_dir, kind).groupBy("term").agg(C.div(F.sum(C.bits_delta("gap")) + 7, F.lit(8)).alias("nbytes"))
 
 
 @query("block_pack", one(KIND, _BYTES, f"select term, shard, block_no, off from (with recursive o as (select term, nbytes + {B.DIRECTORY} as size, cast('0x' || substr(md5(term), 1, 2) as integer) as shard from ent where nbytes + {B.DIRECTORY} <= {BLOCK}), s as (select *, row_number() over (partition by shard order by term) as i from o), w as (select term, shard, i, cast(0 as bigint) as block_no, cast(0 as bigint) as off, cast(size as bigint) as used from s where i = 1 union all select s.term, s.shard, s.i, case when w.used + s.size > {BLOCK} then w.block_no + 1 else w.block_no end, case when w.used + s.size > {BLOCK} then 0 else w.used end, case when w.used + s.size > {BLOCK} then s.size else w.used + s.size end from w join s on s.shard = w.shard and s.i = w.i + 1) select * from w)"))
@@ -114,14 +111,14 @@ SETTINGS = tuple((b, t, last) for b in (512, 1024, 2048) for t in (0.0, 0.02, 0.
 @query("block_utilisation")
 def block_utilisation(spark, sf_dir):
     """Use of blocks, free lists and accesses as entries grow by batches of 100 records, by block size, tolerance and buffering."""
-    sizes = kept(B.sizes_by_batch(L.gaps_of(toks(spark, sf_dir, KIND)), 100), "sizes")
+    sizes = kept(B.sizes_by_batch(gaps_of(spark, sf_dir, KIND), 100), "sizes")
     return B.simulate(sizes, SETTINGS, shards=16)
 
 
 @query("move_bytes", one(KIND, R.POST, "select cast(b as bigint) as block_bytes, cast(k as bigint) as batch, count(distinct (term, (rec - 1) // k)) as updates, count(distinct (term, (rec - 1) // k)) * (b // 2) as moved from post, (values (1024), (32768), (65536)) x(b), (values (1), (100)) y(k) group by b, k"))
 def move_bytes(spark, sf_dir):
     """Bytes moved in memory when an update moves half a block, by block size and by how records come in."""
-    post, parts = kept(I.invert(toks(spark, sf_dir, KIND), "record"), "postings"), []
+    post, parts = postings_of(spark, sf_dir, KIND), []
     for k in (1, 100):
         n = post.select("term", C.div(F.col("rec") - 1, F.lit(k)).alias("b")).distinct().agg(F.count("*").alias("updates"))
         for b in (1024, 32768, 65536):
@@ -151,7 +148,7 @@ def stream_file_sink(spark, sf_dir):
 @query("stream_ingest", one("R-DOC", R.POST, "select term, rec, f from post"))
 def stream_ingest(spark, sf_dir):
     """An index fed by a stream of files of documents, a batch for each file: the postings of one built at once."""
-    docs = records_from(spark, sf_dir, "R-DOC").select(F.lit("insert").alias("op"), "rec", "text")
+    docs = recs(spark, sf_dir, "R-DOC").select(F.lit("insert").alias("op"), "rec", "text")
     folder = fresh_path(spark, "changes")
     files = docs.repartitionByRange(3, "rec")
     files.write.parquet(folder)

@@ -39,3 +39,14 @@ def kept(df: DataFrame, what: str) -> DataFrame:
     path = fresh_path(df.sparkSession, what)
     df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+_ONCE: dict[tuple, DataFrame] = {}
+
+
+def once(spark: SparkSession, what: str, sf_dir: str, kind: str, build) -> DataFrame:
+    """A staging table of a collection, written by the first query of a session that needs it and read by the others."""
+    key = (spark.sparkContext.applicationId, what, sf_dir, kind)
+    if key not in _ONCE:
+        _ONCE[key] = kept(build(), f"{what}-{kind}")
+    return _ONCE[key]

@@ -67,9 +67,9 @@ def test_empty_index(spark, tmp_path):
 
 
 def test_selector_bits_like_brute_force(spark):
-    from packdex.plans.size_queries import L, toks
+    from packdex.plans.size_queries import gaps_of
 
-    gaps = L.gaps_of(toks(spark, SF, "R-CONV"))
+    gaps = gaps_of(spark, SF, "R-CONV")
     values = [r.gap for r in gaps.select("gap").collect()]
     counts = {}
     for v in values:
