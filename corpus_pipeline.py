@@ -1,7 +1,13 @@
-"""A corpus pipeline: quality, language, fuzzy line dedup, near-dedup, packing. Each stage is written and read again."""
+"""A corpus pipeline: quality, language, fuzzy line dedup, near-dedup, packing. Each stage is written and read again.
+
+All stages take null and empty texts, null and repeated ids, empty tables and further columns: a null text is scored as an
+empty one, has no language and goes with the second stage; a row with a null id keeps its lines and is no copy of another;
+rows that repeat an id share the fate of their lines and copies. An empty table gives no rows.
+"""
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from packdex import _tokenizer_assets
@@ -30,8 +36,9 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with one occurrence of each group of similar lines; n_chars follows the text."""
-    done = line_dedup.dedup_lines(docs)
-    n_chars = F.when(F.col("n_removed") > 0, F.length("text").cast("bigint")).otherwise(F.col("n_chars"))
+    lines, removed = (f"__{x}_{uuid.uuid4().hex}" for x in ("lines", "removed"))
+    done = line_dedup.dedup_lines(docs, n_lines_col=lines, n_removed_col=removed)
+    n_chars = F.when(F.col(removed) > 0, F.length("text").cast("bigint")).otherwise(F.col("n_chars"))
     return done.withColumn("n_chars", n_chars).select(*docs.columns)
 
 
