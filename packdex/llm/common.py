@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import os
+import atexit
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -23,6 +24,10 @@ def table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
     return df.select(*cols) if cols else df
 
 
+#: The temporary folder of a local session, which goes with the process.
+_LOCAL: list[str] = []
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one in local mode."""
     named = spark.conf.get("spark.checkpoint.dir", None)
@@ -32,7 +37,10 @@ def shared_dir(spark: SparkSession) -> str:
             return held.get()
         if not spark.sparkContext.master.startswith("local["):
             raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
-        named = "file://" + tempfile.mkdtemp(prefix="packdex-")
+        if not _LOCAL:
+            _LOCAL.append(tempfile.mkdtemp(prefix="packdex-"))
+            atexit.register(shutil.rmtree, _LOCAL[0], ignore_errors=True)
+        named = "file://" + _LOCAL[0]
     if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
         spark.sparkContext.setCheckpointDir(named)
     return named

@@ -29,26 +29,55 @@ CHUNK_BYTES = 24 << 20
 OWNERS = 4096
 LIMIT = 2048
 
-#: The vocabulary's own split, a fixed value: contractions, runs of letters, single digits, runs of other marks.
-SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+#: Stands between packed pre-tokens: half a surrogate, which no text of Spark has.
+BETWEEN = "\ud800"
+
+#: What a vocabulary's file does before its own split, if pre-tokens can be counted apart: a fixed value of such files.
+NORMALIZERS = ({"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"})
+
+
+def split_of(held: dict) -> str | None:
+    """The pattern whose matches a vocabulary's file takes as pre-tokens, each turned to bytes by itself; None for other files."""
+    normal, pre = held.get("normalizer") or {}, held.get("pre_tokenizer") or {}
+    steps = pre.get("pretokenizers") or []
+    if tuple(normal.get("normalizers") or ()) != NORMALIZERS or [x.get("type") for x in steps] != ["Split", "ByteLevel"]:
+        return None
+    split, raw = steps
+    plain = split.get("invert") and split.get("behavior") == "Removed" and not raw.get("add_prefix_space") and not raw.get("use_regex")
+    return split.get("pattern", {}).get("Regex") if plain else None
 
 
 class PreTokens:
-    """What a tokenizers file does to a text before its merges, and the pieces of a pre-token."""
+    """What a tokenizers file does to a text before its merges, and the pieces of a pre-token.
+
+    A file of another kind than ``split_of`` knows has whole texts as pre-tokens: right, but without much to share.
+    """
 
     def __init__(self, path: str):
+        import json
+
         from tokenizers import Tokenizer
         from tokenizers.pre_tokenizers import ByteLevel
 
+        with open(path, encoding="utf-8") as f:
+            pattern = split_of(json.load(f))
+        self.pattern = regex.compile(pattern) if pattern else None
         self.whole = Tokenizer.from_file(path)
         self.alone = Tokenizer.from_file(path)
-        self.alone.normalizer = None
-        self.alone.pre_tokenizer = ByteLevel(add_prefix_space=False, use_regex=False)
+        self.whole.no_truncation()
+        self.whole.no_padding()
+        if self.pattern:
+            self.alone.normalizer = None
+            self.alone.pre_tokenizer = ByteLevel(add_prefix_space=False, use_regex=False)
+        self.alone.no_truncation()
+        self.alone.no_padding()
         added = [x.content for x in self.whole.get_added_tokens_decoder().values()]
         self.special = regex.compile("(" + "|".join(map(regex.escape, sorted(added, key=len, reverse=True))) + ")") if added else None
 
     def frequencies(self, text: str) -> tuple[Counter, int]:
         """Pre-tokens of a text with their counts, and the number of special strings in it."""
+        if self.pattern is None:
+            return Counter([text] if text else []), 0
         parts, specials = [text], 0
         if self.special and self.special.search(text):
             parts = self.special.split(text)
@@ -57,7 +86,7 @@ class PreTokens:
         for part in parts:
             try:
                 part.encode("latin-1")
-                out.update(SPLIT.findall(part.lower()))  # such a text is composed already
+                out.update(self.pattern.findall(part.lower()))  # such a text is composed already
             except UnicodeEncodeError:
                 out.update(w for w, _ in self.split(part))
         return out, specials
@@ -85,7 +114,7 @@ _PARTS = "chunk bigint, payload binary, ids array<{0}>, own array<bigint>, bytes
 
 def _packed(*arrays: np.ndarray, words: list[str] | None = None) -> bytes:
     head = np.array([len(x) for x in arrays], "<u4").tobytes()
-    return zstandard.compress(head + b"".join(x.tobytes() for x in arrays) + ("\n".join(words).encode("utf-8", "surrogatepass") if words is not None else b""), 3)
+    return zstandard.compress(head + b"".join(x.tobytes() for x in arrays) + (BETWEEN.join(words).encode("utf-8", "surrogatepass") if words is not None else b""), 3)
 
 
 def _unpacked(raw: bytes, *types: str) -> tuple[list[np.ndarray], bytes]:
@@ -162,7 +191,7 @@ def count_tokens(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_
                     sums.append(None)
                     continue
                 (each, of, times), names = _unpacked(raw, "<u4", "<u4", "<u4")
-                names = names.decode("utf-8", "surrogatepass").split("\n")
+                names = names.decode("utf-8", "surrogatepass").split(BETWEEN)
                 new = [w for w in names if w not in pieces]
                 pieces.update(zip(new, tokens.pieces(new)))
                 n = np.repeat(np.fromiter(map(pieces.__getitem__, names), np.int64, len(names)), each) * times

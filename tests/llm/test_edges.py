@@ -47,6 +47,10 @@ def test_token_counts(docs, none):
     got = [tuple(r) for r in token_counts.count_tokens(docs, WORDS).collect()]
     assert by_id(got) == by_id((k, len((x or "").encode()), n, n > 2048) for k, x in ROWS for n in [len(t.encode(x or "", add_special_tokens=False).ids)])
     assert token_counts.count_tokens(none, WORDS).count() == 0
+    # A file that splits in another way: whole texts are counted.
+    u = Tokenizer.from_file(JSON)
+    assert token_counts.pre_tokens(JSON).pattern is None and token_counts.pre_tokens(WORDS).pattern is not None
+    assert by_id((r.doc_id, r.n_tokens) for r in token_counts.count_tokens(docs, JSON).collect()) == by_id((k, len(u.encode(x or "", add_special_tokens=False).ids)) for k, x in ROWS)
 
 
 def test_packing_ids_like_the_library(docs, none):
