@@ -534,6 +534,12 @@ _TRUTH = ", tr as (select item_id as qid, ord.rec from benchmark b join ord on c
 _QUALITY = ", ".join(f"top_{v} as ({_ranked_sql(v)})" for v in K.LEVELS)
 
 
+@query("record_weights", one("R-DOC", _WEIGHTS, "select rec, weight from heavy"))
+def record_weight_table(spark, sf_dir):
+    """Lengths of records as sums of their words' weights."""
+    return record_weights(Index(spark, sf_dir, "R-DOC"))
+
+
 @query("rank_quality", one("R-DOC", _WEIGHTS + _TRUTH + ", " + _QUALITY, " union all ".join(f"select '{v}' as level, count(*) as n_queries, cast(sum(relevant) as bigint) as relevant, cast(sum(coalesce(found, 0)) as bigint) as found, cast(sum(coalesce(1000 // first, 0)) as bigint) as rr_milli from (select qid, count(*) as relevant from tr group by qid) left join (select qid, count(*) as found, min(rank) as first from top_{v} join tr using (qid, rec) group by qid) using (qid)" for v in K.LEVELS)))
 def rank_quality(spark, sf_dir):
     known = truth(spark, sf_dir)
