@@ -46,6 +46,22 @@ def narrowing(postings: DataFrame, steps: DataFrame) -> DataFrame:
     return hits.groupBy("qid", "rec", "n").agg(F.bit_or(F.expr("shiftleft(1L, step - 1)")).alias("met"))
 
 
+def resolved(index, queries: DataFrame, order: str = "rising") -> dict[int, list[tuple[str, int]]] | None:
+    """Each query's distinct words with their f_t in the order of fetching, on the driver: rows of the vocabulary for those words only.
+
+    None if the set has more than ``index.pushed`` rows. A query with a word that the vocabulary lacks is left out.
+    """
+    rows = queries.select("qid", "i", "term").limit(index.pushed + 1).collect()
+    if len(rows) > index.pushed:
+        return None
+    f_t = {r.term: r.f_t for r in index.vocab.filter(F.col("term").isin(sorted({r.term for r in rows}))).select("term", "f_t").collect()}
+    out: dict[int, dict[str, int]] = {}
+    for r in sorted(rows, key=lambda r: r.i):
+        out.setdefault(r.qid, {}).setdefault(r.term, f_t.get(r.term, 0))
+    how = {"rising": lambda w: (w[1], w[0]), "falling": lambda w: (-w[1], w[0]), "query": lambda w: 0}[order]
+    return {q: sorted(words.items(), key=how) for q, words in out.items() if all(words.values())}
+
+
 def conjunction(index, queries: DataFrame, order: str = "rising", threshold: int = 0, cost: bool = False, per_record: int = 1, one_pass: int = ONE_PASS) -> tuple[DataFrame, DataFrame]:
     """Answers (qid, rec) of conjunctions on a stored index, and what each took: (qid, entries, stopped, candidates).
 
@@ -53,43 +69,53 @@ def conjunction(index, queries: DataFrame, order: str = "rising", threshold: int
     a candidate are read. A query stops when ``threshold`` candidates or fewer are left, or with ``cost`` when fetching
     them, at ``per_record`` accesses each, takes no more than the entries left; its candidates are fetched then, and false
     matches dropped. A word that the vocabulary lacks ends its query at no access. Queries whose entries have ``one_pass``
-    postings or fewer together, and that aren't to stop, are met in one aggregate instead.
+    postings or fewer together, and that aren't to stop, are met in one aggregate instead; so are all of a set too large to
+    be resolved on the driver.
     """
-    steps = kept(by_length(queries, index.vocab, order), "steps")
-    absent = steps.filter("f_t = 0").select("qid").distinct()
-    steps = steps.join(F.broadcast(absent), "qid", "left_anti")
-    sizes = F.broadcast(steps.groupBy("qid").agg(F.max("step").alias("n")))
-    steps = steps.join(sizes, "qid")
-    volume, most = steps.agg(F.coalesce(F.sum("f_t"), F.lit(0)), F.coalesce(F.max("step"), F.lit(0))).first()
-    if volume <= one_pass and not threshold and not cost:
-        found = narrowing(index.postings_of(steps, freq=False), steps.drop("n", "f_t")).filter(left_after(F.col("n"))).select("qid", "rec")
-        return found, steps.groupBy("qid").agg(F.count("*").alias("entries")).select("qid", "entries", F.lit(False).alias("stopped"), F.lit(0).cast("bigint").alias("candidates"))
-    first = steps.filter("step = 1")
-    left = kept(index.postings_of(first, freq=False).join(asked(first.select("qid", "term")), "term").select("qid", "rec"), "candidates")
-    state = kept(first.select("qid", "n", F.lit(1).alias("entries"), F.lit(False).alias("stopped"), F.lit(0).cast("bigint").alias("candidates")), "state")
-    for k in range(2, most + 1):
-        state = _stopping(state, left, threshold, cost, per_record)
-        now = kept(steps.filter(F.col("step") == k).join(F.broadcast(state.filter("not stopped").select("qid")), "qid", "left_semi").select("qid", "term"), "step")
-        running = left.join(F.broadcast(now.select("qid")), "qid", "left_semi")
-        parts = running.select("qid", segment("rec", index.shift).alias("seg")).distinct().join(F.broadcast(now), "qid").select("term", "seg").distinct()
-        entries = index.entries_of(now).join(asked(parts), ["term", "seg"], "left_semi")
-        hits = index.decoded(entries, freq=False).join(F.broadcast(now), "term").select("qid", "rec")
-        done = left.join(F.broadcast(now.select("qid")), "qid", "left_anti")
-        left = kept(running.join(hits, ["qid", "rec"], "left_semi").union(done), "candidates")
-        state = kept(state.join(F.broadcast(now.withColumnRenamed("term", "__t")), "qid", "left").select("qid", "n", (F.col("entries") + F.col("__t").isNotNull().cast("int")).alias("entries"), "stopped", "candidates"), "state")
-    halted = F.broadcast(state.filter("stopped").select("qid"))
-    checked = verify(left.join(halted, "qid", "left_semi"), index.records, queries)
-    return left.join(halted, "qid", "left_anti").union(checked), state.drop("n")
-
-
-def _stopping(state: DataFrame, left: DataFrame, threshold: int, cost: bool, per_record: int) -> DataFrame:
-    """``state`` with the queries that stop here marked, and the candidates that they have to fetch."""
-    counts = left.groupBy("qid").agg(F.count("*").alias("__n"))
-    n, words_left = F.coalesce("__n", F.lit(0)), F.col("n") - F.col("entries")
-    stop = (n * per_record <= words_left) if cost else (n <= threshold)
-    ends = ~F.col("stopped") & (words_left > 0) & (stop | (n == 0))
-    marked = state.join(F.broadcast(counts), "qid", "left")
-    return kept(marked.select("qid", "n", "entries", (F.col("stopped") | ends).alias("stopped"), F.when(ends, n).otherwise(F.col("candidates")).alias("candidates")), "state")
+    spark, plans = index.spark, resolved(index, queries, order)
+    schema = "qid " + queries.schema["qid"].dataType.simpleString()
+    if plans is None:
+        steps = kept(by_length(queries, index.vocab, order), "steps")
+        absent = steps.filter("f_t = 0").select("qid").distinct()
+        steps = steps.join(absent, "qid", "left_anti").select("qid", "step", "term")
+        found = narrowing(index.postings_of(steps, freq=False), steps).filter(left_after(F.col("n"))).select("qid", "rec")
+        return found, steps.groupBy("qid").agg(F.count("*").cast("int").alias("entries")).select("qid", "entries", F.lit(False).alias("stopped"), F.lit(0).cast("bigint").alias("candidates"))
+    log = {q: [len(words), False, 0] for q, words in plans.items()}
+    report = lambda: spark.createDataFrame([(q, *v) for q, v in log.items()], schema + ", entries int, stopped boolean, candidates bigint")
+    if sum(n for words in plans.values() for _, n in words) <= one_pass and not threshold and not cost:
+        steps = spark.createDataFrame([(q, k, t, len(words)) for q, words in plans.items() for k, (t, _) in enumerate(words, 1)], schema + ", step int, term string, n int")
+        hits = index.decoded(index.entries_for(t for words in plans.values() for t, _ in words), freq=False).join(F.broadcast(steps), "term")
+        met = hits.groupBy("qid", "rec", "n").agg(F.bit_or(F.expr("shiftleft(1L, step - 1)")).alias("met"))
+        return met.filter(left_after(F.col("n"))).select("qid", "rec"), report()
+    left = None
+    for k in range(max(map(len, plans.values()), default=0)):
+        if left is not None:
+            counts = {r.qid: r.n for r in left.groupBy("qid").agg(F.count("*").alias("n")).collect()} if threshold or cost else {}  # a row for each query
+            for q, words in plans.items():
+                if (threshold or cost) and len(words) > k and not log[q][1]:
+                    n, rest = counts.get(q, 0), len(words) - k
+                    if n == 0 or (n * per_record <= rest if cost else n <= threshold):
+                        log[q] = [k, True, n]
+        now = {q: words[k][0] for q, words in plans.items() if len(words) > k and not log[q][1]}
+        if not now:
+            break
+        asking = F.broadcast(spark.createDataFrame(list(now.items()), schema + ", term string"))
+        entries = index.entries_for(now.values())
+        if left is None:
+            left = kept(index.decoded(entries, freq=False).join(asking, "term").select("qid", "rec"), "candidates")
+            continue
+        running = left.join(asking, "qid")
+        parts = running.select("term", segment("rec", index.shift).alias("seg")).distinct()
+        hits = index.decoded(entries.join(parts, ["term", "seg"], "left_semi"), freq=False)
+        done = left.join(asking, "qid", "left_anti")
+        left = kept(running.join(hits, ["term", "rec"], "left_semi").select("qid", "rec").union(done), "candidates")
+    if left is None:
+        return spark.createDataFrame([], schema + ", rec bigint"), report()
+    halted = [(q,) for q, v in log.items() if v[1]]
+    if not halted:
+        return left, report()
+    ended = F.broadcast(spark.createDataFrame(halted, schema))
+    return left.join(ended, "qid", "left_anti").union(verify(left.join(ended, "qid", "left_semi"), index.records, queries)), report()
 
 
 def left_after(step) -> Column:

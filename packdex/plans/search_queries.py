@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -20,7 +21,7 @@ from packdex.plans.query_tree import parse_query
 from packdex.plans.registry import each_collection, one, over, query
 from packdex.plans.size_queries import SCALE, SIZED, n_records, postings_of, toks
 from packdex.sources.index_store import index_of
-from packdex.sources.storage import kept
+from packdex.sources.storage import kept, once
 from packdex.sources.tables import read
 
 KIND = "R-P88"
@@ -123,7 +124,7 @@ class Index:
     """What the searches of a registered query need: the stored index of a collection, written on first use."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, kind: str = KIND, **how):
-        self.index = index_of(spark, sf_dir, kind, **how)
+        self.index, self.sf_dir, self.kind = index_of(spark, sf_dir, kind, **how), sf_dir, kind
         self.records, self.vocab, self.lengths = self.index.records, self.index.vocab.select("term", "f_t", "cf"), self.index.lengths
         self.n = spark.createDataFrame([(self.index.n_records,)], "n bigint")
 
@@ -148,23 +149,32 @@ def drawn_words(x: Index) -> DataFrame:
     return tokens(x.index.fetch(chosen.select("rec"))).join(F.broadcast(chosen), "rec")
 
 
+def query_set(x: Index, name: str, build: Callable[[], DataFrame]) -> DataFrame:
+    """A query set, written once for a collection and a session."""
+    return once(x.index.spark, f"queries-{name}", x.sf_dir, x.kind, build)
+
+
 def and_set(x: Index) -> DataFrame:
     """(qid, i, term): 2 to 6 distinct words of each drawn record, by MD5."""
+    return query_set(x, "and", lambda: _and_set(x))
+
+
+def _and_set(x: Index) -> DataFrame:
     own = drawn_words(x).select("qid", "term").distinct()
     place = F.row_number().over(Window.partitionBy("qid").orderBy(F.md5(F.col("term").cast("binary")), "term"))
-    return kept(own.withColumn("i", place).filter(F.col("i") <= 2 + F.col("qid") % 5).select("qid", "i", "term"), "queries")
+    return own.withColumn("i", place).filter(F.col("i") <= 2 + F.col("qid") % 5).select("qid", "i", "term")
 
 
 def run_set(x: Index) -> DataFrame:
     """(qid, i, term): runs of 2 to 4 words from the third place of each drawn record."""
-    own = drawn_words(x).withColumn("i", F.col("pos") - 2)
-    return kept(own.filter((F.col("i") >= 1) & (F.col("i") <= 2 + F.col("qid") % 3)).select("qid", "i", "term"), "queries")
+    at = F.col("pos") - 2
+    return query_set(x, "runs", lambda: drawn_words(x).withColumn("i", at).filter((F.col("i") >= 1) & (F.col("i") <= 2 + F.col("qid") % 3)).select("qid", "i", "term"))
 
 
 def near_set(x: Index, k: int = 10) -> DataFrame:
     """(qid, a, b, k): the third and the eighth word of each drawn record."""
-    own = drawn_words(x).groupBy("qid")
-    return kept(own.agg(F.max(F.when(F.col("pos") == 3, F.col("term"))).alias("a"), F.max(F.when(F.col("pos") == 8, F.col("term"))).alias("b"), F.lit(k).alias("k")), "queries")
+    at = lambda p, name: F.max(F.when(F.col("pos") == p, F.col("term"))).alias(name)
+    return query_set(x, f"near{k}", lambda: drawn_words(x).groupBy("qid").agg(at(3, "a"), at(8, "b"), F.lit(k).alias("k")))
 
 
 _DRAWN = f", drawn as (select row_number() over (order by md5(cast(rec as varchar)), rec) as qid, rec from (select rec from tok group by rec having count(*) >= {LEAST_WORDS}) qualify qid <= {DRAWN})"

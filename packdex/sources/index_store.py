@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from bisect import bisect_left
+from collections.abc import Iterable
 from dataclasses import dataclass, replace
 from functools import cached_property
 
@@ -18,6 +20,8 @@ from packdex.sources.tables import ENTRIES
 
 #: Words of a query set up to which its files are picked by name and its words pushed to the scan.
 PUSHED_WORDS = 2_000
+#: Files of entries up to which the directory is held on the driver.
+DIRECTORY_FILES = 100_000
 #: Bytes of a row group: what a query of one word reads at least.
 GROUP_BYTES = 1 << 20
 
@@ -66,21 +70,37 @@ class StoredIndex:
         """The same index, of whose postings those of the records in ``tombstones`` (rec) are left out as they are read."""
         return replace(self, tombstones=tombstones)
 
-    def entries_of(self, words: DataFrame) -> DataFrame:
-        """The entries of the terms in ``words``: a few words are looked up in the directory and pushed to the scan."""
-        asked = words.select("term").distinct()
-        known = [r.term for r in asked.limit(PUSHED_WORDS + 1).collect()]
-        if len(known) > PUSHED_WORDS:
-            return self.entries.join(asked, "term", "left_semi")
+    @cached_property
+    def pushed(self) -> int:
+        """Rows of a query set up to which it is resolved on the driver."""
+        return PUSHED_WORDS
+
+    @cached_property
+    def _directory(self) -> list | None:
+        """The directory on the driver, if its files are few enough."""
+        rows = self.files.limit(DIRECTORY_FILES + 1).collect()
+        return rows if len(rows) <= DIRECTORY_FILES else None
+
+    def entries_for(self, terms: Iterable[str]) -> DataFrame:
+        """The entries of a few terms, which are looked up in the directory and pushed to the scan."""
+        known = sorted(set(terms))
         if not known:
             return self.entries.filter("false")
-        lows = F.array(*map(F.lit, sorted(known)))
-        held = F.exists(lows, lambda w: (w >= F.col("first_term")) & (w <= F.col("last_term")))
-        paths = [r.file for r in self.files.filter(held).select("file").collect()]
+        if self._directory is not None:
+            paths = [r.file for r in self._directory if (k := bisect_left(known, r.first_term)) < len(known) and known[k] <= r.last_term]
+        else:
+            held = F.exists(F.array(*map(F.lit, known)), lambda w: (w >= F.col("first_term")) & (w <= F.col("last_term")))
+            paths = [r.file for r in self.files.filter(held).select("file").collect()]
         if not paths:
             return self.entries.filter("false")
         return self.spark.read.schema(ENTRIES).parquet(*paths).filter(F.col("term").isin(known))
 
+    def entries_of(self, words: DataFrame) -> DataFrame:
+        """The entries of the terms in ``words``: by name if they are few, by a join otherwise."""
+        asked = words.select("term").distinct()
+        known = [r.term for r in asked.limit(PUSHED_WORDS + 1).collect()]
+        return self.entries.join(asked, "term", "left_semi") if len(known) > PUSHED_WORDS else self.entries_for(known)
+
     def decoded(self, entries: DataFrame, positions: bool = False, freq: bool = True, keep: tuple[str, ...] = ()) -> DataFrame:
         found = E.decode(entries, freq, positions, self.shift, self.selector, keep)
         return found if self.tombstones is None else found.join(self.tombstones, "rec", "left_anti").select(*found.columns)
