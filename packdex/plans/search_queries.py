@@ -21,7 +21,7 @@ from packdex.plans.query_tree import parse_query
 from packdex.plans.registry import each_collection, one, over, query
 from packdex.plans.size_queries import SCALE, SIZED, n_records, postings_of, toks
 from packdex.sources.index_store import index_of
-from packdex.sources.storage import kept, once
+from packdex.sources.storage import exists, kept, once
 from packdex.sources.tables import read
 
 KIND = "R-P88"
@@ -399,19 +399,15 @@ def pair_items(tokens: DataFrame) -> DataFrame:
 def stored_slices(x: Index, items: str, group: int = 1) -> tuple[DataFrame, DataFrame]:
     """(slices, width) of the collection's 'words' or 'pairs', stored with its index on first use."""
     path = f"{x.index.path}/slices-{items}-{group}"
-    if path not in _SLICED:
+    if not exists(x.index.spark, f"{path}/_SUCCESS"):
         rows = x.postings.select("rec", F.col("term").alias("item")) if items == "words" else pair_items(x.tokens)
         width = G.width_of(rows)
         width.coalesce(1).write.parquet(f"{path}-width")
         held = x.index.spark.read.parquet(f"{path}-width")
         G.build_slices(rows, held, group=group).repartitionByRange("slice").sortWithinPartitions("slice", "bucket").write.parquet(path)
-        _SLICED.add(path)
     return x.index.spark.read.parquet(path), x.index.spark.read.parquet(f"{path}-width")
 
 
-_SLICED: set[str] = set()
-
-
 @query("q_phrase_signature", one(KIND, _RUNS, "select * from seq"))
 def q_phrase_signature(spark, sf_dir):
     """Record-level entries, then two slices for each pair, then a scan of what is left."""
@@ -497,14 +493,11 @@ def ranked(spark: SparkSession, sf_dir: str, level: str) -> DataFrame:
 def record_weights(x: Index) -> DataFrame:
     """(rec, weight), stored with the index on first use: lengths in weights."""
     path = f"{x.index.path}/weights"
-    if path not in _WEIGHED:
+    if not exists(x.index.spark, f"{path}/_SUCCESS"):
         K.record_weights(x.postings, x.vocab, x.n).write.parquet(path)
-        _WEIGHED.add(path)
     return x.index.spark.read.parquet(path)
 
 
-_WEIGHED: set[str] = set()
-
 
 def _ranked_sql(level: str) -> str:
     return f"select qid, row_number() over (partition by qid order by score desc, rec) as rank, rec, score from ({_SCORES[level]}) qualify rank <= 10"

@@ -15,7 +15,7 @@ from packdex.functions.selector import fit_selector
 from packdex.operators import entries as E
 from packdex.operators.invert import cumulative_lengths, posting_gaps, record_lengths
 from packdex.operators.records import records_from, tokens
-from packdex.sources.storage import fresh_path
+from packdex.sources.storage import exists, fresh_path
 from packdex.sources.tables import ENTRIES
 
 #: Words of a query set up to which its files are picked by name and its words pushed to the scan.
@@ -130,9 +130,8 @@ class StoredIndex:
         return E.decode(found, False, False, self.shift if self.shift >= 40 else self.shift + 6).select("term", F.col("rec").alias("gpos"))
 
     def _word_level(self) -> None:
-        if self.path not in _WORD_LEVEL:
+        if not exists(self.spark, f"{self.path}/word_entries/_SUCCESS"):
             write_word_level(self)
-            _WORD_LEVEL.add(self.path)
 
     def fetch(self, recs: DataFrame) -> DataFrame:
         """``recs`` (rec, ...) with the records' stored text."""
@@ -161,7 +160,7 @@ def write_index(records: DataFrame, path: str, code: str = "scaled", pos_code: s
     out.write.option("parquet.block.size", GROUP_BYTES).option("parquet.bloom.filter.enabled#term", "true").parquet(f"{path}/entries")
     written = spark.read.schema(ENTRIES).parquet(f"{path}/entries")
     nbytes = F.octet_length("p_rec") + F.octet_length("p_freq") + F.coalesce(F.octet_length("p_pos"), F.lit(0))
-    written.groupBy("term").agg(F.sum("n_post").alias("f_t"), F.sum("n_occ").alias("cf"), F.sum(nbytes).alias("entry_bytes")).sortWithinPartitions("term").write.parquet(f"{path}/vocab")
+    written.groupBy("term").agg(F.sum("n_post").alias("f_t"), F.sum("n_occ").alias("cf"), F.sum(nbytes).alias("entry_bytes")).repartitionByRange(parts, "term").sortWithinPartitions("term").write.parquet(f"{path}/vocab")
     held = written.select("term", "seg", F.col("_metadata.file_path").alias("file")).groupBy("file")
     held.agg(F.min("term").alias("first_term"), F.max("term").alias("last_term"), F.min("seg").alias("first_seg"), F.max("seg").alias("last_seg")).coalesce(1).write.parquet(f"{path}/files")
     n_words = spark.read.parquet(f"{path}/lengths").agg(F.coalesce(F.sum("n_words"), F.lit(0))).first()[0]
@@ -190,14 +189,12 @@ def open_index(spark: SparkSession, path: str) -> StoredIndex:
     return StoredIndex(spark, path, m.n_records, m.n_words, m["shift"], m.code, m.pos_code, selector, tuple((m.suppressed or "").split()))
 
 
-#: Indexes whose word-level form has been written by this process.
-_WORD_LEVEL: set[str] = set()
 _OPEN: dict[tuple, StoredIndex] = {}
 
 
 def index_of(spark: SparkSession, sf_dir: str, kind: str, **how) -> StoredIndex:
     """The index of a collection of the given tables: written on first use in a session, then opened."""
     key = (spark.sparkContext.applicationId, sf_dir, kind, *sorted(how.items()))
-    if key not in _OPEN:
+    if key not in _OPEN or not exists(spark, _OPEN[key].path):
         _OPEN[key] = write_index(records_from(spark, sf_dir, kind), fresh_path(spark, f"index-{kind}"), **how)
     return _OPEN[key]

@@ -41,12 +41,21 @@ def kept(df: DataFrame, what: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-_ONCE: dict[tuple, DataFrame] = {}
+def exists(spark: SparkSession, path: str) -> bool:
+    """Whether a folder is there, on any file system that Spark knows."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()).exists(at)
+
+
+#: Paths of staging tables by session, name, folder of tables and collection.
+_ONCE: dict[tuple, tuple[str, DataFrame]] = {}
 
 
 def once(spark: SparkSession, what: str, sf_dir: str, kind: str, build) -> DataFrame:
     """A staging table of a collection, written by the first query of a session that needs it and read by the others."""
     key = (spark.sparkContext.applicationId, what, sf_dir, kind)
-    if key not in _ONCE:
-        _ONCE[key] = kept(build(), f"{what}-{kind}")
-    return _ONCE[key]
+    if key not in _ONCE or not exists(spark, _ONCE[key][0]):
+        path, df = fresh_path(spark, f"{what}-{kind}"), build()
+        df.write.option("compression", "zstd").parquet(path)
+        _ONCE[key] = path, spark.read.schema(df.schema).parquet(path)
+    return _ONCE[key][1]
