@@ -7,8 +7,8 @@
    that a search along similar sketches has reached are compared no more, as they belong together already.
 3. A short sketch that travels with each row drops the candidates that are far from similar; the rest are joined to
    coarse clusters.
-4. Within a cluster, all links are found on full sets: exactly, and without listing pairs. Clusters beyond a bound are
-   dealt in blocks, so that each pair of blocks meets in one task.
+4. Within a cluster, all links are found on full sets: exactly, and without listing pairs. A cluster beyond a bound is first
+   dealt in blocks that each meet its smallest document; only those that aren't linked with it meet all blocks.
 """
 
 from __future__ import annotations
@@ -33,7 +33,7 @@ MISS = 1e-5
 #: Members of a region from which on a search replaces the comparison of all pairs at once.
 REGION = 128
 #: Documents of a block of a cluster.
-BLOCK = 4_000
+BLOCK = 1_000
 
 
 def tree_count(percent: int, depth: int = LEAST_DEPTH, miss: float = MISS) -> int:
@@ -227,24 +227,19 @@ def exact_labels(sets: list[np.ndarray], percent: int) -> np.ndarray:
     return label
 
 
-def confirmed_links(docs: DataFrame, clusters: DataFrame, percent: int, words: int = WORDS, id_col: str = "doc_id", text_col: str = "text", block: int = BLOCK) -> DataFrame:
-    """(a, b): each clustered id with the smallest id that it is linked to in its cluster, or in a pair of blocks of it."""
+def _dealt(docs: DataFrame, members: DataFrame, work, words: int, id_col: str, text_col: str) -> DataFrame:
+    """(a, b): what ``work`` finds among the sets of each (component, i, j) of ``members`` (node, component, i, j, lead).
+
+    ``work`` takes the ids and sets of a group, in order of (lead, node), and gives for each the id that it is linked to.
+    """
     id_type = docs.schema[id_col].dataType.simpleString()
-    sizes = clusters.groupBy("component").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
-    members = clusters.join(sizes, "component").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    members = members.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)"))).select("node", "component", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
     rows = docs.select(F.col(id_col).alias("node"), F.col(text_col).alias("text")).join(members, "node")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, ids, sets = None, [], []
 
         def done() -> pa.RecordBatch:
-            label = exact_labels(sets, percent) if len(sets) > 1 else np.zeros(len(sets), int)
-            names = np.array(ids)
-            least = {}
-            for k, name in zip(label.tolist(), ids):
-                least[k] = min(name, least.get(k, name))
-            return pa.RecordBatch.from_arrays([pa.array(names), pa.array(np.array([least[k] for k in label.tolist()]))], ["a", "b"])
+            return pa.RecordBatch.from_arrays([pa.array(np.array(ids)), pa.array(np.array(work(ids, sets)))], ["a", "b"])
 
         for part in text_slices(batches, "text"):
             for node, text, *now in zip(*(part.column(c).to_pylist() for c in ("node", "text", "component", "i", "j"))):
@@ -257,7 +252,51 @@ def confirmed_links(docs: DataFrame, clusters: DataFrame, percent: int, words: i
         if ids:
             yield done()
 
-    return rows.repartition("component", "i", "j").sortWithinPartitions("component", "i", "j", "node").mapInArrow(run, f"a {id_type}, b {id_type}")
+    placed = rows.select("node", "text", "component", "i", "j", "lead").repartition("component", "i", "j").sortWithinPartitions("component", "i", "j", "lead", "node")
+    return placed.mapInArrow(run, f"a {id_type}, b {id_type}")
+
+
+def confirmed_links(docs: DataFrame, clusters: DataFrame, percent: int, words: int = WORDS, id_col: str = "doc_id", text_col: str = "text", block: int = BLOCK) -> DataFrame:
+    """(a, b): links on full sets that join the same documents as all links within clusters (node, component) do.
+
+    Clusters of ``block`` documents or fewer are searched whole, in one task each. Of a larger one, the documents that are
+    linked with its smallest one belong together; each of the others, few in a group of near copies, meets all of the
+    cluster, block by block.
+    """
+
+    def least(ids: list, sets: list[np.ndarray]) -> list:
+        label = exact_labels(sets, percent).tolist() if len(sets) > 1 else [0] * len(sets)
+        first: dict = {}
+        for k, name in zip(label, ids):
+            first[k] = min(name, first.get(k, name))
+        return [first[k] for k in label]
+
+    def to_lead(ids: list, sets: list[np.ndarray]) -> list:
+        lead, out = sets[0], []
+        for name, own in zip(ids, sets):
+            both = len(np.intersect1d(lead, own, assume_unique=True))
+            out.append(ids[0] if 100 * both >= percent * (len(lead) + len(own) - both) else name)
+        return out
+
+    sizes = clusters.groupBy("component").agg(F.count("*").alias("n"), F.min("node").alias("first"))
+    sized = clusters.join(sizes, "component").withColumn("blocks", F.ceil(F.col("n") / block).cast("int"))
+    none = F.lit(0)
+    links = _dealt(docs, sized.filter("blocks = 1").select("node", "component", none.alias("i"), none.alias("j"), none.alias("lead")), least, words, id_col, text_col)
+    large = sized.filter("blocks > 1").withColumn("i", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    if large.isEmpty():
+        return links
+    leads = large.filter("node = first").withColumn("i", F.explode(F.expr("sequence(0, blocks - 1)")))
+    dealt = large.filter("node <> first").select("node", "component", "i", none.alias("j"), F.lit(1).alias("lead")).union(leads.select("node", "component", "i", none.alias("j"), none.alias("lead")))
+    met = stored(_dealt(docs, dealt, to_lead, words, id_col, text_col), "leads")
+    links = links.union(met)
+    # Who isn't linked with the first, against all of the cluster.
+    rest = large.filter("node <> first").join(met.filter("a <> b").select(F.col("a").alias("node")), "node", "left_anti").select("node", "component", "blocks")
+    rest = stored(rest, "others")
+    parts = rest.groupBy("component").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
+    others = rest.join(parts, "component").withColumn("i", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")).withColumn("j", F.explode(F.expr("sequence(0, blocks - 1)")))
+    every = large.join(parts, "component").select("node", "component", F.explode(F.expr("sequence(0, parts - 1)")).alias("p"), F.col("i").alias("j"))
+    both = others.select("node", "component", "i", "j").union(every.select("node", "component", F.col("p").alias("i"), "j")).distinct()
+    return links.union(_dealt(docs, both.withColumn("lead", none), least, words, id_col, text_col))
 
 
 def near_duplicates(docs: DataFrame, percent: int = 80, words: int = WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
