@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
+from packdex.functions.payloads import SPECS
 from packdex.functions.selector import fit_selector
 from packdex.operators import entries as E
 from packdex.operators.invert import cumulative_lengths, posting_gaps, record_lengths
@@ -152,7 +153,7 @@ def write_index(records: DataFrame, path: str, code: str = "scaled", pos_code: s
     n_records = spark.read.parquet(f"{path}/records").count()
     record_lengths(words).repartitionByRange(parts, "rec").sortWithinPartitions("rec").write.parquet(f"{path}/lengths")
     postings = E.postings_by_segment(words, shift, parts)
-    selector = fit_selector(posting_gaps(postings.select("term", "rec"), shift), largest=max(1, n_records)) if code == "selector" else None
+    selector = fit_selector(posting_gaps(postings.select("term", "rec"), shift), largest=max(1, n_records)) if SPECS[code].needs_collection_stats else None
     places = n_records if shift >= 40 else min(n_records, 1 << shift)
     common = words.groupBy("term").agg(F.count("*").alias("cf")).orderBy(F.col("cf").desc(), "term").limit(suppress)
     bare = tuple(r.term for r in common.collect()) if suppress else ()

@@ -8,6 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from packdex.functions.payloads import SPECS
 from packdex.operators.invert import vocabulary
 from packdex.operators.search import union_all
 from packdex.sources.index_store import StoredIndex, open_index, write_index
@@ -44,6 +45,8 @@ class LiveIndex:
 
         A changed record is one of each. Delta needs no statistic of what came before, so that it is the code by default.
         """
+        if SPECS[code].needs_collection_stats:
+            raise ValueError(f"{code} is fitted to a whole collection, which a change doesn't see")
         if batch_id is not None and batch_id in self.batches:
             return
         if inserted is not None:

@@ -166,6 +166,8 @@ def test_live_index_versions(spark, tmp_path):
     want = [("a", 1, 1), ("b", 2, 2), ("c", 1, 1), ("d", 1, 1)]
     assert sorted(map(tuple, again.vocab().collect())) == want and again.next_rec == 4
     before = sorted(map(tuple, again.postings().collect()))
+    with pytest.raises(ValueError):
+        again.apply(deleted=spark.createDataFrame([(2,)], "rec bigint"), code="selector")
     again.compact()
     last = LiveIndex.open(spark, live.path)
     assert len(last.parts) == 1 and not last.gone and sorted(map(tuple, last.postings().collect())) == before and sorted(map(tuple, last.vocab().collect())) == want
