@@ -66,5 +66,5 @@ def test_entries_never_have_more_candidates_than_slices(spark):
 
 def test_ranking_levels_find_the_planted_passages(spark):
     t = {r.level: r for r in QUERIES["rank_quality"](spark, SF).collect()}
-    # Here passages stand in long documents, so that division by length costs some of them.
-    assert t["basic"].found == t["freq"].found == t["basic"].relevant == 26 and t["len_words"].found >= 20
+    # Each passage's words stand once in its document; counts favour long documents, which division by length undoes.
+    assert t["basic"].found == t["basic"].relevant == 26 and t["freq"].found < t["len_words"].found and t["len_words"].found >= 20
