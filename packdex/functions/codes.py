@@ -42,11 +42,6 @@ def div(a, b) -> Column:
 # --- lengths -----------------------------------------------------------------
 
 
-def bits_fixed(n: int) -> int:
-    """Bits of an id in a collection of ``n`` records when all ids take the same."""
-    return ceil_log2(n)
-
-
 def bits_unary(k) -> Column:
     return _col(k).cast("bigint")
 

@@ -124,10 +124,6 @@ def left_after(step) -> Column:
     return F.col("met").bitwiseAND(want) == want
 
 
-def search_and(postings: DataFrame, queries: DataFrame, vocab: DataFrame, order: str = "rising") -> DataFrame:
-    return narrowing(postings, by_length(queries, vocab, order)).filter(left_after(F.col("n"))).select("qid", "rec")
-
-
 def search_or(postings: DataFrame, queries: DataFrame) -> DataFrame:
     return postings.select("term", "rec").join(asked(queries.select("qid", "term")), "term").select("qid", "rec").distinct()
 
@@ -219,16 +215,6 @@ def matching_terms(vocab: DataFrame, patterns: DataFrame) -> DataFrame:
     return vocab.select("term").join(asked(patterns), fits | same_stem).select("qid", "term")
 
 
-def search_patterns(postings: DataFrame, vocab: DataFrame, patterns: DataFrame) -> DataFrame:
-    return postings.select("term", "rec").join(matching_terms(vocab, patterns), "term").select("qid", "rec").distinct()
-
-
-def search_boolean(postings: DataFrame, queries: DataFrame) -> DataFrame:
-    """(w1 AND w2) OR (w3 AND NOT w4) for each query's words by number; a missing word has an empty entry."""
-    entries = postings.select("term", "rec").join(asked(queries), "term").groupBy("qid", "rec").agg(*(F.max(F.col("i") == k).alias(f"w{k}") for k in range(1, 5)))
-    return entries.filter("(w1 and w2) or (w3 and not w4)").select("qid", "rec")
-
-
 def evaluate(index, trees: dict[int, object]) -> DataFrame:
     """(qid, rec): answers of query trees on a stored index.
 

@@ -99,6 +99,16 @@ def code_table(spark, sf_dir):
     return spark.range(1, 2001).select(F.col("id").alias("x"), C.str_gamma("id").alias("gamma"), C.str_delta("id").alias("delta"), C.bits_gamma("id").alias("gamma_bits"), C.bits_delta("id").alias("delta_bits"))
 
 
+_SCALED_K = R.flog2("(x - 1) // b + 1")
+
+
+@query("code_scaled", f"select x, b, repeat('0', cast({_SCALED_K} as integer)) || '1' || {_trunc_str(f'(x - 1 - b * ((cast(1 as bigint) << {_SCALED_K}) - 1))', f'(b * (cast(1 as bigint) << {_SCALED_K}))')} as code, cast({R.scaled('x', 'b')} as bigint) as nbits from (select cast(x as bigint) as x, cast(b as bigint) as b from range(1, 200) s(x), range(1, 12) t(b))")
+def code_scaled(spark, sf_dir):
+    """Words of the doubling vector under several scales."""
+    rows = spark.range(1, 200).withColumnRenamed("id", "x").crossJoin(spark.range(1, 12).withColumnRenamed("id", "b"))
+    return rows.select("x", "b", C.str_scaled("x", "b").alias("code"), C.bits_scaled("x", "b").cast("bigint").alias("nbits"))
+
+
 @query("gamma_delta_crossover", f"select gamma_bits - delta_bits as saved, count(*) as n, min(x) as first_x, max(x) as last_x from (select cast(x as bigint) as x, cast({R.gamma('x')} as bigint) as gamma_bits, cast({R.delta('x')} as bigint) as delta_bits from range(1, 100001) t(x)) group by 1")
 def gamma_delta_crossover(spark, sf_dir):
     rows = spark.range(1, 100_001).select(F.col("id").alias("x"), (C.bits_gamma("id") - C.bits_delta("id")).alias("saved"))

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql.types import ArrayType, BinaryType, IntegerType, LongType, StringType, StructField, StructType
+from pyspark.sql.types import BinaryType, IntegerType, LongType, StringType, StructField, StructType
 
 
 def read(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
@@ -17,19 +17,6 @@ def _schema(**fields) -> StructType:
 
 _L, _I, _S, _B = LongType(), IntegerType(), StringType(), BinaryType()
 
-RECORDS = _schema(rec=_L, src_id=_L, sub_id=_I, text=_S, n_bytes=_L)
-TOKENS = _schema(rec=_L, pos=_I, term=_S)
-POSTINGS = _schema(term=_S, rec=_L, f=_I, positions=ArrayType(_I))
 ENTRIES = _schema(term=_S, seg=_I, n_post=_L, n_occ=_L, first_rec=_L, last_rec=_L, code=_S, param=_L, nbits=_L, freq_bits=_L, pos_code=_S, pos_param=_L, pos_bits=_L, p_rec=_B, p_freq=_B, p_pos=_B)
 VOCABULARY = _schema(term=_S, f_t=_L, cf=_L, entry_bytes=_L)
-CHANGES = _schema(op=_S, rec=_L, text=_S, batch_id=_L)
-SCHEMAS = {"records": RECORDS, "tokens": TOKENS, "postings": POSTINGS, "entries": ENTRIES, "vocabulary": VOCABULARY, "changes": CHANGES}
-
-
-def checked(df: DataFrame, name: str) -> DataFrame:
-    """``df`` as it is, if its columns and types are those of the named table; drift fails loudly."""
-    want = [(f.name, f.dataType) for f in SCHEMAS[name].fields]
-    have = [(f.name, f.dataType) for f in df.schema.fields]
-    if sorted(want, key=str) != sorted(have, key=str):
-        raise ValueError(f"{name}: expected {want}, found {have}")
-    return df.select(*[n for n, _ in want])
+SCHEMAS = {"entries": ENTRIES, "vocabulary": VOCABULARY}

@@ -1,10 +1,11 @@
 """Worked examples of the codes, and the query parser."""
 
+import pytest
 from pyspark.sql import functions as F
 
 from packdex.functions import codes as C
 from packdex.functions.selector import canonical_codes, code_lengths
-from packdex.plans.query_tree import And, Near, Not, Or, Pattern, Phrase, Term, parse_query, plan_and
+from packdex.plans.query_tree import And, Near, Not, Or, Pattern, Phrase, Term, parse_query
 
 
 def test_gamma_and_delta(spark):
@@ -31,8 +32,9 @@ def test_selector_codes_are_prefix_free():
     assert sum(2.0 ** -len(w) for w in words) == 1
 
 
-def test_parser_and_plan():
+def test_parser():
     assert parse_query('a AND (b OR NOT "c d") e*') == And((Term("a"), Or((Term("b"), Not(Phrase(("c", "d"))))), Pattern("prefix", "e")))
     assert parse_query("a NEAR/5 b") == Near("a", "b", 5)
-    plan = plan_and(["x", "y", "x", "none"], {"x": 9, "y": 2})
-    assert plan.words == ["y", "x"] and plan.absent == ["none"]
+    for broken in ("(a", "a OR", "", ") a"):
+        with pytest.raises(ValueError):
+            parse_query(broken)
