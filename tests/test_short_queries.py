@@ -5,9 +5,11 @@ import pytest
 
 from packdex.operators import search as S
 from packdex.plans import catalog
+from packdex.plans.query_tree import Near, Not, Pattern, Phrase, Term, parse_query, quoted
 
 CONJUNCTIONS = ("q_and", "q_and_narrowing", "q_and_early_stop", "q_and_cost_stop", "q_and_filtered", "q_and_word_level", "q_and_bitmap", "q_fetch", "q_scan_baseline", "access_counts", "early_stop_accesses")
 SLICES = ("sig_word_query", "sig_blocked_query", "sig_hybrid_query", "sig_dominance", "sig_vs_inverted")
+TREES = ("q_expression", "q_boolean", "q_not")
 
 
 @pytest.fixture(scope="module")
@@ -20,7 +22,7 @@ def short(spark, tmp_path_factory):
     return folder
 
 
-@pytest.mark.parametrize("name", CONJUNCTIONS + SLICES)
+@pytest.mark.parametrize("name", CONJUNCTIONS + SLICES + TREES)
 def test_same_rows_of_short_queries(spark, short, name):
     con = duckdb.connect()
     con.execute(f"create view documents as select * from '{short}/documents.parquet/*.parquet'")
@@ -40,3 +42,8 @@ def test_a_set_too_large_for_the_driver_leaves_out_short_queries_too(spark, shor
         assert {(r.qid, r.rec) for r in S.conjunction(x.index, queries)[0].collect()} == want
     finally:
         del x.index.__dict__["pushed"]
+
+
+def test_words_that_begin_like_operators():
+    assert parse_query("NOT NOT*") == Not(Pattern("prefix", "NOT")) and parse_query("OR* NEAR/3x").parts == (Pattern("prefix", "OR"), Term("NEAR/3x"))
+    assert parse_query(quoted("AND")) == Phrase(("AND",)) and parse_query("a NEAR/3 b") == Near("a", "b", 3) and parse_query("NOT(a)") == Not(Term("a"))
